@@ -12,20 +12,38 @@ from rankmesh.llm.common import table
 Query = Callable[[SparkSession, str], DataFrame]
 
 
+def op3_sainte_lague(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from rankmesh.llm.op3_sainte_lague import mix
+
+    return mix(table(spark, sf_dir, "documents"), weights=(1, 2, 3), epochs=3)
+
+
 def op4_simhash_gph(spark: SparkSession, sf_dir: str) -> DataFrame:
     from rankmesh.llm.op4_simhash_gph import near_duplicates
 
     return near_duplicates(table(spark, sf_dir, "documents"), shingle=3, radius=2)
 
 
+def op5_cell_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from rankmesh.llm.op5_cell_dedup import near_duplicates
+
+    return near_duplicates(table(spark, sf_dir, "embeddings"), threshold=0.93)
+
+
 def op8_piece_agenda(spark: SparkSession, sf_dir: str) -> DataFrame:
     from rankmesh.llm.op8_piece_agenda import encode_documents
 
     return encode_documents(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
 
 
+def op9_threshold_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from rankmesh.llm.op9_threshold_topk import top_k
+
+    return top_k(table(spark, sf_dir, "embeddings"), k=5, every=50)
+
+
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op4_simhash_gph, op8_piece_agenda)}
+    return {f.__name__: f for f in (op3_sainte_lague, op4_simhash_gph, op5_cell_dedup, op8_piece_agenda, op9_threshold_topk)}
 
 
 def oracle_sql() -> dict[str, str]:
