@@ -6,12 +6,25 @@ from collections.abc import Callable
 
 from rankmesh import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from rankmesh.llm.common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
 
 
+def op1_feistel_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from rankmesh.llm.op1_feistel_pii import pseudonymise
+
+    return pseudonymise(table(spark, sf_dir, "documents"), key="demonstration key, replaced in production")
+
+
+def op2_importance_gumbel(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from rankmesh.llm.op2_importance_gumbel import resample
+
+    return resample(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op3_sainte_lague(spark: SparkSession, sf_dir: str) -> DataFrame:
     from rankmesh.llm.op3_sainte_lague import mix
 
@@ -30,6 +43,21 @@ def op5_cell_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "embeddings"), threshold=0.93)
 
 
+def op6_ecoc_langid(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from rankmesh.llm.op6_ecoc_langid import identify
+
+    docs = table(spark, sf_dir, "documents")
+    held_out = F.coalesce(F.crc32(F.encode(F.col("doc_id").cast("string"), "UTF-8")) % 3 == 1, F.lit(False))
+    found = identify(docs, docs.where(~held_out))
+    return found.select("doc_id", held_out.alias("held_out"), "lang_pred", "score", "ambiguous")
+
+
+def op7_quote_threads(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from rankmesh.llm.op7_quote_threads import reply_threads
+
+    return reply_threads(table(spark, sf_dir, "conversations"))
+
+
 def op8_piece_agenda(spark: SparkSession, sf_dir: str) -> DataFrame:
     from rankmesh.llm.op8_piece_agenda import encode_documents
 
@@ -42,8 +70,21 @@ def op9_threshold_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     return top_k(table(spark, sf_dir, "embeddings"), k=5, every=50)
 
 
+def op10_line_templates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from rankmesh.llm.op10_line_templates import drop_recurring_lines
+
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return drop_recurring_lines(docs, count_col="dropped_lines")
+
+
+ALL = (
+    op1_feistel_pii, op2_importance_gumbel, op3_sainte_lague, op4_simhash_gph, op5_cell_dedup,
+    op6_ecoc_langid, op7_quote_threads, op8_piece_agenda, op9_threshold_topk, op10_line_templates,
+)
+
+
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op3_sainte_lague, op4_simhash_gph, op5_cell_dedup, op8_piece_agenda, op9_threshold_topk)}
+    return {f.__name__: f for f in ALL}
 
 
 def oracle_sql() -> dict[str, str]:
