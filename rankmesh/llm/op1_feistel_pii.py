@@ -166,9 +166,13 @@ class Pseudonyms:
             x = self.perm("ip", 1 << 32).walk(int.from_bytes(bytes(octets), "big"))
             return ".".join(map(str, x.to_bytes(4, "big")))
         if kind == "phone":
-            if not plan_ok(int(digits[-10:])):
+            ten = int(digits[-10:])
+            fits = plan_ok(ten)
+            if not fits and len(digits) == 10 and "(" not in v:
                 return None
-            return put_back(v, digits[:-10] + f"{self.perm('phone', 10**10).walk(int(digits[-10:]), plan_ok):010d}")
+            # numbers outside the plan that are written as telephone numbers are permuted among themselves
+            same = (lambda n: plan_ok(n) == fits)
+            return put_back(v, digits[:-10] + f"{self.perm('phone', 10**10).walk(ten, same):010d}")
         if kind == "intl":
             if not 8 <= len(digits) <= 15:
                 return None
