@@ -25,6 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 MARK = "▁"
+NONE = np.int32(np.iinfo(np.int32).max)
 RUN = re.compile(f"{MARK}*[^{MARK}\n]+|{MARK}+|\n")
 
 
@@ -49,12 +50,8 @@ class PieceModel:
         if any("\n" in p for p in self.ids):
             raise ValueError("a piece holds a line feed; runs cannot end there")
         score = np.array([self.lib.get_score(i) for i in range(n)])
-        # rank of a piece in agenda order: 0 is merged first
-        order = np.argsort(-score, kind="stable")
-        self.rank = np.empty(n, np.int64)
-        self.rank[order] = np.arange(n)
         _, inverse = np.unique(-score, return_inverse=True)
-        self.level = inverse.astype(np.int64)  # equal scores share a level: position decides
+        self.level = inverse.astype(np.int32)  # equal scores share a level: position decides
         self._pairs()
         self.cache: dict[str, tuple[int, str, str]] = {}
 
@@ -69,7 +66,7 @@ class PieceModel:
                     to.append(i)
         order = np.argsort(np.array(keys, dtype=np.int64))
         self.pair_key = np.append(np.array(keys, dtype=np.int64)[order], np.iinfo(np.int64).max)
-        self.pair_to = np.append(np.array(to, dtype=np.int64)[order], -1)
+        self.pair_to = np.append(np.array(to, dtype=np.int32)[order], np.int32(-1))
 
     # one run at a time: the plain agenda, used for very long runs and as the model of the array form
     def agenda(self, run: str) -> list[int]:
@@ -118,23 +115,23 @@ class PieceModel:
         return [ids if ids is not None else self.agenda(run) for ids, run in zip(out, runs, strict=True)]
 
     def _levels(self, left: np.ndarray, right: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        key = np.where((left >= 0) & (right >= 0), left * len(self.pieces) + right, -1)
+        key = np.where((left >= 0) & (right >= 0), left.astype(np.int64) * len(self.pieces) + right, -1)
         at = np.searchsorted(self.pair_key, key)
         hit = self.pair_key[at] == key
         to = np.where(hit, self.pair_to[at], -1)
-        return to, np.where(hit, self.level[to], np.iinfo(np.int64).max)
+        return to, np.where(hit, self.level[to], NONE)
 
     def _lock_step(self, runs: list[str]) -> list[list[int]]:
         width, n = max(map(len, runs)), len(runs)
         # ids >= 0: pieces; below -1: characters without a piece; -1: nothing
         strange: dict[str, int] = {}
-        sym = np.full((n, width + 1), -1, np.int64)
+        sym = np.full((n, width + 1), -1, np.int32)
         for r, run in enumerate(runs):
             sym[r, : len(run)] = [self.ids[c] if c in self.ids else strange.setdefault(c, -2 - len(strange)) for c in run]
         to, level = self._levels(sym[:, :-1], sym[:, 1:])
         live = np.arange(n)
         done: list[np.ndarray | None] = [None] * n
-        none = np.iinfo(np.int64).max
+        none = NONE
         while len(live):
             head = level.argmin(axis=1)
             best = level[np.arange(len(live)), head]
@@ -226,7 +223,7 @@ def model(path: str) -> PieceModel:
     return _MODELS[path]
 
 
-def encode_batches(path: str, with_ids: bool = False, cache_entries: int = 300_000):
+def encode_batches(path: str, with_ids: bool = False, cache_entries: int = 1_000_000):
     """mapInArrow function: ``(doc_id, text)`` to digests (and ids)."""
 
     def over(batches):
@@ -238,7 +235,7 @@ def encode_batches(path: str, with_ids: bool = False, cache_entries: int = 300_0
                 split = [RUN.findall(MARK + t.replace(" ", MARK)) if t else [] for t in (x.as_py() for x in texts[at : at + 1024])]
                 if len(m.cache) > cache_entries:
                     m.cache.clear()
-                fresh = list({run for runs in split for run in runs if run not in m.cache})
+                fresh = list(set().union(*split).difference(m.cache))
                 m.learn(fresh)
                 cache = m.cache
                 for runs in split:
