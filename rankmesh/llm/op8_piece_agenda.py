@@ -8,7 +8,7 @@ runs at once the agendas advance in lock step over arrays: every step merges the
 Characters without a piece become byte pieces.
 
 Each distinct run of an Arrow batch that was not seen before is checked against the sentencepiece library; a
-difference raises. Decoding joins the pieces of the ids, reads byte pieces as UTF-8 and takes the prefix off.
+difference raises. Decoding joins the pieces of the ids, reads byte pieces as UTF-8 and takes the prefix off; it is done once per distinct run too.
 """
 
 from __future__ import annotations
@@ -53,7 +53,8 @@ class PieceModel:
         _, inverse = np.unique(-score, return_inverse=True)
         self.level = inverse.astype(np.int32)  # equal scores share a level: position decides
         self._pairs()
-        self.cache: dict[str, tuple[int, str, str]] = {}
+        self.cache: dict[str, str] = {}  # ids of a run, written as the digest needs them
+        self.odd: dict[str, str] = {}  # decoded text of runs that do not decode to themselves
 
     def _pairs(self) -> None:
         """All (left, right) piece pairs whose join is a piece, as a sorted table for array look-ups."""
@@ -193,7 +194,9 @@ class PieceModel:
         for run, ids, ref in zip(runs, self.agendas(runs), self._library(runs), strict=True):
             if ids != ref:
                 raise ValueError(f"agenda and library differ on {run!r}: {ids} {ref}")
-            self.cache[run] = (len(ids), " ".join(map(str, ids)), self.decode_pieces(ids))
+            self.cache[run] = " ".join(map(str, ids))
+            if (text := self.decode_pieces(ids)) != run.replace(MARK, " "):
+                self.odd[run] = text
 
     def _library(self, runs: list[str]) -> list[list[int]]:
         # the library puts a mark before every text: one is taken off, or a line feed keeps it apart from the run
@@ -223,7 +226,7 @@ def model(path: str) -> PieceModel:
     return _MODELS[path]
 
 
-def encode_batches(path: str, with_ids: bool = False, cache_entries: int = 1_000_000):
+def encode_batches(path: str, with_ids: bool = False, cache_entries: int = 800_000):
     """mapInArrow function: ``(doc_id, text)`` to digests (and ids)."""
 
     def over(batches):
@@ -235,14 +238,15 @@ def encode_batches(path: str, with_ids: bool = False, cache_entries: int = 1_000
                 split = [RUN.findall(MARK + t.replace(" ", MARK)) if t else [] for t in (x.as_py() for x in texts[at : at + 1024])]
                 if len(m.cache) > cache_entries:
                     m.cache.clear()
+                    m.odd.clear()
                 fresh = list(set().union(*split).difference(m.cache))
                 m.learn(fresh)
                 cache = m.cache
+                odd = m.odd
                 for runs in split:
-                    got = [cache[r] for r in runs]
-                    ids = " ".join([g[1] for g in got] + [str(m.eos)])
-                    decoded = "".join([g[2] for g in got])[1:]
-                    rows.append((1 + sum(g[0] for g in got), hashlib.sha256(ids.encode()).hexdigest(), hashlib.sha256(decoded.encode("utf-8", "surrogatepass")).hexdigest(), ids if with_ids else None))
+                    ids = " ".join([cache[r] for r in runs] + [str(m.eos)])
+                    text = "".join([odd.get(r, r) for r in runs] if odd else runs).replace(MARK, " ")[1:]
+                    rows.append((ids.count(" ") + 1, hashlib.sha256(ids.encode()).hexdigest(), hashlib.sha256(text.encode("utf-8", "surrogatepass")).hexdigest(), ids if with_ids else None))
             cols = [pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.int64(), pa.string(), pa.string()))]
             names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
             arrays = [ids_, *cols]
