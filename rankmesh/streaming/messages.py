@@ -69,8 +69,8 @@ def stream_rank(spark: SparkSession, edges: DataFrame, nodes: DataFrame, eps: fl
 
     query = replies.writeStream.outputMode("append").option("checkpointLocation", f"{root}/checkpoint").foreachBatch(deliver).start()
     try:
-        waited, idle = 0.0, 0
-        while waited < max_seconds and idle < 3:
+        waited, idle = 0.0, 0  # the folder has settled once a drained query finds nothing new
+        while waited < max_seconds and idle < 1:
             query.processAllAvailable()
             before = spark.read.parquet(inbox).count()
             query.processAllAvailable()
