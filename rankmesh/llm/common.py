@@ -1,39 +1,15 @@
 """What the training-data operators share: durable intermediate tables and connected components.
 
-Intermediate results are written as Parquet below the folder that the cluster names in
-``spark.checkpoint.dir`` (shared by driver and executors), so that a lost executor never costs more
-than a re-read. Only where that setting is empty, as in local tests, a folder of our own is used.
+Intermediate results are written as Parquet below the shared folder (see ``rankmesh.sources.durable``), so that a lost executor never costs
+more than a re-read.
 """
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-_OWN: list[str] = []
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """The shared folder for intermediate tables."""
-    named = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
-    if named:
-        return named.rstrip("/")
-    if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
-        raise ValueError("spark.checkpoint.dir must name a shared folder on a cluster")
-    if not _OWN:
-        _OWN.append(tempfile.mkdtemp(prefix="rankmesh-"))
-    return _OWN[0]
-
-
-def stash(df: DataFrame, tag: str) -> DataFrame:
-    """Write ``df`` once and read it back: cuts lineage and keeps later stages from recomputing it."""
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+from rankmesh.sources.durable import snapshot as stash
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -78,10 +78,9 @@ def generalise(tokens: np.ndarray, common: np.ndarray, lines: np.ndarray, simila
     """Template of every line (rows of token hashes of one length): hash of the constant tokens, or the line itself."""
     fixed = common & (tokens != WILD_HASH)
     enough = (common | (tokens == WILD_HASH)).mean(axis=1) >= similar
-    changed = enough & ~(common | (tokens == WILD_HASH)).all(axis=1)
     out = lines.copy()
     shown = np.where(fixed, tokens, WILD_HASH).astype(np.uint32)
-    for r in np.flatnonzero(enough & (changed | ~changed)):
+    for r in np.flatnonzero(enough):
         h = xxhash.xxh64_intdigest(shown[r].tobytes(), 3)
         out[r] = h - (1 << 64) * (h >> 63)
     return out
@@ -181,7 +180,7 @@ def drop_recurring_lines(docs: DataFrame, count_col: str | None = None, depth: i
     lines is added as a column of that name.
     """
     columns = docs.columns
-    gone = recurring_lines(docs, depth, **options).groupBy(F.col("doc_id").alias("_id")).agg(F.collect_set("line").alias("_gone"))
+    gone = recurring_lines(docs, depth, **options).groupBy("doc_id").agg(F.collect_set("line").alias("lost"))
     at = columns.index("text")
 
     def over(batches):
@@ -207,6 +206,8 @@ def drop_recurring_lines(docs: DataFrame, count_col: str | None = None, depth: i
                 names.append(count_col)
             yield pa.RecordBatch.from_arrays(arrays, names)
 
-    joined = docs.join(gone, docs.doc_id == gone._id, "left").select(*[docs[c] for c in columns], "_gone")
+    # the row travels as one struct, so none of its columns can clash
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.struct(*[F.col(c).alias(f"c{i}") for i, c in enumerate(columns)]).alias("row"))
+    joined = rows.join(gone, "doc_id", "left").select(*[F.col("row")[f"c{i}"].alias(f"c{i}") for i in range(len(columns))], "lost")
     schema = docs.schema if not count_col else docs.withColumn(count_col, F.lit(0).cast("long")).schema
     return joined.mapInArrow(over, schema)

@@ -18,7 +18,7 @@ import zlib
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from rankmesh.llm.common import stash
@@ -102,15 +102,14 @@ def shard_plan(epochs: int, seed: int):
     return plan
 
 
-def dealt(docs: DataFrame, weights: tuple[float, ...] = (1, 2, 3), epochs: int = 3, block_tokens: int = 32, shard_docs: int = 4096, seed: int = 11) -> DataFrame:
-    """``docs`` with the columns of its place: ``_size``, ``_from`` (first token within the shard) and the plan of its shard."""
-    size = F.coalesce(F.regexp_count(F.col("text"), F.lit(WORD)), F.lit(0)).cast("long")
+def dealt(rows: DataFrame, weights: tuple[float, ...] = (1, 2, 3), epochs: int = 3, block_tokens: int = 32, shard_docs: int = 4096, seed: int = 11) -> DataFrame:
+    """``rows(doc_id, source, size, ...)`` with ``first`` (first token within the shard) and the plan of their shards."""
     skey = F.when(F.col("source").isNull(), F.lit("n")).otherwise(F.concat(F.lit("s"), F.col("source")))
-    small = stash(docs.select("doc_id", "source", size.alias("_size")), "sizes")
+    small = stash(rows.select("doc_id", "source", "size"), "sizes")
     shards = max(1, math.ceil(small.count() / shard_docs))
     shard = F.pmod(F.xxhash64(F.lit(seed), F.col("doc_id")), F.lit(shards)).cast("int")
     nb = F.when(F.col("shard_size") > 0, F.greatest(F.lit(1), F.round(F.col("shard_size") / F.lit(block_tokens)))).otherwise(0)
-    cut = small.withColumn("skey", skey).withColumn("shard", shard).groupBy("skey", "shard").agg(F.min("source").alias("source"), F.sum("_size").alias("shard_size"))
+    cut = small.withColumn("skey", skey).withColumn("shard", shard).groupBy("skey", "shard").agg(F.min("source").alias("source"), F.sum("size").alias("shard_size"))
     cut = stash(cut.withColumn("nb", nb.cast("long")), "shards")
     by_source = cut.groupBy("skey").agg(F.min("source").alias("source"), F.sum("shard_size").alias("source_size"), F.sum("nb").alias("blocks"))
     plan = by_source.groupBy(F.lit("all").alias("one")).applyInPandas(source_plan(tuple(weights), epochs), "skey string, source_size long, target double, source_quota long")
@@ -118,11 +117,14 @@ def dealt(docs: DataFrame, weights: tuple[float, ...] = (1, 2, 3), epochs: int =
         shard_plan(epochs, seed),
         "skey string, shard int, source_size long, target double, shard_size long, nb long, quota long, step long, start long",
     )
-    full = stash(full, "shard-plan").select(F.col("skey").alias("_skey"), F.col("shard").alias("_shard"), *[F.col(c).alias(f"_{c}") for c in ("source_size", "target", "shard_size", "nb", "quota", "step", "start")])
-    placed = docs if "_size" in docs.columns else docs.withColumn("_size", size)
-    placed = placed.withColumn("_skey", skey).withColumn("_shard", shard)
-    seen = Window.partitionBy("_skey", "_shard").orderBy(F.xxhash64(F.lit(seed + 1), F.col("doc_id")), "doc_id", "_size").rowsBetween(Window.unboundedPreceding, -1)
-    return placed.withColumn("_from", F.coalesce(F.sum("_size").over(seen), F.lit(0))).join(full, ["_skey", "_shard"])
+    full = stash(full, "shard-plan")
+    placed = rows.withColumn("skey", skey).withColumn("shard", shard)
+    seen = Window.partitionBy("skey", "shard").orderBy(F.xxhash64(F.lit(seed + 1), F.col("doc_id")), "doc_id", "size").rowsBetween(Window.unboundedPreceding, -1)
+    return placed.withColumn("first", F.coalesce(F.sum("size").over(seen), F.lit(0))).join(full, ["skey", "shard"])
+
+
+def word_count(text: Column) -> Column:
+    return F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("long")
 
 
 def mix(docs: DataFrame, **options) -> DataFrame:
@@ -132,14 +134,13 @@ def mix(docs: DataFrame, **options) -> DataFrame:
     size 0 and takes 0; the null source is a source of its own, last in order. Repeated rows count as often as they stand.
     An empty table gives an empty result; other columns are ignored. ``taken`` never exceeds ``epochs`` times the size.
     """
-    slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), "text")
-    placed = dealt(slim, **options)
+    slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), word_count(F.col("text")).alias("size"))
     taken = """
-        case when _size = 0 then 0L else aggregate(
-            sequence(((_from + 1) * _nb - 1) div _shard_size, ((_from + _size) * _nb - 1) div _shard_size), 0L,
-            (s, i) -> s + (least(((i + 1) * _shard_size) div _nb, _from + _size) - greatest((i * _shard_size) div _nb, _from))
-                * (_quota div _nb + case when pmod(_step * i + _start, _nb) < _quota % _nb then 1 else 0 end)) end"""
-    return placed.select("doc_id", F.col("_size").alias("size"), F.col("_source_size").alias("source_size"), F.col("_target").alias("target"), F.expr(taken).cast("long").alias("taken"))
+        case when size = 0 then 0L else aggregate(
+            sequence(((first + 1) * nb - 1) div shard_size, ((first + size) * nb - 1) div shard_size), 0L,
+            (s, i) -> s + (least(((i + 1) * shard_size) div nb, first + size) - greatest((i * shard_size) div nb, first))
+                * (quota div nb + case when pmod(step * i + start, nb) < quota % nb then 1 else 0 end)) end"""
+    return dealt(slim, **options).select("doc_id", "size", "source_size", "target", F.expr(taken).cast("long").alias("taken"))
 
 
 def _passes(text: str, size: int, first: int, total: int, nb: int, quota: int, step: int, start: int) -> list[str]:
@@ -171,25 +172,23 @@ def mixed_documents(docs: DataFrame, **options) -> DataFrame:
     A block that is taken three times stands in three rows; a row holds the taken stretches of its document, joined by
     line feeds (the text unchanged if all of it is taken). Documents of which nothing is taken have no row; texts without a word go.
     """
-    columns = docs.columns
-    placed = dealt(docs, **options).where("_size > 0 and _quota > 0")
-    own = docs.schema
+    columns, own, at = docs.columns, docs.schema, docs.columns.index("text")
+    # the row travels as one struct, so none of its columns can clash with those of the plan
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), word_count(F.col("text")).alias("size"), F.struct(*[F.col(c).alias(f"c{i}") for i, c in enumerate(columns)]).alias("row"))
+    plan = ("size", "first", "shard_size", "nb", "quota", "step", "start")
 
     def over(batches):
         for b in batches:
-            names = b.schema.names
             if not b.num_rows:
                 continue
-            args = [b.column(names.index(f"_{c}")).to_pylist() for c in ("size", "from", "shard_size", "nb", "quota", "step", "start")]
-            rows, texts = [], []
-            for r, (text, *rest) in enumerate(zip(b.column(names.index("text")).to_pylist(), *args, strict=True)):
+            args = [b.column(len(columns) + i).to_pylist() for i in range(len(plan))]
+            picked, texts = [], []
+            for r, (text, *rest) in enumerate(zip(b.column(at).to_pylist(), *args, strict=True)):
                 got = _passes(text, *rest)
-                rows += [r] * len(got)
+                picked += [r] * len(got)
                 texts += got
-            kept = b.select(columns).take(pa.array(rows, pa.int64())) if rows else b.select(columns).slice(0, 0)
-            at = columns.index("text")
-            arrays = [pa.array(texts, kept.schema.field(at).type) if i == at else kept.column(i) for i in range(len(columns))]
-            yield pa.RecordBatch.from_arrays(arrays, names=columns)
+            take = pa.array(picked, pa.int64())
+            yield pa.RecordBatch.from_arrays([pa.array(texts, b.column(i).type) if i == at else b.column(i).take(take) for i in range(len(columns))], names=columns)
 
-    need = [*columns, *[f"_{c}" for c in ("size", "from", "shard_size", "nb", "quota", "step", "start")]]
-    return placed.select(*need).mapInArrow(over, own)
+    placed = dealt(rows, **options).where("size > 0 and quota > 0")
+    return placed.select(*[F.col("row")[f"c{i}"].alias(f"c{i}") for i in range(len(columns))], *plan).mapInArrow(over, own)

@@ -20,12 +20,26 @@ from rankmesh.llm.common import stash
 from rankmesh.llm.vectors import finite, matrix
 
 
+LONG = np.iinfo(np.int64)
+
+
+def magnitude(x: np.ndarray) -> int:
+    return max(abs(int(x.min())), abs(int(x.max()))) if x.size else 0
+
+
+def as_long(score: np.ndarray) -> np.ndarray:
+    """Scores as longs; those beyond the range are cut to it."""
+    if score.dtype == object:
+        return np.array([min(max(int(v), LONG.min), LONG.max) for v in score], np.int64)
+    return score.astype(np.int64)
+
+
 class Lists:
     """Sorted lists of one block of integer vectors."""
 
     def __init__(self, ids: np.ndarray, x: np.ndarray, queries_max: int):
         # scores are integers: single precision is exact while their largest intermediate value stays below 2**24
-        largest = int(np.abs(x).max(initial=0)) * queries_max * x.shape[1]
+        largest = magnitude(x) * queries_max * x.shape[1]
         self.kind = np.float32 if largest < 1 << 24 else np.float64 if largest < 1 << 53 else np.object_
         order = np.argsort(ids, kind="stable")
         self.ids, self.x = ids[order], x[order]
@@ -54,7 +68,7 @@ class Lists:
             if len(fresh):
                 score = (self.rows @ vec)[fresh] if len(fresh) * 3 > n else self.rows[fresh] @ vec
                 keep = self.ids[fresh] != own
-                s, r = np.concatenate([best_s, score[keep].astype(np.int64)]), np.concatenate([best_r, fresh[keep]])
+                s, r = np.concatenate([best_s, as_long(score[keep])]), np.concatenate([best_r, fresh[keep]])
                 if len(s) > k:
                     kth = np.partition(s, len(s) - k)[len(s) - k]
                     near = np.flatnonzero(s >= kth)
@@ -80,7 +94,7 @@ def search_block(k: int):
         asks = table["ask"].to_numpy(zero_copy_only=False).astype(bool)
         out: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
         if asks.any() and not asks.all():
-            lists = Lists(ids[~asks], x[~asks], int(np.abs(x[asks]).max(initial=0)))
+            lists = Lists(ids[~asks], x[~asks], magnitude(x[asks]))
             for own, q in zip(ids[asks], x[asks], strict=True):
                 s, i, _ = lists.top(q, own, k)
                 out.append((np.full(len(s), own), i, s))
@@ -95,7 +109,8 @@ def top_k(vectors: DataFrame, k: int = 5, every: int = 50, scale: int = 256, blo
 
     Returns ``query_id long, rank int, vec_id long, score long``. Vectors that are null, empty or hold null or non-finite components, and null ids,
     take no part. Equal rows of one id count once; a query is never its own candidate. Vectors of another length than the
-    query's are no candidates. Fewer candidates than ``k``: all of them. Equal scores: smaller id first. Components are taken as doubles.
+    query's are no candidates. Fewer candidates than ``k``: all of them. Equal scores: smaller id first. Components are taken as doubles;
+    integers and scores beyond the range of a long are cut to it.
     """
     rows = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").alias("e")).where(F.col("vec_id").isNotNull() & finite(F.col("e")))
     rows = rows.select("vec_id", F.transform("e", lambda c: F.floor(c.cast("double") * F.lit(float(scale)))).alias("v")).distinct()

@@ -1,0 +1,407 @@
+"""Documents in, documents out: pseudonyms, quality, mixing, SimHash, language, pieces, lines."""
+
+import hashlib
+import random
+from collections import Counter, defaultdict
+
+import numpy as np
+from rankmesh import _tokenizer_assets
+import pytest
+import sentencepiece
+import xxhash
+from hypothesis import given, settings
+from hypothesis import strategies as st
+
+from rankmesh.llm import op1_feistel_pii as pii
+from rankmesh.llm import op2_importance_gumbel as dsir
+from rankmesh.llm import op3_sainte_lague as mixing
+from rankmesh.llm import op4_simhash_gph as simhash
+from rankmesh.llm import op6_ecoc_langid as langid
+from rankmesh.llm import op8_piece_agenda as pieces
+from rankmesh.llm import op10_line_templates as lines
+
+MODEL = _tokenizer_assets.path("piece_bpe_32k.model")
+SF = "/root/testdata/sf0.001"
+DOCS = "doc_id long, text string, lang string, source string, n_chars long"
+AWKWARD = [(1, None, None, None, None), (2, "", "en", "a", 0), (3, "   \n\t ", "en", "a", 6), (4, "word", "en", None, 4), (4, "word", "en", None, 4), (None, "no id here at all", "en", "b", 17), (5, "lang " * 30000, "en", "b", 150000)]
+
+
+def frame(spark, rows, schema=DOCS):
+    return spark.createDataFrame(rows, schema)
+
+
+# --- 1 pseudonyms -------------------------------------------------------------------------------------------------------
+
+
+@settings(max_examples=60, deadline=None)
+@given(st.integers(2, 5000), st.integers(0, 10**6))
+def test_permutation_is_a_bijection_and_inverts(size, salt):
+    p = pii.Permutation(b"k" * 32, f"t{salt}", size)
+    some = range(size) if size < 400 else random.Random(salt).sample(range(size), 300)
+    out = [p.walk(x) for x in some]
+    assert len(set(out)) == len(out) and all(0 <= y < size for y in out)
+    assert [p.walk(y, back=True) for y in out] == list(some)
+
+
+def test_values_keep_their_format_and_stay_linked():
+    own = pii.Pseudonyms(b"k" * 32)
+    card = "453201511283036" + pii.luhn_digit("453201511283036")
+    text = f"Card {card}, again {card[:4]} {card[4:8]} {card[8:12]} {card[12:]}; born 1984-02-29, 29.02.1984; call +1 (152) 555-8590 from 10.0.255.1; a.b@x.example.com; 123-45-6789; 999.1.1.1; 1984-02-31; 1234567812345678"
+    new, n = own.text(text)
+    assert n == 8
+    a, b = new.split("Card ")[1][:16], new.split("again ")[1][:19].replace(" ", "")
+    assert a == b != card and pii.luhn_ok(a)
+    assert "1984-02-29" not in new and "555-8590" not in new and "10.0.255.1" not in new and "a.b@" not in new and "123-45-6789" not in new
+    assert new.endswith("; 999.1.1.1; 1984-02-31; 1234567812345678")  # not valid: untouched
+    iso, dmy = new.split("born ")[1].split(", ")[0], new.split(", ")[2].split(";")[0]
+    assert iso.split("-") == dmy.split(".")[::-1]  # the same day in two spellings
+    assert own.text(text) == (new, n) and pii.Pseudonyms(b"x" * 32).text(text)[0] != new
+
+
+def test_iban_keeps_its_check_digits():
+    body = "370400440532013000"
+    iban = "DE" + pii.iban_check("DE", body) + body
+    new, n = pii.Pseudonyms(b"k" * 32).text(f"pay {iban} now")
+    got = new[4:-4]
+    assert n == 1 and got != iban and got[:2] == "DE" and pii.iban_check("DE", got[4:]) == got[2:4]
+
+
+def test_pseudonyms_of_awkward_rows(spark):
+    rows = frame(spark, AWKWARD)
+    got = pii.pseudonymise(rows, "key").collect()
+    assert Counter((r.doc_id, r.text, r.n_replaced) for r in got) == Counter((a, b, 0) for a, b, *_ in AWKWARD)
+    assert pii.pseudonymise(rows.limit(0), "key").count() == 0
+    clash = rows.selectExpr("*", "1 as n_replaced")
+    assert pii.pseudonymise(clash, "key").columns == ["doc_id", "text", "n_replaced"]
+
+
+# --- 2 quality ------------------------------------------------------------------------------------------------------------
+
+
+def corpus(seed=0, n=300):
+    r = random.Random(seed)
+    rows, labels = [], []
+    for i in range(n):
+        bad = i % 5 == 0
+        words = ["BUY", "NOW", "!!", "CHEAP", "WIN"] if bad else ["river", "stone", "of", "the", "old", "house", "green", "walk"]
+        rows.append((i, " ".join(r.choice(words) for _ in range(60)), "en", "s", 1))
+        if i % 2:
+            labels.append((i, int(not bad)))
+    return rows, labels
+
+
+def test_importance_weights_match_a_plain_count(spark):
+    rows, labels = corpus()
+    docs, marks = frame(spark, rows), frame(spark, labels, "doc_id long, quality int")
+    got = {r.doc_id: r for r in dsir.resample(docs, marks, buckets=512).collect()}
+    raw, good, per = Counter(), Counter(), {}
+    chosen = {i for i, q in labels if q}
+    for i, text, *_ in rows:
+        c = Counter(int(b) for h in dsir.buckets_of(text, 512) for b in h)
+        per[i] = c
+        raw.update(c)
+        if i in chosen:
+            good.update(c)
+    ratio = {b: np.log(good[b] + 1) - np.log(sum(good.values()) + 512) - np.log(raw[b] + 1) + np.log(sum(raw.values()) + 512) for b in raw}
+    for i, c in per.items():
+        assert got[i].log_weight == pytest.approx(sum(n * ratio[b] for b, n in c.items()), rel=1e-9)
+        assert got[i].kept == (i % 5 != 0)
+    keys = sorted((r.key for r in got.values()), reverse=True)
+    some = dsir.resample(docs, marks, k=50, buckets=512).where("kept").collect()
+    assert len(some) == 50 and min(r.key for r in some) == pytest.approx(keys[49])
+
+
+def test_gumbel_draw_follows_the_weights(spark):
+    from pyspark.sql import functions as F
+
+    from rankmesh.llm.common import unit_noise
+
+    u = [r[0] for r in spark.range(20000).select(-F.log(-F.log(unit_noise(F.col("id"), 5)))).collect()]
+    assert abs(np.mean(u) - 0.5772) < 0.03 and abs(np.var(u) - np.pi**2 / 6) < 0.1
+
+
+def test_quality_of_awkward_rows(spark):
+    rows, marks = frame(spark, AWKWARD), frame(spark, [], "doc_id long, quality int")
+    got = dsir.resample(rows, marks)
+    assert [(r.doc_id, r.kept) for r in got.orderBy("doc_id", "kept").collect()] == [(None, True), (1, False), (2, False), (3, False), (4, True), (4, True), (5, True)]
+    assert dsir.resample(rows.limit(0), marks).count() == 0
+    assert dsir.keep_drawn(rows.selectExpr("*", "'x' as key"), marks).columns == rows.columns + ["key"]
+
+
+# --- 3 mixing -----------------------------------------------------------------------------------------------------------------
+
+
+def test_apportion_gives_the_highest_quotients():
+    r = random.Random(3)
+    for _ in range(40):
+        n, seats = r.randint(1, 9), r.randint(0, 60)
+        votes, caps = [r.choice([0, 1, 5, r.random() * 100]) for _ in range(n)], [r.randint(0, 20) for _ in range(n)]
+        got, want = mixing.apportion(np.array(votes), seats, np.array(caps)), [0] * n
+        for _ in range(seats):
+            open_ = [i for i in range(n) if votes[i] > 0 and want[i] < caps[i]]
+            if not open_:
+                break
+            want[max(open_, key=lambda i: (votes[i] / (2 * want[i] + 1), -i))] += 1
+        assert [v / (2 * g + 1) for v, g in zip(votes, got, strict=True)] == pytest.approx([v / (2 * w + 1) for v, w in zip(votes, want, strict=True)])
+
+
+def test_mix_meets_targets_and_limits(spark):
+    r = random.Random(1)
+    rows = [(i, " ".join(["w"] * r.randint(0, 300)), "en", r.choice(["a", "a", "a", "a", "b", "c", "", None]), 0) for i in range(600)]
+    got = mixing.mix(frame(spark, rows), shard_docs=50).collect()
+    size, source = {i: len(t.split()) for i, t, *_ in rows}, {i: s for i, _, _, s, _ in rows}
+    per, taken, target = Counter(), Counter(), {}
+    for g in got:
+        assert g.size == size[g.doc_id] and 0 <= g.taken <= 3 * g.size
+        per[source[g.doc_id]] += g.size
+        taken[source[g.doc_id]] += g.taken
+        target[source[g.doc_id]] = g.target
+    order = sorted((s for s in per if s is not None)) + [None]
+    w = {s: 1 + i % 3 for i, s in enumerate(order)}
+    want = mixing.water_fill(np.array([w[s] for s in order], float), np.array([3.0 * per[s] for s in order]), sum(per.values()))
+    for s, t in zip(order, want, strict=True):
+        assert target[s] == pytest.approx(t) and abs(taken[s] - t) < max(100, 0.02 * t)
+    assert sorted(got) == sorted(mixing.mix(frame(spark, rows[::-1]), shard_docs=50).collect())
+
+
+def test_mixed_documents_hold_what_mix_counts(spark):
+    r = random.Random(2)
+    rows = [(i, " ".join(f"{i}w{k}" for k in range(r.randint(0, 200))), "en", r.choice(["a", "a", "a", "b"]), 0) for i in range(200)]
+    docs = frame(spark, rows).selectExpr("*", "1 as size", "2 as first", "3 as row")
+    count = {g.doc_id: g.taken for g in mixing.mix(docs).collect()}
+    words, whole = Counter(), {i: t for i, t, *_ in rows}
+    out = mixing.mixed_documents(docs)
+    assert out.columns == docs.columns
+    for g in out.collect():
+        assert set(g.text.split()) <= set(whole[g.doc_id].split()) and (g.size, g.first, g.row) == (1, 2, 3)
+        words[g.doc_id] += len(g.text.split())
+    assert all(words[i] == t for i, t in count.items())
+
+
+def test_mix_of_awkward_rows(spark):
+    rows = frame(spark, AWKWARD)
+    got = mixing.mix(rows.selectExpr("*", "1 as skey", "2 as shard"))
+    assert Counter((g.doc_id, g.size) for g in got.collect()) == Counter([(1, 0), (2, 0), (3, 0), (4, 1), (4, 1), (None, 5), (5, 30000)])
+    assert mixing.mix(rows.limit(0)).count() == 0 and mixing.mixed_documents(rows.limit(0)).count() == 0
+
+
+# --- 4 SimHash ------------------------------------------------------------------------------------------------------------------
+
+
+def plain_fingerprint(text, shingle=3):
+    w = (text or "").encode().lower().split()
+    grams = [b" ".join(w[i : i + shingle]) for i in range(len(w) - shingle + 1)] if len(w) >= shingle else [b" ".join(w)] if w else []
+    hs = [xxhash.xxh64_intdigest(g, 42) for g in grams]
+    return sum(1 << b for b in range(64) if 2 * sum(h >> b & 1 for h in hs) > len(hs)) if hs else 0
+
+
+def brute_components(ids, near):
+    top = {i: i for i in ids}
+
+    def find(x):
+        while top[x] != x:
+            x = top[x]
+        return x
+
+    for a, b in near:
+        x, y = sorted((find(a), find(b)))
+        top[y] = x
+    return {i: find(i) for i in ids}
+
+
+def test_fingerprints_match_the_definition():
+    for t in (None, "", " \n", "One", "one TWO", "Ä b C d", "a b c d e f g " * 40, "\x1fx \x1c y z"):
+        assert simhash.fingerprint(t) == plain_fingerprint(t)
+
+
+def test_slices_of_long_texts_agree(monkeypatch):
+    text = " ".join(str(i * i) for i in range(5000))
+    whole = simhash.fingerprint(text)
+    monkeypatch.setattr(simhash, "CHUNK", 7)
+    assert simhash.fingerprint(text) == whole
+
+
+@pytest.mark.parametrize("block", [4096, 8])
+def test_hamming_components_match_brute_force(spark, block):
+    r = random.Random(7)
+    fps = {r.getrandbits(64) for _ in range(150)} | {0, 2**64 - 1}
+    base = r.getrandbits(64)
+    fps |= {base ^ (1 << a) ^ (1 << b) ^ (1 << c) for a, b, c in ((r.randrange(64), r.randrange(64), r.randrange(64)) for _ in range(150))}
+    for f in list(fps)[:60]:
+        fps.add(f ^ (1 << r.randrange(64)))
+    fps = sorted(fps)
+    signed = [(f - (1 << 64) if f >> 63 else f, i) for i, f in enumerate(fps)]
+    links = simhash.hamming_links(frame(spark, signed, "fp long, id long"), block=block)
+    from rankmesh.llm.common import components
+
+    got = {i: i for i in range(len(fps))} | {x.node: x.component for x in components(links).collect()}
+    near = [(i, j) for i in range(len(fps)) for j in range(i) if (fps[i] ^ fps[j]).bit_count() <= 2]
+    assert got == brute_components(range(len(fps)), near)
+
+
+def test_thresholds_are_unequal_where_bits_are_correlated():
+    r = np.random.default_rng(0)
+    s = r.integers(0, 2**63, 500, dtype=np.uint64)
+    s = (s & ~np.uint64(0xFFFF)) | np.where(r.random(500) < 0.5, np.uint64(0xFFFF), np.uint64(0))  # 16 bits move together
+    plan = simhash.plan_search(s, 500)
+    assert sum(t for _, t, _ in plan) + (-1) * 0 >= 0 and {t for _, t, _ in plan} <= {0, 1, 2}
+    cost, ts = simhash.allocate([[0, 5, 50, 90], [0, 1, 2, 3], [0, 9, 99, 999]], 0)
+    assert sum(ts) == 0 and cost == min(sum(c[t + 1] for c, t in zip([[0, 5, 50, 90], [0, 1, 2, 3], [0, 9, 99, 999]], x, strict=True)) for x in ((0, 0, 0), (-1, 2, -1), (-1, 1, 0), (0, 1, -1)))
+
+
+def test_simhash_of_whole_tables(spark):
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    got = {r.doc_id: r for r in simhash.near_duplicates(docs).collect()}
+    fp = {r.doc_id: plain_fingerprint(r.text) for r in docs.select("doc_id", "text").collect()}
+    near = [(a, b) for a in fp for b in fp if b < a and (fp[a] ^ fp[b]).bit_count() <= 2]
+    want = brute_components(fp, near)
+    assert {i: (r.fingerprint, r.component_id) for i, r in got.items()} == {i: (f"{fp[i]:016x}", want[i]) for i in fp}
+
+
+def test_simhash_of_awkward_rows(spark):
+    rows = frame(spark, AWKWARD).selectExpr("*", "1 as fp", "2 as component_id")
+    got = Counter((r.doc_id, r.component_id) for r in simhash.near_duplicates(rows).collect())
+    assert got == Counter([(1, 1), (2, 1), (3, 1), (4, 4), (4, 4), (None, None), (5, 5)])
+    kept = simhash.drop_near_duplicates(rows)
+    assert kept.columns == rows.columns and Counter(r.doc_id for r in kept.collect()) == Counter([1, 4, 4, None, 5])
+    assert simhash.near_duplicates(rows.limit(0)).count() == 0
+
+
+# --- 6 language -------------------------------------------------------------------------------------------------------------------
+
+
+def test_codewords_are_told_apart():
+    for n in (2, 3, 4, 5, 7, 12):
+        code = langid.codewords(n)
+        assert len({tuple(c) for c in code.tolist()}) == n
+        assert all(0 < c.sum() < n for c in code.T)
+    code = langid.codewords(4)
+    m = (2.0 * code - 1) * 3
+    m[2, 0] *= -1  # one wrong bit is corrected
+    assert langid.decode(m, code)[0].tolist() == [0, 1, 2, 3]
+
+
+def test_held_out_accuracy(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    import zlib
+
+    held = {r.doc_id: r.lang for r in docs.select("doc_id", "lang").collect() if zlib.crc32(str(r.doc_id).encode()) % 3 == 1}
+    from pyspark.sql import functions as F
+
+    train = docs.where(F.crc32(F.encode(F.col("doc_id").cast("string"), "UTF-8")) % 3 != 1)
+    got = {r.doc_id: r for r in langid.identify(docs, train).collect()}
+    right = [got[i].lang_pred == lang for i, lang in held.items()]
+    assert len(got) == docs.count() and np.mean(right) > 0.98 and all(0 <= r.score <= 1 for r in got.values())
+
+
+def test_language_of_awkward_rows(spark):
+    rows = frame(spark, [*AWKWARD, (6, "123 !?", "en", "a", 1), (7, "漢字", "zz", "a", 1)])
+    got = {(r.doc_id, r.lang_pred) for r in langid.identify(rows, rows.selectExpr("*", "1 as k")).collect()}
+    assert {(1, "und"), (2, "und"), (3, "und"), (6, "und"), (7, "zz"), (5, "en")} <= got
+    assert {r.lang_pred for r in langid.identify(rows, rows.limit(0)).collect()} == {"und"}
+    assert langid.identify(rows.limit(0), rows).count() == 0
+
+
+# --- 8 pieces -----------------------------------------------------------------------------------------------------------------------
+
+
+@pytest.fixture(scope="module")
+def own():
+    return pieces.PieceModel(MODEL)
+
+
+@settings(max_examples=150, deadline=None)
+@given(st.text(st.one_of(st.sampled_from(" ▁ab\n.é"), st.characters(codec="utf-8")), max_size=60))
+def test_encoding_equals_the_library(own, text):
+    ids = own.lib.encode(text)
+    assert own.encode(text) == ids and own.decode(ids) == own.lib.decode(ids)
+    runs = pieces.RUN.findall(pieces.MARK + text.replace(" ", pieces.MARK)) if text else []
+    assert [i for r in own.agendas(runs) for i in r] == ids
+    own.learn(list(dict.fromkeys(runs)))  # raises if a run differs from the library
+
+
+def test_digests_of_documents(spark):
+    lib = sentencepiece.SentencePieceProcessor(model_file=MODEL)
+    docs = spark.read.parquet(f"{SF}/documents.parquet").select("doc_id", "text").union(frame(spark, [(r[0], r[1]) for r in AWKWARD], "doc_id long, text string"))
+    got = Counter(tuple(r) for r in pieces.encode_documents(docs.selectExpr("*", "1 as ids"), MODEL).collect())
+    want = Counter()
+    for r in docs.collect():
+        ids = [*lib.encode(r.text or ""), lib.eos_id()]
+        want[(r.doc_id, len(ids), hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest(), hashlib.sha256(lib.decode(ids).encode()).hexdigest())] += 1
+    assert got == want
+    assert pieces.encode_documents(docs.limit(0), MODEL).count() == 0
+
+
+# --- 10 lines -----------------------------------------------------------------------------------------------------------------------
+
+PASSAGE = " ".join(f"passage{k}" for k in range(60))
+
+
+def line_docs():
+    log = "connection from host {} to port {} was closed by the remote {} side"
+    rows = []
+    for i in range(12):
+        name = "abcdefghijkl"[i] * 3
+        text = [f"own line of document number {'xyzuvwabcdef'[i]} with plenty of words that nobody else {'qwertzuiopas'[i] * 4} has {name}{name} {name[:2]} q{name[1:]} z{name}z k{name}", log.format(f"10.0.0.{i}", 1000 + i, name), "short one"]
+        if i % 4 == 1:
+            text.insert(1, PASSAGE)
+        rows.append((i, "\n".join(text), "en", "s", 0))
+    return rows
+
+
+def brute_lines(rows, support=2, similar=0.8, min_docs=2, short_tokens=8, short_min_docs=8):
+    leaves = defaultdict(set)
+    for _, text, *_ in rows:
+        for line in (text or "").split("\n"):
+            t = tuple(lines.tokens_of(line))
+            if t:
+                leaves[(len(t), t[:3])].add(t)
+    template = {}
+    for found in leaves.values():
+        for t in found:
+            common = [sum(o[j] == t[j] for o in found) >= support for j in range(len(t))] if len(found) > 1 else [False] * len(t)
+            ok = [c or x == lines.WILD for c, x in zip(common, t, strict=True)]
+            template[t] = tuple(x if c and x != lines.WILD else lines.WILD for c, x in zip(common, t, strict=True)) if len(found) > 1 and sum(ok) >= similar * len(t) else ("own", t)
+    docs = defaultdict(set)
+    for i, text, *_ in rows:
+        for line in (text or "").split("\n"):
+            t = tuple(lines.tokens_of(line))
+            if t:
+                docs[template[t]].add((i, len(t)))
+    out = {}
+    for i, text, *_ in rows:
+        kept = []
+        for line in (text or "").split("\n"):
+            t = tuple(lines.tokens_of(line))
+            if t:
+                who = docs[template[t]]
+                need = min_docs if max(n for _, n in who) >= short_tokens else short_min_docs
+                if len({d for d, _ in who}) >= need and i != min(d for d, _ in who):
+                    continue
+            kept.append(line)
+        out[i] = "\n".join(kept)
+    return out
+
+
+@pytest.mark.parametrize("leaf_lines", [20000, 1])
+def test_recurring_templates_go(spark, leaf_lines):
+    rows = line_docs()
+    docs = frame(spark, rows).selectExpr("*", "1 as lost", "2 as row")
+    out = lines.drop_recurring_lines(docs, count_col="dropped", leaf_lines=leaf_lines)
+    got = {r.doc_id: r.text for r in out.collect()}
+    assert got == brute_lines(rows) and out.columns == [*docs.columns, "dropped"]
+    assert got[0] == rows[0][1] and PASSAGE in got[1] and PASSAGE not in got[5]
+    assert all("own line" in t for t in got.values()) and "connection from" not in got[7]
+
+
+def test_line_dedup_of_whole_tables(spark):
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    rows = [tuple(r) for r in docs.select("doc_id", "text").collect()]
+    assert {r.doc_id: r.text for r in lines.drop_recurring_lines(docs).collect()} == brute_lines(rows)
+
+
+def test_lines_of_awkward_rows(spark):
+    rows = frame(spark, AWKWARD)
+    got = Counter((r.doc_id, r.text) for r in lines.drop_recurring_lines(rows).collect())
+    assert got == Counter((a, b) for a, b, *_ in AWKWARD)
+    assert lines.drop_recurring_lines(rows.limit(0)).count() == 0
