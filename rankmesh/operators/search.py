@@ -134,13 +134,14 @@ def bloom_search(queries: DataFrame, postings: DataFrame, fpp: float = 0.01, fra
         filled = hits.join(size, "qid").select("qid", spots().alias("bit")).distinct()
         now = _lists(queries, postings, k).join(size, "qid")
         need = now.select("qid", "doc", "rank", "bits", F.size(F.array_distinct(F.array(*[F.pmod(F.xxhash64(F.lit(h), "doc"), F.col("bits")) for h in range(hashes)]))).alias("need"), spots().alias("bit"))
+        rest = snapshot(hits.join(F.broadcast(queries.where(F.size("terms") <= k).select("qid")), "qid", "left_semi").select("qid", "doc", "rank"), "rest")  # shorter queries are done
         passed = need.join(filled, ["qid", "bit"], "left_semi").groupBy("qid", "doc", "rank", "bits", "need").agg(F.count("*").alias("got")).where("got = need")
         passed = snapshot(passed.select("qid", "doc", "rank", "bits"), "candidates")
         true = passed.join(hits.select("qid", "doc"), ["qid", "doc"], "left_semi").select("qid", "doc", "rank")
         step = passed.groupBy("qid").agg(F.max("bits").alias("bits"), F.count("*").alias("candidates")).join(true.groupBy("qid").agg(F.count("*").alias("t")), "qid", "left")
         step = step.select("qid", F.lit(k).alias("step"), "bits", "candidates", (F.col("candidates") - F.coalesce("t", F.lit(0))).alias("false_positives"))
         cost = step if cost is None else cost.unionAll(step)
-        hits = true
+        hits = true.unionAll(rest)
     return hits, cost
 
 
