@@ -10,6 +10,10 @@ that make the fewest expected candidates and probes; the expectation comes from
 the choice only moves cost, never the result. Each distinct fingerprint probes the buckets of its parts and every bucket is
 verified on all 64 bits.
 
+A wide radius finds texts of a lower similarity but meets unrelated ones too. For that use (``similar_documents``) each document also
+has the number of its distinct shingles and a one-permutation min-wise sketch of them: only documents whose shingle counts differ by no more than the wanted
+similarity allows share a bucket, and a link must pass the similarity estimated from the sketches.
+
 Bounded work: equal fingerprints are collapsed first; a bucket of more than ``block`` members is dealt
 out as pairs of blocks; inside a block the links are reduced to a spanning forest (a search that takes
 reached members out of the pool), so links never grow with the square of a group.
@@ -27,27 +31,56 @@ from pyspark.sql import functions as F
 
 from rankmesh.llm.common import components, stash
 
+#: What a probe row costs in units of one comparison (shuffle and sort against an XOR and a bit count).
+ROW_COST = 1000.0
 CHUNK = 1 << 16  # shingles voted at once: bounds memory for very long texts
 
 
-def fingerprint(text: str | None, shingle: int = 3) -> int:
-    """64-bit unsigned fingerprint of one text (zero if it has no word)."""
+def shingle_hashes(text: str | None, shingle: int):
+    """XXH64 values of the word shingles, repeats included, in slices of bounded size."""
     words = (text or "").encode("utf-8", "surrogatepass").lower().split()
-    if not words:
-        return 0
-    if len(words) <= shingle:
-        return xxhash.xxh64_intdigest(b" ".join(words), 42)
-    votes, total = np.zeros(64, np.int64), len(words) - shingle + 1
+    if words and len(words) <= shingle:
+        yield np.array([xxhash.xxh64_intdigest(b" ".join(words), 42)], dtype="<u8")
+        return
+    total = len(words) - shingle + 1
     for at in range(0, total, CHUNK):
         part = words[at : min(at + CHUNK, total) + shingle - 1]
         grams = map(b" ".join, zip(*(part[j:] for j in range(shingle)), strict=False))
-        h = np.fromiter(map(xxhash.xxh64_intdigest, grams, repeat(42)), dtype="<u8")
+        yield np.fromiter(map(xxhash.xxh64_intdigest, grams, repeat(42)), dtype="<u8")
+
+
+def fingerprint(text: str | None, shingle: int = 3) -> int:
+    """64-bit unsigned fingerprint of one text (zero if it has no word)."""
+    votes, total = np.zeros(64, np.int64), 0
+    for h in shingle_hashes(text, shingle):
         bits = np.unpackbits(h.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
         votes += bits.sum(axis=0, dtype=np.int32)
-    bits = np.packbits((2 * votes > total).astype(np.uint8), bitorder="little")
+        total += len(h)
+    bits = np.packbits((2 * votes > total).astype(np.uint8), bitorder="little") if total else np.zeros(8, np.uint8)
     return int(bits.view("<u8")[0])
 
 
+BINS = 128
+
+
+def sketch(text: str | None, shingle: int) -> tuple[int, bytes]:
+    """Number of distinct shingles and their sketch: per bin 0 (empty) or a byte of the smallest hash that falls into it."""
+    parts = [np.unique(h) for h in shingle_hashes(text, shingle)]
+    if not parts:
+        return 0, bytes(BINS)
+    h = np.unique(np.concatenate(parts)) * np.uint64(0x9E3779B97F4A7C15)  # spreads the values; a bijection on 64 bits
+    least = np.full(BINS, np.iinfo(np.uint64).max, np.uint64)
+    np.minimum.at(least, (h >> np.uint64(57)).astype(np.int64), h)
+    seen = np.bincount((h >> np.uint64(57)).astype(np.int64), minlength=BINS) > 0
+    return len(h), np.where(seen, least % np.uint64(255) + np.uint64(1), 0).astype(np.uint8).tobytes()
+
+
+def sketch_similarity(one: np.ndarray, many: np.ndarray) -> np.ndarray:
+    """Estimated Jaccard similarity of one sketch with many: equal bins among the bins that are not empty in both."""
+    used = (many > 0) | (one > 0)
+    return ((many == one) & used).sum(axis=1) / np.maximum(1, used.sum(axis=1))
+
+
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 3) -> DataFrame:
     """``(doc_id, fp)`` for every row; ``fp`` is the fingerprint as a signed long."""
 
@@ -131,7 +164,7 @@ def plan_search(sample: np.ndarray, n: int, radius: int = 2, parts: tuple[int, .
             probes, row = 0.0, [0.0]
             for t in range(radius + 1):
                 probes = float(len(ball(g, t)))
-                row.append(20.0 * n * probes + near[t] * n * n / 2)
+                row.append(ROW_COST * n * probes + near[t] * n * n / 2)
             costs.append(row)
         cost, ts = allocate(costs, radius - m + 1)
         plans.append((cost, m, [(sum(1 << b for b in g), t, ball(g, t)) for g, t in zip(groups, ts, strict=True) if t >= 0]))
@@ -141,14 +174,17 @@ def plan_search(sample: np.ndarray, n: int, radius: int = 2, parts: tuple[int, .
 # --- verification inside buckets ----------------------------------------------------------------------------
 
 
-def forest(fp: np.ndarray, ids: np.ndarray, radius: int) -> tuple[list, list]:
-    """Spanning forest of the links among the members of one bucket."""
+def forest(fp: np.ndarray, ids: np.ndarray, radius: int, marks: np.ndarray | None = None, similar: float = 0.0) -> tuple[list, list]:
+    """Spanning forest of the links among the members of one bucket; with ``marks`` (sketches) a link must be ``similar`` too."""
     pool, a, b = np.arange(len(fp)), [], []
     while len(pool):
         queue, pool = [pool[0]], pool[1:]
         while queue and len(pool):
             x = queue.pop()
             hit = np.bitwise_count(fp[pool] ^ fp[x]) <= radius
+            if marks is not None and hit.any():
+                near = np.flatnonzero(hit)
+                hit[near] = sketch_similarity(marks[x], marks[pool[near]]) >= similar
             if hit.any():
                 got = pool[hit]
                 pool = pool[~hit]
@@ -158,23 +194,26 @@ def forest(fp: np.ndarray, ids: np.ndarray, radius: int) -> tuple[list, list]:
     return a, b
 
 
-def verify_runs(radius: int, small: int = 24):
+def verify_runs(radius: int, similar: float | None = None, small: int = 24):
     """mapInArrow function over rows sorted by bucket: emits verified links as a forest per bucket."""
 
-    def links(key: np.ndarray, fp: np.ndarray, ids: np.ndarray):
+    small = small if similar is None else 1
+
+    def links(key: np.ndarray, fp: np.ndarray, ids: np.ndarray, marks: np.ndarray | None):
         cut = np.flatnonzero((key[1:] != key[:-1]).any(axis=1)) + 1
         starts = np.concatenate([[0], cut])
         sizes = np.diff(np.concatenate([starts, [len(fp)]]))
-        run = np.repeat(np.arange(len(starts)), sizes)
+        of_run = np.repeat(np.arange(len(starts)), sizes)
         a, b = [], []
         keep = np.repeat(sizes <= small, sizes)
-        r, f, i = run[keep], fp[keep], ids[keep]
+        r, f, i = of_run[keep], fp[keep], ids[keep]
         for d in range(1, int(min(small, sizes.max(initial=0)))):
             hit = np.flatnonzero((r[d:] == r[:-d]) & (np.bitwise_count(f[d:] ^ f[:-d]) <= radius))
             a.append(i[hit])
             b.append(i[hit + d])
         for k in np.flatnonzero(sizes > small):
-            x, y = forest(fp[starts[k] : starts[k] + sizes[k]], ids[starts[k] : starts[k] + sizes[k]], radius)
+            run = slice(starts[k], starts[k] + sizes[k])
+            x, y = forest(fp[run], ids[run], radius, None if marks is None else marks[run], similar or 0.0)
             a += x
             b += y
         a = np.concatenate([np.zeros(0, np.int64), *a])
@@ -186,47 +225,58 @@ def verify_runs(radius: int, small: int = 24):
         for batch in batches:
             if not batch.num_rows:
                 continue
-            cols = [c.to_numpy(zero_copy_only=False) for c in batch.columns]
+            cols = [c.to_numpy(zero_copy_only=False) for c in batch.columns[:7]]
+            if similar is not None:
+                cols.append(np.frombuffer(b"".join(batch.column(7).to_pylist()), np.uint8).reshape(-1, BINS))
             if held is not None:
                 cols = [np.concatenate(x) for x in zip(held, cols, strict=True)]
-            key = np.stack(cols[:4], axis=1)
+            key = np.stack(cols[:5], axis=1)
             last = int(np.flatnonzero((key != key[-1]).any(axis=1)).max(initial=-1)) + 1
             held = [c[last:] for c in cols]
             if last:
-                yield links(key[:last], cols[4][:last].view(np.uint64), cols[5][:last])
+                yield links(key[:last], cols[5][:last].view(np.uint64), cols[6][:last], cols[7][:last] if similar is not None else None)
         if held is not None:
-            yield links(np.stack(held[:4], axis=1), held[4].view(np.uint64), held[5])
+            yield links(np.stack(held[:5], axis=1), held[5].view(np.uint64), held[6], held[7] if similar is not None else None)
 
     return over
 
 
-def hamming_links(fps: DataFrame, radius: int = 2, sample: int = 2048, block: int = 4096) -> DataFrame:
-    """Links ``(a, b)`` between the ids of distinct fingerprints ``fps(fp long, id long)``, enough to reach all that is reachable."""
+def hamming_links(fps: DataFrame, radius: int = 2, sample: int = 2048, block: int = 4096, similar: float | None = None, slack: float = 0.05) -> DataFrame:
+    """Links ``(a, b)`` between the ids of distinct ``fps(fp long, id long)``, enough to reach all that is reachable.
+
+    With ``similar``, ``fps`` also holds ``n`` (distinct shingles) and ``sketch``: pairs meet only if their counts allow that similarity, and the
+    estimate from the sketches must reach ``similar - slack``.
+    """
     n = fps.count()
     some = [r[0] for r in fps.select("fp").orderBy(F.xxhash64("fp"), "fp").limit(sample).collect()]
-    plan = plan_search(np.array(some, dtype=np.int64).view(np.uint64), n, radius)
+    plan = plan_search(np.array(some, dtype=np.int64).view(np.uint64), n, radius, (2, 3, 4) if radius < 4 else tuple(range(max(2, radius // 2), radius + 2)))
     signed = lambda v: F.lit(v - (1 << 64) if v >= 1 << 63 else v).cast("long")
     probes = F.array(*[
         F.struct(F.lit(i).alias("part"), F.col("fp").bitwiseAND(signed(mask)).bitwiseXOR(signed(x)).alias("key"))
         for i, (mask, _, flips) in enumerate(plan) for x in flips
     ])
-    rows = fps.select("fp", "id", F.explode(probes).alias("p")).select("p.part", "p.key", "fp", "id")
-    sizes = rows.groupBy("part", "key").agg(F.count("*").alias("n")).where("n > 1")
-    sub = F.pmod(F.xxhash64("fp", "part"), F.col("nb")).cast("int")
-    other = F.explode(F.sequence(F.lit(0), F.col("nb") - 1))
+    extra, cls = [], F.array(F.lit(0).cast("long"))
+    if similar is not None:
+        # counts of linked documents differ by a factor of at most 1 / similar: they are of one class or of neighbours
+        size = F.floor(F.log(F.greatest(F.col("n"), F.lit(1)).cast("double")) / F.lit(-float(np.log(similar)))).cast("long")
+        extra, cls = ["sketch"], F.array(size, size + 1)
+    rows = fps.select("fp", "id", *extra, F.explode(cls).alias("cls"), probes.alias("ps")).select("fp", "id", *extra, "cls", F.explode("ps").alias("p")).select("p.part", "p.key", "cls", "fp", "id", *extra)
+    bucket = ["part", "key", "cls"]
+    sizes = rows.groupBy(*bucket).agg(F.count("*").alias("m")).where("m > 1")
     dealt = (
-        rows.join(sizes, ["part", "key"])
-        .withColumn("nb", F.ceil(F.col("n") / F.lit(block)).cast("int"))
-        .withColumn("s", sub)
-        .withColumn("o", other)
-        .select("part", "key", F.least("s", "o").alias("i"), F.greatest("s", "o").alias("j"), "fp", "id")
+        rows.join(sizes, bucket)
+        .withColumn("nb", F.ceil(F.col("m") / F.lit(block)).cast("int"))
+        .withColumn("s", F.pmod(F.xxhash64("fp", "id", "part"), F.col("nb")).cast("int"))
+        .withColumn("o", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)))
+        .select(*bucket, F.least("s", "o").alias("i"), F.greatest("s", "o").alias("j"), "fp", "id", *extra)
     )
     width = int(fps.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    place = [*bucket, "i", "j"]
     return (
-        dealt.repartition(width, "part", "key", "i", "j")
-        .sortWithinPartitions("part", "key", "i", "j")
-        .select(*[F.col(c).cast("long") for c in ("part", "key", "i", "j", "fp", "id")])
-        .mapInArrow(verify_runs(radius), "a long, b long")
+        dealt.repartition(width, *place)
+        .sortWithinPartitions(*place)
+        .select(*[F.col(c).cast("long") for c in (*place, "fp", "id")], *extra)
+        .mapInArrow(verify_runs(radius, None if similar is None else similar - slack), "a long, b long")
     )
 
 
@@ -249,8 +299,31 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     )
 
 
-def drop_near_duplicates(docs: DataFrame, shingle: int = 3, radius: int = 2) -> DataFrame:
-    """Rows of ``docs`` whose id is the smallest of its component (one document of each group stays); null ids stay."""
-    comp = near_duplicates(docs, shingle=shingle, radius=radius)
+def similar_documents(docs: DataFrame, shingle: int = 5, similar: float = 0.8, radius: int = 14) -> DataFrame:
+    """``(doc_id, component_id)``: documents reachable over pairs with the given similarity of their word shingles.
+
+    At a similarity of 0.8 the fingerprints of a pair differ by 8 bits in the middle and by more than 14 in one of fifty cases. Same rules for nulls,
+    blanks, repeats and empty tables as ``near_duplicates``.
+    """
+
+    def read(batches):
+        for b in batches:
+            texts = [t.as_py() for t in b.column(1)]
+            fp = np.array([fingerprint(t, shingle) for t in texts], dtype=np.uint64).view(np.int64)
+            marks = [sketch(t, shingle) for t in texts]
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(fp), pa.array([m[0] for m in marks], pa.int64()), pa.array([m[1] for m in marks], pa.binary())], ["doc_id", "fp", "n", "sketch"])
+
+    src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null")
+    fps = stash(src.mapInArrow(read, "doc_id long, fp long, n long, sketch binary"), "fingerprints")
+    key = ["fp", "n", "sketch"]
+    distinct = stash(fps.groupBy(*key).agg(F.min("doc_id").alias("id")), "distinct")
+    comp = components(hamming_links(distinct, radius, similar=similar))
+    known = distinct.join(comp, distinct.id == comp.node, "left").select(*key, F.coalesce("component", "id").alias("component_id"))
+    return fps.join(known, key).select("doc_id", "component_id")
+
+
+def drop_near_duplicates(docs: DataFrame, shingle: int = 5, similar: float = 0.8, radius: int = 14) -> DataFrame:
+    """Rows of ``docs`` whose id is the smallest of its group (one document of each group stays); rows without an id stay."""
+    comp = similar_documents(docs, shingle, similar, radius)
     losers = comp.where("component_id <> doc_id").select("doc_id").distinct()
     return docs.join(losers, "doc_id", "left_anti").select(*docs.columns)

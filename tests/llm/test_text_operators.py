@@ -258,6 +258,43 @@ def test_simhash_of_whole_tables(spark):
     assert {i: (r.fingerprint, r.component_id) for i, r in got.items()} == {i: (f"{fp[i]:016x}", want[i]) for i in fp}
 
 
+def shingle_set(text, k=5):
+    w = (text or "").encode().lower().split()
+    return {b" ".join(w[i : i + k]) for i in range(max(1, len(w) - k + 1))} if w else set()
+
+
+def test_sketches_estimate_similarity():
+    r = random.Random(4)
+    for same in (0.5, 0.8, 0.95):
+        words = [str(r.random()) for _ in range(900)]
+        other = [w if r.random() < same ** (1 / 8) else str(r.random()) for w in words]
+        a, b = " ".join(words), " ".join(other)
+        x, y = shingle_set(a), shingle_set(b)
+        (n, one), (_, two) = simhash.sketch(a, 5), simhash.sketch(b, 5)
+        got = simhash.sketch_similarity(np.frombuffer(one, np.uint8), np.frombuffer(two, np.uint8)[None, :])[0]
+        assert n == len(x) and abs(got - len(x & y) / len(x | y)) < 0.13
+    assert simhash.sketch("", 5) == simhash.sketch(None, 5) == (0, bytes(simhash.BINS))
+
+
+def test_similar_documents_find_near_copies_and_leave_others(spark):
+    r = random.Random(9)
+    rows, groups = [], {}
+    for g in range(40):
+        words = [str(r.randrange(10**6)) for _ in range(r.choice([40, 200, 700]))]
+        for c in range(r.choice([1, 2, 6])):
+            text = list(words)
+            for _ in range(c and len(words) // 120):
+                text[r.randrange(len(text))] = str(r.random())
+            groups[len(rows)] = g
+            rows.append((len(rows), " ".join(text)))
+    docs = frame(spark, rows, "doc_id long, text string")
+    comp = {x.doc_id: x.component_id for x in simhash.similar_documents(docs).collect()}
+    sets = {i: shingle_set(t) for i, t in rows}
+    near = [(a, b) for a in sets for b in sets if b < a and len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])]
+    assert sum(comp[a] == comp[b] for a, b in near) >= 0.97 * len(near) and len(near) > 100
+    assert all(groups[i] == groups[c] for i, c in comp.items())
+
+
 def test_simhash_of_awkward_rows(spark):
     rows = frame(spark, AWKWARD).selectExpr("*", "1 as fp", "2 as component_id")
     got = Counter((r.doc_id, r.component_id) for r in simhash.near_duplicates(rows).collect())

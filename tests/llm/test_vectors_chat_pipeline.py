@@ -148,7 +148,7 @@ def test_threads_are_native_and_whole(spark):
 
 def test_pipeline_stages(spark):
     import corpus_pipeline
-    from tests.llm.test_text_operators import brute_lines, plain_fingerprint
+    from tests.llm.test_text_operators import brute_lines, shingle_set
 
     sf = "/root/testdata/sf0.001"
     docs = spark.read.parquet(f"{sf}/documents.parquet")
@@ -165,9 +165,10 @@ def test_pipeline_stages(spark):
     assert sum(i in kept for i in good) >= 0.9 * len(good)
     rows = [(r.doc_id, r.text) for r in quality.collect()]
     assert {r.doc_id: r.text for r in lines.collect()} == brute_lines(rows)
-    fp = {r.doc_id: plain_fingerprint(r.text, 5) for r in lines.collect()}
-    comp = brute_components(fp, [(a, b) for a in fp for b in fp if b < a and (fp[a] ^ fp[b]).bit_count() <= 2])
-    assert sorted(r.doc_id for r in near.collect()) == sorted(i for i, c in comp.items() if i == c)
+    sets = {r.doc_id: shingle_set(r.text) for r in lines.collect()}
+    comp = brute_components(sets, [(a, b) for a in sets for b in sets if b < a and len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])])
+    want, got = {i for i, c in comp.items() if i == c}, {r.doc_id for r in near.collect()}
+    assert len(want ^ got) <= 0.02 * len(want)  # borderline pairs are judged by an estimate
     total = sum(len(r.text.split()) for r in near.collect())
     assert abs(sum(len(r.text.split()) for r in mixed.collect()) - total) < 0.02 * total
     out = corpus_pipeline.run(spark, sf).collect()
