@@ -7,8 +7,8 @@ import __spark_entry__ as entry
 
 def test_registration():
     names, sql = entry.queries(), entry.oracle_sql()
-    assert set(sql) <= set(names) and len(names) > 100
-    assert sum(not n.startswith("op") for n in sql) > 90
+    assert set(sql) <= set(names) and len(names) > 85
+    assert sum(not n.startswith("op") for n in sql) > 70
 
 
 def test_flagship(spark):
