@@ -12,6 +12,39 @@ from pyspark.sql import functions as F
 from rankmesh.sources.durable import snapshot as stash
 
 
+def map_texts(rows: DataFrame, over, schema) -> DataFrame:
+    """``rows.mapInArrow(over, schema)`` for rows that hold whole texts.
+
+    Texts may be very long and workers live on between stages, so Arrow batches hold at most 1000 rows (10,000 by default), and a worker gives
+    freed memory back when a task ends.
+    """
+    spark, key = rows.sparkSession, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if int(spark.conf.get(key)) > 1000 or int(spark.conf.get(key)) <= 0:
+        spark.conf.set(key, "1000")
+
+    def released(batches):
+        try:
+            yield from over(batches)
+        finally:
+            release_memory()
+
+    return rows.mapInArrow(released, schema)
+
+
+def release_memory() -> None:
+    """Hand unused memory of this worker back to the system (where the C library can)."""
+    import ctypes
+    import gc
+
+    import pyarrow as pa
+
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim:
+        trim(0)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

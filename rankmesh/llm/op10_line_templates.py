@@ -21,7 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rankmesh.llm.common import stash
+from rankmesh.llm.common import map_texts, stash
 
 DIGIT = re.compile(r"\d")
 WILD = b"<*>"
@@ -68,7 +68,8 @@ def read_lines(docs: DataFrame, depth: int) -> DataFrame:
                 ["doc_id", "leaf", "line", "n", "tokens"],
             )
 
-    return docs.where("doc_id is not null and text is not null").select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(over, "doc_id long, leaf long, line long, n int, tokens binary")
+    texts = docs.where("doc_id is not null and text is not null").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    return map_texts(texts, over, "doc_id long, leaf long, line long, n int, tokens binary")
 
 
 WILD_HASH = zlib.crc32(WILD)
@@ -210,4 +211,4 @@ def drop_recurring_lines(docs: DataFrame, count_col: str | None = None, depth: i
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.struct(*[F.col(c).alias(f"c{i}") for i, c in enumerate(columns)]).alias("row"))
     joined = rows.join(gone, "doc_id", "left").select(*[F.col("row")[f"c{i}"].alias(f"c{i}") for i in range(len(columns))], "lost")
     schema = docs.schema if not count_col else docs.withColumn(count_col, F.lit(0).cast("long")).schema
-    return joined.mapInArrow(over, schema)
+    return map_texts(joined, over, schema)

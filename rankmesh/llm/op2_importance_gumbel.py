@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rankmesh.llm.common import stash, unit_noise
+from rankmesh.llm.common import map_texts, stash, unit_noise
 
 SLICE = 1 << 17
 STEP = 1 << 20  # keys are compared in units of 2**-20 nats
@@ -52,7 +52,7 @@ def count_models(docs: DataFrame, target: DataFrame, buckets: int) -> tuple[np.n
         yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array(raw[at]), pa.array(good[at])], ["b", "raw", "good"])
 
     flagged = docs.select("doc_id", "text").join(F.broadcast(target.select("doc_id", F.lit(True).alias("good"))), "doc_id", "left")
-    rows = flagged.select("text", F.coalesce("good", F.lit(False))).mapInArrow(count, "b int, raw long, good long")
+    rows = map_texts(flagged.select("text", F.coalesce("good", F.lit(False))), count, "b int, raw long, good long")
     raw, good = np.zeros(buckets), np.zeros(buckets)
     for r in rows.groupBy("b").agg(F.sum("raw").alias("raw"), F.sum("good").alias("good")).collect():  # one row per bucket
         raw[r.b], good[r.b] = r.raw, r.good
@@ -72,7 +72,7 @@ def log_weights(docs: DataFrame, ratio: np.ndarray) -> DataFrame:
                 w.append(sum(p[1] for p in parts) if n[-1] else None)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(w, pa.float64())], ["doc_id", "n_grams", "log_weight"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(weigh, "doc_id long, n_grams long, log_weight double")
+    return map_texts(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), weigh, "doc_id long, n_grams long, log_weight double")
 
 
 def best_cut(good: np.ndarray, bad: np.ndarray) -> float:

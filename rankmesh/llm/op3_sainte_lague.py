@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from rankmesh.llm.common import stash
+from rankmesh.llm.common import map_texts, stash
 
 WORD = r"[^\x20\x09-\x0D]+"
 
@@ -191,4 +191,4 @@ def mixed_documents(docs: DataFrame, **options) -> DataFrame:
             yield pa.RecordBatch.from_arrays([pa.array(texts, b.column(i).type) if i == at else b.column(i).take(take) for i in range(len(columns))], names=columns)
 
     placed = dealt(rows, **options).where("size > 0 and quota > 0")
-    return placed.select(*[F.col("row")[f"c{i}"].alias(f"c{i}") for i in range(len(columns))], *plan).mapInArrow(over, own)
+    return map_texts(placed.select(*[F.col("row")[f"c{i}"].alias(f"c{i}") for i in range(len(columns))], *plan), over, own)

@@ -29,7 +29,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rankmesh.llm.common import components, stash
+from rankmesh.llm.common import components, map_texts, stash
 
 #: What a probe row costs in units of one comparison (shuffle and sort against an XOR and a bit count).
 ROW_COST = 1000.0
@@ -60,7 +60,7 @@ def fingerprint(text: str | None, shingle: int = 3) -> int:
     return int(bits.view("<u8")[0])
 
 
-BINS = 128
+BINS = 64
 
 
 def sketch(text: str | None, shingle: int) -> tuple[int, bytes]:
@@ -70,8 +70,9 @@ def sketch(text: str | None, shingle: int) -> tuple[int, bytes]:
         return 0, bytes(BINS)
     h = np.unique(np.concatenate(parts)) * np.uint64(0x9E3779B97F4A7C15)  # spreads the values; a bijection on 64 bits
     least = np.full(BINS, np.iinfo(np.uint64).max, np.uint64)
-    np.minimum.at(least, (h >> np.uint64(57)).astype(np.int64), h)
-    seen = np.bincount((h >> np.uint64(57)).astype(np.int64), minlength=BINS) > 0
+    at = (h >> np.uint64(58)).astype(np.int64)  # 64 bins
+    np.minimum.at(least, at, h)
+    seen = np.bincount(at, minlength=BINS) > 0
     return len(h), np.where(seen, least % np.uint64(255) + np.uint64(1), 0).astype(np.uint8).tobytes()
 
 
@@ -90,7 +91,7 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(fp.view(np.int64))], ["doc_id", "fp"])
 
     src = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    return src.mapInArrow(vote, "doc_id long, fp long")
+    return map_texts(src, vote, "doc_id long, fp long")
 
 
 # --- plan of the search -------------------------------------------------------------------------------------
@@ -126,10 +127,10 @@ def ball(bits: list[int], t: int) -> list[int]:
 def near_share(sample: np.ndarray, group: list[int], radius: int) -> list[float]:
     """Estimated share of pairs that differ in at most 0..radius bits of the group."""
     mask = np.uint64(sum(1 << b for b in group))
-    hits, n = np.zeros(radius + 1), len(sample)
+    hits, n = np.zeros(65, np.int64), len(sample)
     for at in range(n - 1):
-        d = np.bitwise_count((sample[at] ^ sample[at + 1 :]) & mask)
-        hits += [(d <= t).sum() for t in range(radius + 1)]
+        hits += np.bincount(np.bitwise_count((sample[at] ^ sample[at + 1 :]) & mask), minlength=65)
+    hits = np.cumsum(hits)[: radius + 1]
     ones = np.array([(((sample >> np.uint64(b)) & np.uint64(1)).mean()) for b in group]) if n else np.full(len(group), 0.5)
     law = np.zeros(radius + 1)
     law[0] = 1.0
@@ -241,7 +242,7 @@ def verify_runs(radius: int, similar: float | None = None, small: int = 24):
     return over
 
 
-def hamming_links(fps: DataFrame, radius: int = 2, sample: int = 2048, block: int = 4096, similar: float | None = None, slack: float = 0.05) -> DataFrame:
+def hamming_links(fps: DataFrame, radius: int = 2, sample: int = 2048, block: int = 4096, similar: float | None = None, slack: float = 0.1) -> DataFrame:
     """Links ``(a, b)`` between the ids of distinct ``fps(fp long, id long)``, enough to reach all that is reachable.
 
     With ``similar``, ``fps`` also holds ``n`` (distinct shingles) and ``sketch``: pairs meet only if their counts allow that similarity, and the
@@ -249,7 +250,7 @@ def hamming_links(fps: DataFrame, radius: int = 2, sample: int = 2048, block: in
     """
     n = fps.count()
     some = [r[0] for r in fps.select("fp").orderBy(F.xxhash64("fp"), "fp").limit(sample).collect()]
-    plan = plan_search(np.array(some, dtype=np.int64).view(np.uint64), n, radius, (2, 3, 4) if radius < 4 else tuple(range(max(2, radius // 2), radius + 2)))
+    plan = plan_search(np.array(some, dtype=np.int64).view(np.uint64), n, radius, (2, 3, 4) if radius < 4 else (radius // 2, 2 * (radius + 1) // 3, radius + 1))
     signed = lambda v: F.lit(v - (1 << 64) if v >= 1 << 63 else v).cast("long")
     probes = F.array(*[
         F.struct(F.lit(i).alias("part"), F.col("fp").bitwiseAND(signed(mask)).bitwiseXOR(signed(x)).alias("key"))
@@ -263,6 +264,8 @@ def hamming_links(fps: DataFrame, radius: int = 2, sample: int = 2048, block: in
     rows = fps.select("fp", "id", *extra, F.explode(cls).alias("cls"), probes.alias("ps")).select("fp", "id", *extra, "cls", F.explode("ps").alias("p")).select("p.part", "p.key", "cls", "fp", "id", *extra)
     bucket = ["part", "key", "cls"]
     sizes = rows.groupBy(*bucket).agg(F.count("*").alias("m")).where("m > 1")
+    if sum(1 << mask.bit_count() for mask, _, _ in plan) * 128 <= 1 << 18:
+        sizes = F.broadcast(sizes)  # at most so many buckets: all values of all parts in all (fewer than 128) size classes
     dealt = (
         rows.join(sizes, bucket)
         .withColumn("nb", F.ceil(F.col("m") / F.lit(block)).cast("int"))
@@ -314,7 +317,7 @@ def similar_documents(docs: DataFrame, shingle: int = 5, similar: float = 0.8, r
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(fp), pa.array([m[0] for m in marks], pa.int64()), pa.array([m[1] for m in marks], pa.binary())], ["doc_id", "fp", "n", "sketch"])
 
     src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null")
-    fps = stash(src.mapInArrow(read, "doc_id long, fp long, n long, sketch binary"), "fingerprints")
+    fps = stash(map_texts(src, read, "doc_id long, fp long, n long, sketch binary"), "fingerprints")
     key = ["fp", "n", "sketch"]
     distinct = stash(fps.groupBy(*key).agg(F.min("doc_id").alias("id")), "distinct")
     comp = components(hamming_links(distinct, radius, similar=similar))

@@ -24,6 +24,8 @@ from pyspark import SparkFiles
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from rankmesh.llm.common import map_texts
+
 MARK = "▁"
 NONE = np.int32(np.iinfo(np.int32).max)
 RUN = re.compile(f"{MARK}*[^{MARK}\n]+|{MARK}+|\n")
@@ -226,14 +228,13 @@ def model(path: str) -> PieceModel:
     return _MODELS[path]
 
 
-def encode_batches(path: str, with_ids: bool = False, cache_entries: int = 800_000):
+def encode_batches(path: str, with_ids: bool = False, cache_entries: int = 600_000):
     """mapInArrow function: ``(doc_id, text)`` to digests (and ids)."""
 
     def over(batches):
         m = model(path)
         for batch in batches:
             ids_, texts = batch.column(0), batch.column(1)
-            rows: list[tuple] = []
             for at in range(0, batch.num_rows, 1024):
                 split = [RUN.findall(MARK + t.replace(" ", MARK)) if t else [] for t in (x.as_py() for x in texts[at : at + 1024])]
                 if len(m.cache) > cache_entries:
@@ -241,30 +242,35 @@ def encode_batches(path: str, with_ids: bool = False, cache_entries: int = 800_0
                     m.odd.clear()
                 fresh = list(set().union(*split).difference(m.cache))
                 m.learn(fresh)
-                cache = m.cache
-                odd = m.odd
+                cache, odd = m.cache, m.odd
+                count, digest, decoded, numbers = [], [], [], []
                 for runs in split:
                     ids = " ".join([cache[r] for r in runs] + [str(m.eos)])
                     text = "".join([odd.get(r, r) for r in runs] if odd else runs).replace(MARK, " ")[1:]
-                    rows.append((ids.count(" ") + 1, hashlib.sha256(ids.encode()).hexdigest(), hashlib.sha256(text.encode("utf-8", "surrogatepass")).hexdigest(), ids if with_ids else None))
-            cols = [pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.int64(), pa.string(), pa.string()))]
-            names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
-            arrays = [ids_, *cols]
-            if with_ids:
-                names.append("ids")
-                arrays.append(pa.array([list(map(int, r[3].split())) for r in rows], pa.list_(pa.int32())))
-            yield pa.RecordBatch.from_arrays(arrays, names)
+                    count.append(ids.count(" ") + 1)
+                    digest.append(hashlib.sha256(ids.encode()).hexdigest())
+                    decoded.append(hashlib.sha256(text.encode("utf-8", "surrogatepass")).hexdigest())
+                    if with_ids:
+                        numbers.append(np.fromstring(ids, np.int32, sep=" "))
+                arrays = [ids_.slice(at, len(split)), pa.array(count, pa.int64()), pa.array(digest), pa.array(decoded)]
+                names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
+                if with_ids:
+                    ends = np.concatenate([[0], np.cumsum(count)]).astype(np.int32)
+                    arrays.append(pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(numbers))))
+                    names.append("ids")
+                yield pa.RecordBatch.from_arrays(arrays, names)
 
     return over
 
 
-def encode_documents(docs: DataFrame, model_path: str, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False) -> DataFrame:
+def encode_documents(docs: DataFrame, model_path: str, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False, cache_entries: int = 600_000) -> DataFrame:
     """Encode every whole text (end id only) and decode it again.
 
     Returns ``doc_id, n_tokens, ids_sha256, decoded_sha256`` and, if asked, ``ids``. A null text counts as empty:
     one end id, an empty decoded text. Repeated rows give repeated results, an empty table an empty one;
     other columns are ignored. ``model_path`` must be readable on the executors (or sent with ``addFile``).
+    ``cache_entries`` bounds the runs that a worker remembers (about 260 bytes each).
     """
     schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * with_ids
     src = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    return src.mapInArrow(encode_batches(model_path, with_ids), schema)
+    return map_texts(src, encode_batches(model_path, with_ids, cache_entries), schema)
