@@ -37,22 +37,24 @@ CHUNK = 1 << 16  # shingles voted at once: bounds memory for very long texts
 
 
 def shingle_hashes(text: str | None, shingle: int):
-    """XXH64 values of the word shingles, repeats included, in slices of bounded size."""
-    words = (text or "").encode("utf-8", "surrogatepass").lower().split()
-    if words and len(words) <= shingle:
-        yield np.array([xxhash.xxh64_intdigest(b" ".join(words), 42)], dtype="<u8")
-        return
-    total = len(words) - shingle + 1
-    for at in range(0, total, CHUNK):
-        part = words[at : min(at + CHUNK, total) + shingle - 1]
-        grams = map(b" ".join, zip(*(part[j:] for j in range(shingle)), strict=False))
+    """XXH64 values of the word shingles, repeats included, in slices of bounded size (a text is never split into words as a whole)."""
+    rest, words = (text or "").encode("utf-8", "surrogatepass").lower(), []
+    while rest:
+        part = rest.split(None, CHUNK)
+        rest = part.pop() if len(part) > CHUNK else b""
+        first, words = not words, words + part
+        if first and not rest and 0 < len(words) <= shingle:
+            yield np.array([xxhash.xxh64_intdigest(b" ".join(words), 42)], dtype="<u8")
+            return
+        grams = map(b" ".join, zip(*(words[j:] for j in range(shingle)), strict=False))
         yield np.fromiter(map(xxhash.xxh64_intdigest, grams, repeat(42)), dtype="<u8")
+        words = words[len(words) - shingle + 1 :]
 
 
-def fingerprint(text: str | None, shingle: int = 3) -> int:
-    """64-bit unsigned fingerprint of one text (zero if it has no word)."""
+def vote(hashes) -> int:
+    """64-bit unsigned majority of slices of hashes (zero if there is none)."""
     votes, total = np.zeros(64, np.int64), 0
-    for h in shingle_hashes(text, shingle):
+    for h in hashes:
         bits = np.unpackbits(h.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
         votes += bits.sum(axis=0, dtype=np.int32)
         total += len(h)
@@ -60,12 +62,22 @@ def fingerprint(text: str | None, shingle: int = 3) -> int:
     return int(bits.view("<u8")[0])
 
 
+def fingerprint(text: str | None, shingle: int = 3) -> int:
+    """64-bit unsigned fingerprint of one text (zero if it has no word)."""
+    return vote(shingle_hashes(text, shingle))
+
+
 BINS = 64
 
 
 def sketch(text: str | None, shingle: int) -> tuple[int, bytes]:
+    """Number of distinct shingles of one text and their sketch."""
+    return sketch_of(shingle_hashes(text, shingle))
+
+
+def sketch_of(hashes) -> tuple[int, bytes]:
     """Number of distinct shingles and their sketch: per bin 0 (empty) or a byte of the smallest hash that falls into it."""
-    parts = [np.unique(h) for h in shingle_hashes(text, shingle)]
+    parts = [np.unique(h) for h in hashes]
     if not parts:
         return 0, bytes(BINS)
     h = np.unique(np.concatenate(parts)) * np.uint64(0x9E3779B97F4A7C15)  # spreads the values; a bijection on 64 bits
@@ -85,13 +97,13 @@ def sketch_similarity(one: np.ndarray, many: np.ndarray) -> np.ndarray:
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 3) -> DataFrame:
     """``(doc_id, fp)`` for every row; ``fp`` is the fingerprint as a signed long."""
 
-    def vote(batches):
+    def read(batches):
         for b in batches:
             fp = np.array([fingerprint(t.as_py(), shingle) for t in b.column(1)], dtype=np.uint64)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(fp.view(np.int64))], ["doc_id", "fp"])
 
     src = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    return map_texts(src, vote, "doc_id long, fp long")
+    return map_texts(src, read, "doc_id long, fp long")
 
 
 # --- plan of the search -------------------------------------------------------------------------------------
@@ -252,16 +264,20 @@ def hamming_links(fps: DataFrame, radius: int = 2, sample: int = 2048, block: in
     some = [r[0] for r in fps.select("fp").orderBy(F.xxhash64("fp"), "fp").limit(sample).collect()]
     plan = plan_search(np.array(some, dtype=np.int64).view(np.uint64), n, radius, (2, 3, 4) if radius < 4 else (radius // 2, 2 * (radius + 1) // 3, radius + 1))
     signed = lambda v: F.lit(v - (1 << 64) if v >= 1 << 63 else v).cast("long")
+    # constants fold into one literal: a column per probe would make a method so long that compiling it takes hundreds of MB
     probes = F.array(*[
-        F.struct(F.lit(i).alias("part"), F.col("fp").bitwiseAND(signed(mask)).bitwiseXOR(signed(x)).alias("key"))
-        for i, (mask, _, flips) in enumerate(plan) for x in flips
+        F.struct(F.lit(i).alias("part"), signed(mask).alias("mask"), signed(x).alias("flip")) for i, (mask, _, flips) in enumerate(plan) for x in flips
     ])
     extra, cls = [], F.array(F.lit(0).cast("long"))
     if similar is not None:
         # counts of linked documents differ by a factor of at most 1 / similar: they are of one class or of neighbours
         size = F.floor(F.log(F.greatest(F.col("n"), F.lit(1)).cast("double")) / F.lit(-float(np.log(similar)))).cast("long")
         extra, cls = ["sketch"], F.array(size, size + 1)
-    rows = fps.select("fp", "id", *extra, F.explode(cls).alias("cls"), probes.alias("ps")).select("fp", "id", *extra, "cls", F.explode("ps").alias("p")).select("p.part", "p.key", "cls", "fp", "id", *extra)
+    rows = (
+        fps.select("fp", "id", *extra, F.explode(cls).alias("cls"))
+        .select("fp", "id", *extra, "cls", F.explode(probes).alias("p"))
+        .select("p.part", F.col("fp").bitwiseAND(F.col("p.mask")).bitwiseXOR(F.col("p.flip")).alias("key"), "cls", "fp", "id", *extra)
+    )
     bucket = ["part", "key", "cls"]
     sizes = rows.groupBy(*bucket).agg(F.count("*").alias("m")).where("m > 1")
     if sum(1 << mask.bit_count() for mask, _, _ in plan) * 128 <= 1 << 18:
@@ -311,9 +327,12 @@ def similar_documents(docs: DataFrame, shingle: int = 5, similar: float = 0.8, r
 
     def read(batches):
         for b in batches:
-            texts = [t.as_py() for t in b.column(1)]
-            fp = np.array([fingerprint(t, shingle) for t in texts], dtype=np.uint64).view(np.int64)
-            marks = [sketch(t, shingle) for t in texts]
+            fp, marks = np.zeros(b.num_rows, np.uint64), []
+            for at, text in enumerate(b.column(1)):
+                hashes = list(shingle_hashes(text.as_py(), shingle))
+                fp[at] = vote(hashes)
+                marks.append(sketch_of(hashes))
+            fp = fp.view(np.int64)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(fp), pa.array([m[0] for m in marks], pa.int64()), pa.array([m[1] for m in marks], pa.binary())], ["doc_id", "fp", "n", "sketch"])
 
     src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null")
