@@ -10,9 +10,9 @@ that make the fewest expected candidates and probes; the expectation comes from
 the choice only moves cost, never the result. Each distinct fingerprint probes the buckets of its parts and every bucket is
 verified on all 64 bits.
 
-A wide radius finds texts of a lower similarity but meets unrelated ones too. For that use (``similar_documents``) each document also
-has the number of its distinct shingles and a one-permutation min-wise sketch of them: only documents whose shingle counts differ by no more than the wanted
-similarity allows share a bucket, and a link must pass the similarity estimated from the sketches.
+Fingerprints a few bits apart are texts that are all but equal. A given Jaccard similarity of the distinct shingles (``similar_documents``) is another
+question, so it has a search of its own: candidates share one of ``BANDS`` keys, each made of ``ROWS`` min-wise values, and every link is verified on
+the exact shingle sets inside the bucket, before it enters the forest.
 
 Bounded work: equal fingerprints are collapsed first; a bucket of more than ``block`` members is dealt
 out as pairs of blocks; inside a block the links are reduced to a spanning forest (a search that takes
@@ -187,17 +187,14 @@ def plan_search(sample: np.ndarray, n: int, radius: int = 2, parts: tuple[int, .
 # --- verification inside buckets ----------------------------------------------------------------------------
 
 
-def forest(fp: np.ndarray, ids: np.ndarray, radius: int, marks: np.ndarray | None = None, similar: float = 0.0) -> tuple[list, list]:
-    """Spanning forest of the links among the members of one bucket; with ``marks`` (sketches) a link must be ``similar`` too."""
+def forest(fp: np.ndarray, ids: np.ndarray, radius: int) -> tuple[list, list]:
+    """Spanning forest of the links among the members of one bucket."""
     pool, a, b = np.arange(len(fp)), [], []
     while len(pool):
         queue, pool = [pool[0]], pool[1:]
         while queue and len(pool):
             x = queue.pop()
             hit = np.bitwise_count(fp[pool] ^ fp[x]) <= radius
-            if marks is not None and hit.any():
-                near = np.flatnonzero(hit)
-                hit[near] = sketch_similarity(marks[x], marks[pool[near]]) >= similar
             if hit.any():
                 got = pool[hit]
                 pool = pool[~hit]
@@ -207,12 +204,10 @@ def forest(fp: np.ndarray, ids: np.ndarray, radius: int, marks: np.ndarray | Non
     return a, b
 
 
-def verify_runs(radius: int, similar: float | None = None, small: int = 24):
+def verify_runs(radius: int, small: int = 24):
     """mapInArrow function over rows sorted by bucket: emits verified links as a forest per bucket."""
 
-    small = small if similar is None else 1
-
-    def links(key: np.ndarray, fp: np.ndarray, ids: np.ndarray, marks: np.ndarray | None):
+    def links(key: np.ndarray, fp: np.ndarray, ids: np.ndarray):
         cut = np.flatnonzero((key[1:] != key[:-1]).any(axis=1)) + 1
         starts = np.concatenate([[0], cut])
         sizes = np.diff(np.concatenate([starts, [len(fp)]]))
@@ -226,7 +221,7 @@ def verify_runs(radius: int, similar: float | None = None, small: int = 24):
             b.append(i[hit + d])
         for k in np.flatnonzero(sizes > small):
             run = slice(starts[k], starts[k] + sizes[k])
-            x, y = forest(fp[run], ids[run], radius, None if marks is None else marks[run], similar or 0.0)
+            x, y = forest(fp[run], ids[run], radius)
             a += x
             b += y
         a = np.concatenate([np.zeros(0, np.int64), *a])
@@ -239,27 +234,21 @@ def verify_runs(radius: int, similar: float | None = None, small: int = 24):
             if not batch.num_rows:
                 continue
             cols = [c.to_numpy(zero_copy_only=False) for c in batch.columns[:7]]
-            if similar is not None:
-                cols.append(np.frombuffer(b"".join(batch.column(7).to_pylist()), np.uint8).reshape(-1, BINS))
             if held is not None:
                 cols = [np.concatenate(x) for x in zip(held, cols, strict=True)]
             key = np.stack(cols[:5], axis=1)
             last = int(np.flatnonzero((key != key[-1]).any(axis=1)).max(initial=-1)) + 1
             held = [c[last:] for c in cols]
             if last:
-                yield links(key[:last], cols[5][:last].view(np.uint64), cols[6][:last], cols[7][:last] if similar is not None else None)
+                yield links(key[:last], cols[5][:last].view(np.uint64), cols[6][:last])
         if held is not None:
-            yield links(np.stack(held[:5], axis=1), held[5].view(np.uint64), held[6], held[7] if similar is not None else None)
+            yield links(np.stack(held[:5], axis=1), held[5].view(np.uint64), held[6])
 
     return over
 
 
-def hamming_links(fps: DataFrame, radius: int = 2, sample: int = 2048, block: int = 4096, similar: float | None = None, slack: float = 0.1) -> DataFrame:
-    """Links ``(a, b)`` between the ids of distinct ``fps(fp long, id long)``, enough to reach all that is reachable.
-
-    With ``similar``, ``fps`` also holds ``n`` (distinct shingles) and ``sketch``: pairs meet only if their counts allow that similarity, and the
-    estimate from the sketches must reach ``similar - slack``.
-    """
+def hamming_links(fps: DataFrame, radius: int = 2, sample: int = 2048, block: int = 4096) -> DataFrame:
+    """Links ``(a, b)`` between the ids of distinct ``fps(fp long, id long)``, enough to reach all that is reachable."""
     n = fps.count()
     some = [r[0] for r in fps.select("fp").orderBy(F.xxhash64("fp"), "fp").limit(sample).collect()]
     plan = plan_search(np.array(some, dtype=np.int64).view(np.uint64), n, radius, (2, 3, 4) if radius < 4 else (radius // 2, 2 * (radius + 1) // 3, radius + 1))
@@ -268,34 +257,27 @@ def hamming_links(fps: DataFrame, radius: int = 2, sample: int = 2048, block: in
     probes = F.array(*[
         F.struct(F.lit(i).alias("part"), signed(mask).alias("mask"), signed(x).alias("flip")) for i, (mask, _, flips) in enumerate(plan) for x in flips
     ])
-    extra, cls = [], F.array(F.lit(0).cast("long"))
-    if similar is not None:
-        # counts of linked documents differ by a factor of at most 1 / similar: they are of one class or of neighbours
-        size = F.floor(F.log(F.greatest(F.col("n"), F.lit(1)).cast("double")) / F.lit(-float(np.log(similar)))).cast("long")
-        extra, cls = ["sketch"], F.array(size, size + 1)
-    rows = (
-        fps.select("fp", "id", *extra, F.explode(cls).alias("cls"))
-        .select("fp", "id", *extra, "cls", F.explode(probes).alias("p"))
-        .select("p.part", F.col("fp").bitwiseAND(F.col("p.mask")).bitwiseXOR(F.col("p.flip")).alias("key"), "cls", "fp", "id", *extra)
+    rows = fps.select("fp", "id", F.explode(probes).alias("p")).select(
+        "p.part", F.col("fp").bitwiseAND(F.col("p.mask")).bitwiseXOR(F.col("p.flip")).alias("key"), F.lit(0).alias("cls"), "fp", "id"
     )
     bucket = ["part", "key", "cls"]
     sizes = rows.groupBy(*bucket).agg(F.count("*").alias("m")).where("m > 1")
-    if sum(1 << mask.bit_count() for mask, _, _ in plan) * 128 <= 1 << 18:
-        sizes = F.broadcast(sizes)  # at most so many buckets: all values of all parts in all (fewer than 128) size classes
+    if sum(1 << mask.bit_count() for mask, _, _ in plan) <= 1 << 11:
+        sizes = F.broadcast(sizes)  # at most so many buckets: all values of all parts
     dealt = (
         rows.join(sizes, bucket)
         .withColumn("nb", F.ceil(F.col("m") / F.lit(block)).cast("int"))
         .withColumn("s", F.pmod(F.xxhash64("fp", "id", "part"), F.col("nb")).cast("int"))
         .withColumn("o", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)))
-        .select(*bucket, F.least("s", "o").alias("i"), F.greatest("s", "o").alias("j"), "fp", "id", *extra)
+        .select(*bucket, F.least("s", "o").alias("i"), F.greatest("s", "o").alias("j"), "fp", "id")
     )
     width = int(fps.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     place = [*bucket, "i", "j"]
     return (
         dealt.repartition(width, *place)
         .sortWithinPartitions(*place)
-        .select(*[F.col(c).cast("long") for c in (*place, "fp", "id")], *extra)
-        .mapInArrow(verify_runs(radius, None if similar is None else similar - slack), "a long, b long")
+        .select(*[F.col(c).cast("long") for c in (*place, "fp", "id")])
+        .mapInArrow(verify_runs(radius), "a long, b long")
     )
 
 
@@ -318,34 +300,153 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     )
 
 
-def similar_documents(docs: DataFrame, shingle: int = 5, similar: float = 0.8, radius: int = 14) -> DataFrame:
-    """``(doc_id, component_id)``: documents reachable over pairs with the given similarity of their word shingles.
+# --- similarity of shingle sets -------------------------------------------------------------------------------
+
+#: A pair of similarity s misses all bands in (1 - s**ROWS)**BANDS of cases: 3 in a million at 0.8, fewer above.
+BANDS, ROWS = 24, 4
+_salt = np.random.default_rng(4).integers(0, 1 << 63, (2, BANDS * ROWS), np.uint64)
+XOR, ODD = _salt[0][:, None], _salt[1][:, None] * np.uint64(2) + np.uint64(1)
+
+
+def shingle_ids(text: str | None, shingle: int) -> np.ndarray:
+    """Distinct shingle hashes of a text, sorted."""
+    parts = [np.unique(h) for h in shingle_hashes(text, shingle)]
+    return np.unique(np.concatenate(parts)) if parts else np.zeros(0, "<u8")
+
+
+def band_keys(ids: np.ndarray) -> list[int]:
+    """Keys (signed longs) of the bands of one set; none for the empty set."""
+    if not len(ids):
+        return []
+    least = np.full(BANDS * ROWS, np.iinfo(np.uint64).max, np.uint64)
+    for at in range(0, len(ids), 1024):  # bounds memory for very long texts
+        h = (ids[None, at : at + 1024] ^ XOR) * ODD
+        h ^= h >> np.uint64(32)
+        h *= ODD
+        np.minimum(least, h.min(axis=1), out=least)
+    keys = [xxhash.xxh64_intdigest(band.tobytes(), k) for k, band in enumerate(least.reshape(BANDS, ROWS))]
+    return [k - (1 << 64) * (k >> 63) for k in keys]
+
+
+def similar_forest(sets: list[np.ndarray], ids: np.ndarray, similar: float) -> tuple[list, list]:
+    """Spanning forest of the pairs of one bucket whose sets have the given Jaccard similarity, all counted exactly."""
+    sizes = np.array([len(x) for x in sets])
+    values, place = np.unique(np.concatenate(sets), return_inverse=True)
+    starts = np.concatenate([[0], np.cumsum(sizes)])
+    a, b, pool, marked = [], [], np.arange(len(sets)), np.zeros(len(values), bool)
+    flat, heads = place, starts[:-1]  # sets of the pool, one after another
+    while len(pool):
+        queue, drop = [pool[0]], np.arange(len(pool)) == 0
+        while queue:
+            left = ~drop
+            if drop.any():
+                flat, pool = flat[np.repeat(left, sizes[pool])], pool[left]
+                heads = np.concatenate([[0], np.cumsum(sizes[pool])])[:-1].astype(np.int64)
+            if not len(pool):
+                break
+            x = queue.pop()
+            own = place[starts[x] : starts[x + 1]]
+            marked[own] = True
+            both = np.add.reduceat(marked[flat].astype(np.int64), heads)
+            marked[own] = False
+            drop = both / (sizes[x] + sizes[pool] - both) >= similar
+            got = pool[drop]
+            queue.extend(got)
+            a.append(np.full(len(got), ids[x]))
+            b.append(ids[got])
+    return a, b
+
+
+def verify_sets(similar: float):
+    """mapInArrow function over rows ``(key, i, j, id, shingles)`` sorted by bucket: verified links as a forest per bucket."""
+
+    def over(batches):
+        now, ids, sets = None, [], []
+        a, b = [], []
+
+        def close():
+            if len(ids) > 1:
+                x, y = similar_forest(sets, np.array(ids, np.int64), similar)
+                a.extend(x)
+                b.extend(y)
+            ids.clear()
+            sets.clear()
+
+        def links():
+            rows = [np.concatenate([np.zeros(0, np.int64), *x]).astype(np.int64) for x in (a, b)]
+            a.clear()
+            b.clear()
+            return pa.RecordBatch.from_arrays([pa.array(x) for x in rows], ["a", "b"])
+
+        for batch in batches:
+            for key, i, j, id_, packed in zip(*[c.to_pylist() for c in batch.columns], strict=True):
+                if (key, i, j) != now:
+                    close()
+                    now = key, i, j
+                ids.append(id_)
+                sets.append(np.frombuffer(packed, "<u8"))
+            yield links()
+        close()
+        yield links()
+
+    return over
+
+
+def similar_links(docs: DataFrame, distinct: DataFrame, shingle: int, similar: float, block: int = 1 << 19) -> DataFrame:
+    """Verified links ``(a, b)`` between ids of ``distinct(id, n, bands)``; a bucket of more than ``block`` shingles is dealt out as pairs of blocks."""
+    rows = distinct.select("id", "n", F.explode("bands").alias("key"))
+    sizes = rows.groupBy("key").agg(
+        F.count("*").alias("m"), F.sum("n").alias("total"), F.min("id").alias("lo"), F.max("id").alias("hi"), F.bit_xor(F.xxhash64("id")).alias("mix"), F.sum(F.xxhash64("id").cast("decimal(38,0)")).alias("sum")
+    )
+    # most bands of a group have the same members: one bucket of each kind is enough
+    sizes = sizes.where("m > 1").groupBy("m", "total", "lo", "hi", "mix", "sum").agg(F.min("key").alias("key")).select("key", "total")
+    members = stash(
+        rows.join(sizes, "key")
+        .withColumn("nb", F.ceil(F.col("total") / F.lit(block)).cast("int"))
+        .withColumn("s", F.pmod(F.xxhash64("id", "key"), F.col("nb")).cast("int"))
+        .withColumn("o", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)))
+        .select("key", F.least("s", "o").alias("i"), F.greatest("s", "o").alias("j"), "id"),
+        "members",
+    )
+
+    def pack(batches):
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([shingle_ids(t.as_py(), shingle).tobytes() for t in b.column(1)], pa.binary())], ["id", "shingles"])
+
+    asked = docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(members.select("id").distinct(), "id", "left_semi")
+    width = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    place = ["key", "i", "j"]
+    dealt = members.join(map_texts(asked, pack, "id long, shingles binary"), "id").select(*place, "id", "shingles")
+    return map_texts(dealt.repartition(width, *place).sortWithinPartitions(*place), verify_sets(similar), "a long, b long")
+
+
+def similar_documents(docs: DataFrame, shingle: int = 5, similar: float = 0.8) -> DataFrame:
+    """``(doc_id, component_id)``: documents reachable over pairs with at least the given similarity of their distinct word shingles.
 
-    At a similarity of 0.8 the fingerprints of a pair differ by 8 bits in the middle and by more than 14 in one of fifty cases. Same rules for nulls,
-    blanks, repeats and empty tables as ``near_duplicates``.
+    No pair below it is linked; a pair at 0.8 is missed in 3 of a million cases (see ``BANDS``). Equal sets, the empty one too, are one group. Same rules
+    for nulls, blanks, repeats and empty tables as ``near_duplicates``.
     """
 
     def read(batches):
         for b in batches:
-            fp, marks = np.zeros(b.num_rows, np.uint64), []
-            for at, text in enumerate(b.column(1)):
-                hashes = list(shingle_hashes(text.as_py(), shingle))
-                fp[at] = vote(hashes)
-                marks.append(sketch_of(hashes))
-            fp = fp.view(np.int64)
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(fp), pa.array([m[0] for m in marks], pa.int64()), pa.array([m[1] for m in marks], pa.binary())], ["doc_id", "fp", "n", "sketch"])
+            sets = [shingle_ids(t.as_py(), shingle) for t in b.column(1)]
+            yield pa.RecordBatch.from_arrays(
+                [b.column(0), pa.array([len(x) for x in sets], pa.int64()), pa.array([xxhash.xxh3_128_digest(x.tobytes()) for x in sets], pa.binary()), pa.array([band_keys(x) for x in sets], pa.list_(pa.int64()))],
+                ["doc_id", "n", "mark", "bands"],
+            )
 
     src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null")
-    fps = stash(map_texts(src, read, "doc_id long, fp long, n long, sketch binary"), "fingerprints")
-    key = ["fp", "n", "sketch"]
-    distinct = stash(fps.groupBy(*key).agg(F.min("doc_id").alias("id")), "distinct")
-    comp = components(hamming_links(distinct, radius, similar=similar))
-    known = distinct.join(comp, distinct.id == comp.node, "left").select(*key, F.coalesce("component", "id").alias("component_id"))
-    return fps.join(known, key).select("doc_id", "component_id")
+    sets = stash(map_texts(src, read, "doc_id long, n long, mark binary, bands array<long>"), "sets")
+    first = sets.groupBy("mark").agg(F.min("doc_id").alias("id"))
+    known = stash(first, "distinct")
+    distinct = sets.join(known, "mark").where("doc_id = id").select("id", "n", "bands")
+    comp = components(similar_links(src, distinct, shingle, similar))
+    known = known.join(comp, known.id == comp.node, "left").select("mark", F.coalesce("component", "id").alias("component_id"))
+    return sets.select("doc_id", "mark").join(known, "mark").select("doc_id", "component_id")
 
 
-def drop_near_duplicates(docs: DataFrame, shingle: int = 5, similar: float = 0.8, radius: int = 14) -> DataFrame:
+def drop_near_duplicates(docs: DataFrame, shingle: int = 5, similar: float = 0.8) -> DataFrame:
     """Rows of ``docs`` whose id is the smallest of its group (one document of each group stays); rows without an id stay."""
-    comp = similar_documents(docs, shingle, similar, radius)
+    comp = similar_documents(docs, shingle, similar)
     losers = comp.where("component_id <> doc_id").select("doc_id").distinct()
     return docs.join(losers, "doc_id", "left_anti").select(*docs.columns)

@@ -295,6 +295,19 @@ def test_similar_documents_find_near_copies_and_leave_others(spark):
     assert all(groups[i] == groups[c] for i, c in comp.items())
 
 
+def test_links_at_the_similarity_are_exact(spark):
+    r, rows, want = random.Random(11), [], {}
+    for at, shared in enumerate([n for n in (160, 168, 172, 176, 178, 180, 190) for _ in range(40)]):
+        # two texts of 200 words: the shared head gives `shared - 4` shingles of 196 in common
+        head = [str(r.random()) for _ in range(shared)]
+        for k in (0, 1):
+            rows.append((2 * at + k, " ".join(head + [str(r.random()) for _ in range(200 - shared)])))
+        common = shared - 4
+        want[2 * at + 1] = 2 * at if common >= 0.8 * (2 * 196 - common) else 2 * at + 1
+    comp = {x.doc_id: x.component_id for x in simhash.similar_documents(frame(spark, rows, "doc_id long, text string")).collect()}
+    assert {i: comp[i] for i in want} == want and 0 < sum(i != c for i, c in want.items()) < len(want)
+
+
 def test_simhash_of_awkward_rows(spark):
     rows = frame(spark, AWKWARD).selectExpr("*", "1 as fp", "2 as component_id")
     got = Counter((r.doc_id, r.component_id) for r in simhash.near_duplicates(rows).collect())
