@@ -104,7 +104,9 @@ PATTERN = re.compile(
     r"|(?P<card>(?<![\w.-])[0-9](?:[ -]?[0-9]){12,18}(?![\w-]))"
 )
 #: Cheap look before the pattern: a text with none of this has nothing to find.
-HINT = re.compile(r"[0-9]{3}|@|[0-9]+[./-][0-9]|\+[0-9]")
+HINT = re.compile(r"[0-9]{3}|@|[0-9]+[./-][0-9]|\+[0-9]|AKIA|ASIA|[0-9a-f]{32}|[A-Z]{2}[0-9]{2}|[0-9](?:[ -]?[0-9]){12}")
+#: How many digits or characters the shorter span of a rejected match must keep.
+LEAST = {"card": 13, "iban": 15}
 
 
 class Pseudonyms:
@@ -212,21 +214,46 @@ class Pseudonyms:
             return v[:4] + self.classes("access", v[4:], (up + num,))
         return self.classes("hex", v, (num + low[:6],))
 
+    def shorter(self, kind: str, v: str) -> tuple[str, str] | None:
+        """Longest valid part of a rejected match that begins and ends at a separator or an end of it, with its pseudonym; the leftmost of several."""
+        if kind not in LEAST or (" " not in v and "-" not in v):
+            return None
+        cuts = [m.start() for m in re.finditer("[ -]", v)]
+        spans = [(a, b) for a in [0, *(c + 1 for c in cuts)] for b in [*cuts, len(v)] if a < b and (a, b) != (0, len(v))]
+        for a, b in sorted(spans, key=lambda x: (x[0] - x[1], x[0])):
+            part = v[a:b]
+            # the part must be of the format by itself
+            m = PATTERN.fullmatch(part) if sum(map(str.isalnum, part)) >= LEAST[kind] else None
+            if m and m.lastgroup == kind and (new := self.known(kind, part)) is not None:
+                return part, new
+        return None
+
+    def known(self, kind: str, v: str) -> str | None:
+        if (kind, v) not in self.seen:
+            if len(self.seen) > self.limit:
+                self.seen.clear()
+            self.seen[kind, v] = self.value(kind, v)
+        return self.seen[kind, v]
+
     def text(self, text: str | None) -> tuple[str | None, int]:
         """The text with pseudonyms and how many values were replaced."""
         if not text or not HINT.search(text):
             return text, 0
-        out, at, n = [], 0, 0
-        for m in PATTERN.finditer(text):
-            kind, v = m.lastgroup, m.group()
-            if (kind, v) not in self.seen:
-                if len(self.seen) > self.limit:
-                    self.seen.clear()
-                self.seen[kind, v] = self.value(kind, v)
-            new = self.seen[kind, v]
-            if new is not None:
-                out += [text[at : m.start()], new]
-                at, n = m.end(), n + 1
+        out, at, n, look = [], 0, 0, 0
+        while m := PATTERN.search(text, look):
+            kind, v, start = m.lastgroup, m.group(), m.start()
+            look = m.end()
+            new = self.known(kind, v)
+            if new is None:
+                if part := self.shorter(kind, v):
+                    start, (v, new) = start + v.index(part[0]), part
+                    look = start + len(v)
+                else:
+                    # something of another kind may begin inside a rejected match, at its next separator
+                    look = next((start + k + 1 for k, c in enumerate(v) if not c.isalnum()), look)
+                    continue
+            out += [text[at:start], new]
+            at, n = look, n + 1
         return ("".join([*out, text[at:]]), n) if n else (text, 0)
 
 
