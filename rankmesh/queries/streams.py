@@ -101,22 +101,36 @@ def stream_rank_small(spark, sf_dir):
     return stream_rank(spark, e, nodes, eps=5e-2).join(exact, "doc")
 
 
-@query("stream_incremental", "SELECT true AS ok")
-def stream_incremental(spark, sf_dir):
-    """Deletes that arrive as a stream, applied batch by batch, equal one recompute without the deleted documents."""
-    n = page_nodes(spark, sf_dir)
+@query("stream_rank_pages")
+def stream_rank_pages(spark, sf_dir):
+    """Message-driven ranks of the page graph beside the reference."""
+    e, nodes = page_edges(spark, sf_dir), page_nodes(spark, sf_dir)
+    exact = _page_exact(spark, sf_dir).select("doc", F.col("rank").alias("exact"))
+    return stream_rank(spark, e, nodes, eps=1e-2).join(exact, "doc")
+
+
+def incremental_ranks(spark, sf_dir):
+    """Ranks after all deletes of the stream, applied batch by batch."""
     held = {"ranks": _page_exact(spark, sf_dir), "edges": page_edges(spark, sf_dir), "done": -1}
-    gone_all = _batch(spark, sf_dir).where("op = 'delete' and doc <= 5").select("doc").distinct().join(n, "doc", "left_semi")
 
     def apply(batch, batch_id):
         if batch_id <= held["done"]:
             return
-        gone = batch.where("op = 'delete' and doc <= 5").select("doc").distinct().join(held["ranks"], "doc", "left_semi").select("doc")
+        gone = batch.where("op = 'delete'").select("doc").distinct().join(held["ranks"], "doc", "left_semi").select("doc")
         ranks, edges, _ = cascades.delete_documents(held["ranks"], held["edges"], gone, eps=1e-6, rescale_in_links=True)
         held.update(ranks=snapshot(ranks, "ranks"), edges=snapshot(edges, "edges"), done=batch_id)
 
     edits.apply_in_batches(_stream(spark, sf_dir), "parts", apply)
-    left = n.join(gone_all, "doc", "left_anti")
+    return held["ranks"]
+
+
+@query("stream_incremental", "SELECT true AS ok")
+def stream_incremental(spark, sf_dir):
+    """Deletes that arrive as a stream, applied batch by batch, equal one recompute without the deleted documents."""
+    n = page_nodes(spark, sf_dir)
+    gone = _batch(spark, sf_dir).where("op = 'delete'").select("doc").distinct()
+    left = n.join(gone, "doc", "left_anti")
     links = page_edges(spark, sf_dir).select("src", "dst")
     again = sync.sync_rank(graph.clean_links(links, left), left, tol=1e-7, max_passes=200).select("doc", F.col("rank").alias("again"))
-    return held["ranks"].join(again, "doc", "full").agg((F.max(F.abs(F.col("rank") - F.col("again"))) < 1e-3).alias("ok"))
+    both = incremental_ranks(spark, sf_dir).join(again, "doc", "full")
+    return both.agg(F.bool_and(F.coalesce(F.abs(F.col("rank") - F.col("again")) < 1e-3, F.lit(False))).alias("ok"))

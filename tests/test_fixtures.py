@@ -223,6 +223,16 @@ def test_degree_tails(spark):
     assert abs(alpha - 2.4) < 0.3
 
 
+def test_streamed_deletes_are_all_applied(spark):
+    from rankmesh.queries import streams
+
+    sf = "/root/testdata/sf0.001"
+    gone = {r.user_id for r in spark.read.parquet(f"{sf}/events.parquet").where("event_type = 'error'").collect()}
+    pages = {r.page_id for r in spark.read.parquet(f"{sf}/pages.parquet").collect()}
+    left = {r.doc for r in streams.incremental_ranks(spark, sf).collect()}
+    assert left == pages - gone and len(pages & gone) > 6
+
+
 def test_pass_plan_has_one_exchange_and_no_python(spark):
     e = edges_of(spark, SMALL)
     ranks = graph.nodes_of(e).withColumn("rank", F.lit(1.0))
