@@ -25,16 +25,33 @@ from rankmesh.llm.common import map_texts, stash
 
 DIGIT = re.compile(r"\d")
 WILD = b"<*>"
+#: A token of so many characters, some beyond ASCII, is a passage in a script without spaces, not a word or a field.
+PASSAGE = 16
 
 
 def tokens_of(line: str) -> list[bytes]:
-    """Tokens of a line, those with a digit as wildcards."""
+    """Tokens of a line, those with a digit as wildcards; of a passage without spaces only the digits."""
     found = line.encode("utf-8", "surrogatepass").split()
     if DIGIT.search(line):
-        found = [WILD if DIGIT.search(t.decode("utf-8", "surrogatepass")) else t for t in found]
+        found = [masked(t, t.decode("utf-8", "surrogatepass")) for t in found]
     return found
 
 
+def masked(token: bytes, text: str) -> bytes:
+    if not DIGIT.search(text):
+        return token
+    return re.sub(r"\d+", "<*>", text).encode("utf-8", "surrogatepass") if is_passage(token) else WILD
+
+
+def is_passage(token: bytes) -> bool:
+    return len(token) > PASSAGE and not token.isascii() and len(token.decode("utf-8", "surrogatepass")) >= PASSAGE
+
+
+def length_of(tokens: list[bytes]) -> int:
+    """Tokens of a line; a passage without spaces counts one for every two characters."""
+    return sum(len(t.decode("utf-8", "surrogatepass")) // 2 if is_passage(t) else 1 for t in tokens)
+
+
 def place(tokens: list[bytes], depth: int) -> tuple[int, int]:
     """Leaf of the tree and template of the masked line, as signed hashes."""
     leaf = xxhash.xxh64_intdigest(b"%d " % len(tokens) + b" ".join(tokens[:depth]), 1)
@@ -61,7 +78,7 @@ def read_lines(docs: DataFrame, depth: int) -> DataFrame:
                     ids.append(i)
                     leaves.append(leaf)
                     own.append(own_hash)
-                    count.append(len(tokens))
+                    count.append(length_of(tokens))
                     packed.append(np.fromiter(map(zlib.crc32, tokens), np.uint32, len(tokens)).tobytes())
             yield pa.RecordBatch.from_arrays(
                 [pa.array(ids, pa.int64()), pa.array(leaves, pa.int64()), pa.array(own, pa.int64()), pa.array(count, pa.int32()), pa.array(packed, pa.binary())],
@@ -176,7 +193,7 @@ def drop_recurring_lines(docs: DataFrame, count_col: str | None = None, depth: i
     """``docs`` without the lines whose template recurs in other documents; same columns, one row per row.
 
     A template counts once per document id and must stand in ``min_docs`` documents (``short_min_docs`` if it has fewer than
-    ``short_tokens`` tokens); it stays in the smallest of them. Blank lines are kept. Null texts and rows with a null id are
+    ``short_tokens`` tokens, a passage in a script without spaces counting one for every two characters); it stays in the smallest of them. Blank lines are kept. Null texts and rows with a null id are
     unchanged and count nowhere. Rows that repeat an id are one document. An empty table gives an empty result. With ``count_col`` the number of dropped
     lines is added as a column of that name.
     """

@@ -468,6 +468,13 @@ def test_line_dedup_of_whole_tables(spark):
     assert {r.doc_id: r.text for r in lines.drop_recurring_lines(docs).collect()} == brute_lines(rows)
 
 
+def test_passages_without_spaces_are_long_lines(spark):
+    passage, other = "この文書は二〇二四年12月に配布された長い一節であり空白を含まない", "別の文書にはまったく別の長い一節が7回だけ現れて空白を含まない"
+    docs = frame(spark, [(i, f"{p.replace('12', str(i))}\n短い") for i, p in enumerate([passage, passage, other])], "doc_id long, text string")
+    got = {r.doc_id: r.text for r in lines.drop_recurring_lines(docs).collect()}
+    assert got == {0: f"{passage.replace('12', '0')}\n短い", 1: "短い", 2: f"{other}\n短い"}
+
+
 def test_lines_of_awkward_rows(spark):
     rows = frame(spark, AWKWARD)
     got = Counter((r.doc_id, r.text) for r in lines.drop_recurring_lines(rows).collect())
