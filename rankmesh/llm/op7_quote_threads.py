@@ -3,7 +3,7 @@
 A line that begins with ``>`` marks is quoted; the number of marks is its level. Quoted lines are normalised (lower case,
 letters and digits only) and hashed, and joined to the unquoted lines of all messages through the same hash. For each hash only its
 earliest message in the conversation and its earliest message anywhere are kept, so a line that is very common still has one
-origin and the join never multiplies rows. The message that most lines of the lowest level come from is the one replied to.
+origin and the join never multiplies rows. Passages of every level are linked. The message that most lines of the lowest level with an origin come from is the one replied to.
 Chains of replies are followed by doubling pointers. The result holds messages without their quotes, in reply order.
 """
 
@@ -47,7 +47,7 @@ def reply_threads(messages: DataFrame, max_doublings: int = 40) -> DataFrame:
     """Messages without quotes in reply order.
 
     Returns, for every row of ``messages(conv_id, turn, role, text)``: ``conv_id, turn, role, body, formatted, quoted_lines, max_level, parent_conv,
-    parent_turn, root_conv, root_turn, depth``. Sorting by ``root_conv, root_turn, depth, conv_id, turn`` gives the threads. A message that quotes nothing known is a root of
+    parent_turn, root_conv, root_turn, depth, links``; ``links`` holds ``(level, conv_id, turn, lines)`` for each level and message that quoted lines come from. Sorting by ``root_conv, root_turn, depth, conv_id, turn`` gives the threads. A message that quotes nothing known is a root of
     depth 0. An origin must be earlier in the same conversation, or else the earliest message anywhere (and itself earlier in ``(conv_id, turn)``
     order, so there are no cycles). Ties between origins: more lines, then the later message. Null texts are empty bodies; rows with a null
     ``conv_id`` or ``turn`` are roots and nobody's origin. Repeated rows give repeated results. Other columns are ignored.
@@ -70,8 +70,6 @@ def reply_threads(messages: DataFrame, max_doublings: int = 40) -> DataFrame:
     )
     parents = None
     if not asked.isEmpty():
-        first_level = asked.groupBy("conv_id", "turn").agg(F.min("level").alias("level"))
-        asked = asked.join(first_level, ["conv_id", "turn", "level"])
         wanted = asked.select("hash").distinct()
         own = keyed.select("conv_id", "turn", F.explode(F.filter("lines", lambda x: (x["level"] == 0) & x["hash"].isNotNull())).alias("l")).select("conv_id", "turn", F.col("l.hash").alias("hash"))
         own = own.join(wanted, "hash", "left_semi")
@@ -82,18 +80,21 @@ def reply_threads(messages: DataFrame, max_doublings: int = 40) -> DataFrame:
         origin = F.when(is_near, F.struct(F.col("conv_id").alias("c"), F.col("near_turn").alias("t"))).when(
             F.col("far") < F.struct(F.col("conv_id"), F.col("turn").alias("near_turn")), F.struct(F.col("far.conv_id").alias("c"), F.col("far.near_turn").alias("t"))
         )
-        votes = linked.select("conv_id", "turn", origin.alias("o"), "n").where("o is not null").groupBy("conv_id", "turn", "o").agg(F.sum("n").alias("n"))
-        parents = votes.groupBy("conv_id", "turn").agg(F.max(F.struct("n", "o")).alias("best")).select("conv_id", "turn", F.col("best.o.c").alias("parent_conv"), F.col("best.o.t").alias("parent_turn"))
+        votes = linked.select("conv_id", "turn", "level", origin.alias("o"), "n").where("o is not null").groupBy("conv_id", "turn", "level", "o").agg(F.sum("n").alias("n"))
+        link = F.struct("level", F.col("o.c").alias("conv_id"), F.col("o.t").alias("turn"), F.col("n").alias("lines"))
+        parents = votes.groupBy("conv_id", "turn").agg(F.max(F.struct(-F.col("level"), "n", "o")).alias("best"), F.sort_array(F.collect_list(link)).alias("links"))
+        parents = parents.select("conv_id", "turn", F.col("best.o.c").alias("parent_conv"), F.col("best.o.t").alias("parent_turn"), "links")
         parents = stash(parents, "parents")
+    no_links = F.array().cast("array<struct<level:int,conv_id:bigint,turn:bigint,lines:bigint>>")
     if parents is None or parents.isEmpty():
         none = F.lit(None).cast("long")
-        out = base.select("*", none.alias("parent_conv"), none.alias("parent_turn"), F.col("conv_id").alias("root_conv"), F.col("turn").alias("root_turn"), F.lit(0).alias("depth"))
+        out = base.select("*", none.alias("parent_conv"), none.alias("parent_turn"), F.col("conv_id").alias("root_conv"), F.col("turn").alias("root_turn"), F.lit(0).alias("depth"), no_links.alias("links"))
     else:
         roots = _roots(parents, max_doublings)
         out = base.join(parents, ["conv_id", "turn"], "left").join(roots, ["conv_id", "turn"], "left")
-        out = out.withColumn("root_conv", F.coalesce("root_conv", "conv_id")).withColumn("root_turn", F.coalesce("root_turn", "turn")).withColumn("depth", F.coalesce("depth", F.lit(0)))
+        out = out.withColumn("root_conv", F.coalesce("root_conv", "conv_id")).withColumn("root_turn", F.coalesce("root_turn", "turn")).withColumn("depth", F.coalesce("depth", F.lit(0))).withColumn("links", F.coalesce("links", no_links))
     formatted = F.concat(F.lit("<|"), F.coalesce("role", F.lit("unknown")), F.lit("|>\n"), F.col("body"), F.lit("\n<|end|>"))
-    return out.select("conv_id", "turn", "role", "body", formatted.alias("formatted"), "quoted_lines", "max_level", "parent_conv", "parent_turn", "root_conv", "root_turn", "depth")
+    return out.select("conv_id", "turn", "role", "body", formatted.alias("formatted"), "quoted_lines", "max_level", "parent_conv", "parent_turn", "root_conv", "root_turn", "depth", "links")
 
 
 def _roots(parents: DataFrame, max_doublings: int) -> DataFrame:

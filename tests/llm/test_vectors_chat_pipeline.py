@@ -128,6 +128,15 @@ def test_threads(spark):
     assert got[1, 0].formatted == "<|user|>\nHow do I sort a list?\nIn place, please.\n<|end|>"
 
 
+def test_deeper_quotes_are_linked(spark):
+    rows = [(1, 0, "user", "known line"), (1, 1, "assistant", "> known line\nan answer"), (1, 2, "user", ">> known line\n> an edited answer\nwhy"), (1, 3, "user", ">> known line\n> an answer\nso")]
+    df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
+    got = {r.turn: r for r in quotes.reply_threads(df).collect()}
+    assert (got[2].parent_conv, got[2].parent_turn, got[2].root_turn, got[2].depth) == (1, 0, 0, 1)
+    assert (got[3].parent_turn, got[3].depth) == (1, 2)
+    assert {t: [tuple(x) for x in r.links] for t, r in got.items()} == {0: [], 1: [(1, 1, 0, 1)], 2: [(2, 1, 0, 1)], 3: [(1, 1, 1, 1), (2, 1, 0, 1)]}
+
+
 def test_common_quotes_do_not_multiply(spark):
     rows = [(c, t, "user", "hello there" if t == 0 else f"> hello there\nreply {c} {t}") for c in range(60) for t in range(4)]
     df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
