@@ -238,6 +238,32 @@ def insert_reach_undamped(spark, sf_dir):
     return _reach(spark, sf_dir, False)
 
 
+def reach_table(edges, seeds, eps: list[float], damped: bool, max_hops: int) -> DataFrame:
+    """Mean path length and coverage per threshold, and how many seeds the bound on hops may have cut (their depths are lower bounds)."""
+    per = edits.insert_reach(edges, seeds, eps, damped=damped, max_hops=max_hops)
+    return per.groupBy(F.round(F.col("eps") * 1e6).cast("long").alias("eps_ppm")).agg(
+        F.avg("path_len").alias("path_len"), F.avg("coverage").alias("coverage"), F.count("*").alias("seeds"), F.count_if(F.col("path_len") >= max_hops).alias("cut")
+    )
+
+
+def _deep(spark, sf_dir, eps: list[float], damped: bool, max_hops: int) -> DataFrame:
+    e = event_edges(spark, sf_dir)
+    seeds = event_nodes(spark, sf_dir).join(e.select(F.col("src").alias("doc")), "doc", "left_semi").orderBy(F.md5(F.concat(F.lit("s"), F.col("doc").cast("string")))).limit(SEEDS)
+    return reach_table(e, seeds, eps, damped, max_hops)
+
+
+@query("insert_reach_deep")
+def insert_reach_deep(spark, sf_dir):
+    """Reach of damped inserts down to 1e-5, with a bound on hops that does not bind."""
+    return _deep(spark, sf_dir, [*REACH_EPS, 1e-4, 1e-5], True, 1000)
+
+
+@query("insert_reach_undamped_deep")
+def insert_reach_undamped_deep(spark, sf_dir):
+    """Reach of undamped inserts; ``cut`` counts the seeds that reach the bound on hops."""
+    return _deep(spark, sf_dir, REACH_EPS, False, 400)
+
+
 def _fixture(spark, links: list[tuple[int, int]]) -> tuple[DataFrame, DataFrame]:
     e = graph.clean_links(spark.createDataFrame(links, "src long, dst long"))
     return e, graph.nodes_of(e)

@@ -223,6 +223,15 @@ def test_degree_tails(spark):
     assert abs(alpha - 2.4) < 0.3
 
 
+def test_reach_says_when_the_bound_cuts(spark):
+    from rankmesh.queries.ranks import reach_table
+
+    chain, ring = [(k, k + 1) for k in range(50)], [(100, 101), (101, 100)]
+    seeds = spark.createDataFrame([(0,), (100,)], "doc long")
+    got = reach_table(edges_of(spark, chain + ring), seeds, [1e-3], False, 60).first()
+    assert (got.seeds, got.cut, got.path_len) == (2, 1, 55.0)  # the chain ends after 50 hops, the ring never
+
+
 def test_streamed_deletes_are_all_applied(spark):
     from rankmesh.queries import streams
 
