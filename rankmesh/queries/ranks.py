@@ -182,19 +182,19 @@ def within_one_percent_by_pass(spark, sf_dir):
 
 @query("passes_by_size_presence")
 def passes_by_size_presence(spark, sf_dir):
-    """Passes to quiet with all, three quarters and half of 500 peers present, on graphs of two sizes."""
-    rows = []
-    for name, e, n in (("pages", page_edges(spark, sf_dir), page_nodes(spark, sf_dir)), ("parts", part_edges(spark, sf_dir), part_nodes(spark, sf_dir))):
-        got = chaotic_rank(e, n, [Run(0, 1e-2, 1.0), Run(1, 1e-2, 0.75), Run(2, 1e-2, 0.5)], max_passes=400)
-        rows += [(name, int(n.count()), p, got.passes[r]) for r, p in ((0, 1.0), (1, 0.75), (2, 0.5))]
-    return spark.createDataFrame(rows, "graph string, nodes long, presence double, passes int")
+    """Passes to quiet with all, three quarters and half of 500 peers present, on graphs of two sizes; ``settled`` is false where the bound on passes ended a run."""
+    rows, bound = [], 2000
+    for name, e, n in (("events", event_edges(spark, sf_dir), event_nodes(spark, sf_dir)), ("parts", part_edges(spark, sf_dir), part_nodes(spark, sf_dir))):
+        got = chaotic_rank(e, n, [Run(0, 1e-4, 1.0), Run(1, 1e-4, 0.75), Run(2, 1e-4, 0.5)], max_passes=bound)
+        rows += [(name, int(n.count()), p, got.passes[r], got.passes[r] < bound) for r, p in ((0, 1.0), (1, 0.75), (2, 0.5))]
+    return spark.createDataFrame(rows, "graph string, nodes long, presence double, passes int, settled boolean")
 
 
 @query("churn_queue")
 def churn_queue(spark, sf_dir):
     """Messages waiting per pass with half of the peers present, and their bound: all out-links."""
-    e = page_edges(spark, sf_dir)
-    got = chaotic_rank(e, page_nodes(spark, sf_dir), Run(0, 1e-2, 0.5), max_passes=200)
+    e = event_edges(spark, sf_dir)
+    got = chaotic_rank(e, event_nodes(spark, sf_dir), Run(0, 1e-4, 0.5), max_passes=2000)
     return got.pass_log.select("pass", "frontier", "cross_msgs", "queued").withColumn("bound", F.lit(e.count()).cast("long"))
 
 

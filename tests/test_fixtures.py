@@ -232,6 +232,22 @@ def test_reach_says_when_the_bound_cuts(spark):
     assert (got.seeds, got.cut, got.path_len) == (2, 1, 55.0)  # the chain ends after 50 hops, the ring never
 
 
+def test_pass_queries_run_at_the_printed_threshold(spark, monkeypatch):
+    from rankmesh.queries import ranks
+
+    sf, seen, solve = "/root/testdata/sf0.001", [], ranks.chaotic_rank
+
+    def short(e, n, runs, max_passes):
+        seen.append((n.count(), {r.eps for r in (runs if isinstance(runs, list) else [runs])}))
+        return solve(e, n, runs, max_passes=2)
+
+    monkeypatch.setattr(ranks, "chaotic_rank", short)
+    rows = ranks.passes_by_size_presence(spark, sf).collect()
+    ranks.churn_queue(spark, sf)
+    assert [eps for _, eps in seen] == [{1e-4}] * 3 and seen[0] == seen[2] and seen[0][0] == ranks.event_nodes(spark, sf).count()
+    assert {r.graph for r in rows} == {"events", "parts"}
+
+
 def test_streamed_deletes_are_all_applied(spark):
     from rankmesh.queries import streams
 
