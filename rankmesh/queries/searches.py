@@ -227,12 +227,18 @@ def search_bloom_result(spark, sf_dir):
     return search.bloom_search(two, index(spark, sf_dir), 0.01)[0].select("qid", "doc")
 
 
+@query("search_bloom_workload", f"{S_BASE}, {s_search('f', None)} SELECT qid, doc FROM f_hits")
+def search_bloom_workload(spark, sf_dir):
+    """The whole workload, queries of three words too."""
+    return search.bloom_search(workload(spark, sf_dir), index(spark, sf_dir), 0.01)[0].select("qid", "doc")
+
+
 @query("search_bloom_bytes")
 def search_bloom_bytes(spark, sf_dir):
     """Filter bytes and false positives for several target rates, and on top of trimming."""
-    two, out = workload(spark, sf_dir).where("qid <= 100"), None
+    asked, out = workload(spark, sf_dir), None
     for fpp, fraction in ((0.1, None), (0.01, None), (0.001, None), (0.01, 0.1)):
-        _, cost = search.bloom_search(two, index(spark, sf_dir), fpp, fraction)
+        _, cost = search.bloom_search(asked, index(spark, sf_dir), fpp, fraction)
         row = cost.agg(F.lit(fpp).alias("fpp"), F.lit(fraction).cast("double").alias("fraction"), F.sum(F.ceil(F.col("bits") / 8)).alias("bytes"), F.sum("candidates").alias("candidates"), F.sum("false_positives").alias("fp"))
         out = row if out is None else out.unionAll(row)
     return out

@@ -248,6 +248,14 @@ def test_pass_queries_run_at_the_printed_threshold(spark, monkeypatch):
     assert {r.graph for r in rows} == {"events", "parts"}
 
 
+def test_bloom_search_of_the_whole_workload(spark):
+    from rankmesh.queries import searches
+
+    sf = "/root/testdata/sf0.001"
+    got = {(r.qid, r.doc) for r in searches.search_bloom_workload(spark, sf).collect()}
+    assert got == {(r.qid, r.doc) for r in searches._full(spark, sf)[0].collect()} and max(q for q, _ in got) > 100
+
+
 def test_streamed_deletes_are_all_applied(spark):
     from rankmesh.queries import streams
 
