@@ -9,6 +9,7 @@ separators stay in place. Without the key nothing links a pseudonym to its value
 from __future__ import annotations
 
 import hashlib
+import math
 import re
 from collections.abc import Callable
 from datetime import date, timedelta
@@ -18,8 +19,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 ROUNDS = 8
-# Calendar range of dates that are permuted among themselves.
+# Calendar range of dates that are permuted among themselves, as are all days outside it.
 FIRST_DAY, LAST_DAY = date(1900, 1, 1), date(2099, 12, 31)
+#: Characters permuted at once; longer values go in pieces, each under what stands before it.
+PIECE = 24
 
 
 class Permutation:
@@ -27,34 +30,32 @@ class Permutation:
 
     def __init__(self, key: bytes, kind: str, size: int):
         self.size = size
-        self.a = max(2, int(size**0.5))
-        while self.a * self.a < size:
-            self.a += 1
+        self.a = max(2, math.isqrt(max(0, size - 1)) + 1)
         self.b = -(-size // self.a) if size > 1 else 1
         self.salt = [hashlib.blake2b(f"{kind}/{size}/{r}".encode(), key=key, digest_size=32).digest() for r in range(ROUNDS)]
 
-    def once(self, x: int) -> int:
+    def once(self, x: int, tweak: bytes = b"") -> int:
         left, right = divmod(x, self.b)
         for r in range(0, ROUNDS, 2):
-            left = (left + self._mix(r, right)) % self.a
-            right = (right + self._mix(r + 1, left)) % self.b
+            left = (left + self._mix(r, right, tweak)) % self.a
+            right = (right + self._mix(r + 1, left, tweak)) % self.b
         return left * self.b + right
 
-    def undo_once(self, x: int) -> int:
+    def undo_once(self, x: int, tweak: bytes = b"") -> int:
         left, right = divmod(x, self.b)
         for r in range(ROUNDS - 2, -1, -2):
-            right = (right - self._mix(r + 1, left)) % self.b
-            left = (left - self._mix(r, right)) % self.a
+            right = (right - self._mix(r + 1, left, tweak)) % self.b
+            left = (left - self._mix(r, right, tweak)) % self.a
         return left * self.b + right
 
-    def _mix(self, r: int, v: int) -> int:
-        return int.from_bytes(hashlib.blake2b(v.to_bytes((v.bit_length() + 8) // 8, "big"), key=self.salt[r], digest_size=16).digest(), "big")
+    def _mix(self, r: int, v: int, tweak: bytes) -> int:
+        return int.from_bytes(hashlib.blake2b(v.to_bytes((v.bit_length() + 8) // 8, "big") + tweak, key=self.salt[r], digest_size=16).digest(), "big")
 
-    def walk(self, x: int, valid: Callable[[int], bool] | None = None, back: bool = False) -> int:
+    def walk(self, x: int, valid: Callable[[int], bool] | None = None, back: bool = False, tweak: bytes = b"") -> int:
         step = self.undo_once if back else self.once
-        x = step(x)
+        x = step(x, tweak)
         while x >= self.size or (valid is not None and not valid(x)):
-            x = step(x)
+            x = step(x, tweak)
         return x
 
 
@@ -90,8 +91,11 @@ def put_back(shape: str, digits: str) -> str:
 
 
 # The patterns of the formats. One alternation; the group that matched names the kind.
+EMAIL = r"[._%+-]*+(?P<email>[A-Za-z0-9][A-Za-z0-9._%+-]*+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+)"
+#: An address that begins where the value before it ended, inside a run of its characters.
+NEXT = re.compile(EMAIL)
 PATTERN = re.compile(
-    r"(?P<email>[A-Za-z0-9][A-Za-z0-9._%+-]*@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+)"
+    rf"(?<![A-Za-z0-9._%+-]){EMAIL}"  # from the begin of a run only, or a long run would be read from each of its characters
     r"|(?P<access>\b(?:AKIA|ASIA)[A-Z0-9]{16}\b)"
     r"|(?P<hex>\b(?=[0-9a-f]*[0-9])(?=[0-9a-f]*[a-f])[0-9a-f]{32,64}\b)"
     r"|(?P<iban>\b[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?\b)"
@@ -110,10 +114,10 @@ LEAST = {"card": 13, "iban": 15}
 
 
 class Pseudonyms:
-    """Replaces the values of one text after another; permutations and seen values are kept."""
+    """Replaces the values of one text after another; permutations and seen values are kept. ``back`` undoes what the same key has done."""
 
-    def __init__(self, key: bytes, cache_entries: int = 200_000):
-        self.key, self.perms, self.seen, self.limit = key, {}, {}, cache_entries
+    def __init__(self, key: bytes, cache_entries: int = 200_000, back: bool = False):
+        self.key, self.perms, self.seen, self.limit, self.back = key, {}, {}, cache_entries, back
 
     def perm(self, kind: str, size: int) -> Permutation:
         if (kind, size) not in self.perms:
@@ -122,8 +126,23 @@ class Pseudonyms:
             self.perms[kind, size] = Permutation(self.key, kind, size)
         return self.perms[kind, size]
 
+    def walk(self, kind: str, size: int, x: int, valid: Callable[[int], bool] | None = None, tweak: bytes = b"") -> int:
+        return self.perm(kind, size).walk(x, valid, self.back, tweak)
+
     def classes(self, kind: str, value: str, classes: tuple[str, ...]) -> str:
-        """Permute the characters that belong to one of the classes, each staying in its class; all others stay."""
+        """Permute the characters that belong to one of the classes, each staying in its class; all others stay.
+
+        A long value goes in pieces of ``PIECE`` characters: each is permuted under the plain pieces before it, in time linear in the length.
+        """
+        out, before = [], hashlib.blake2b(digest_size=16)
+        for at in range(0, len(value), PIECE):
+            piece = value[at : at + PIECE]
+            new = self._piece(kind, piece, classes, before.digest() if at else b"")
+            before.update((new if self.back else piece).encode())
+            out.append(new)
+        return "".join(out)
+
+    def _piece(self, kind: str, value: str, classes: tuple[str, ...], tweak: bytes) -> str:
         size, x, sets = 1, 0, []
         for c in value:
             own = next((s for s in classes if c in s), None)
@@ -132,7 +151,7 @@ class Pseudonyms:
                 size, x = size * len(own), x * len(own) + own.index(c)
         if size < 2:
             return value
-        x = self.perm(f"{kind}:{''.join('-' if s is None else s[0] for s in sets)}", size).walk(x)
+        x = self.walk(f"{kind}:{''.join('-' if s is None else s[0] for s in sets)}", size, x, tweak=tweak)
         out = []
         for c, own in zip(reversed(value), reversed(sets), strict=True):
             if own:
@@ -141,15 +160,19 @@ class Pseudonyms:
             out.append(c)
         return "".join(reversed(out))
 
-    def day(self, y: str, m: str, d: str) -> date | None:
+    def day(self, y: str, m: str, d: str, fits: Callable[[date], bool]) -> date | None:
+        """Another day for which ``fits`` holds as it does for the given one: such spellings are permuted among themselves."""
         try:
             day = date(int(y), int(m), int(d))
         except ValueError:
             return None
-        if not FIRST_DAY <= day <= LAST_DAY:
-            return None
-        span = (LAST_DAY - FIRST_DAY).days + 1
-        return FIRST_DAY + timedelta(self.perm("day", span).walk((day - FIRST_DAY).days))
+        usual = FIRST_DAY <= day <= LAST_DAY
+        of = lambda n: date.fromordinal(n + 1)
+        valid = lambda n: (FIRST_DAY <= of(n) <= LAST_DAY) == usual and fits(of(n))
+        if usual:
+            low = FIRST_DAY.toordinal() - 1
+            return of(low + self.walk("day", LAST_DAY.toordinal() - low, day.toordinal() - 1 - low, lambda n: fits(of(low + n))))
+        return of(self.walk("far day", date.max.toordinal(), day.toordinal() - 1, valid))
 
     def value(self, kind: str, v: str) -> str | None:
         """Pseudonym of a matched value, or None if it does not validate."""
@@ -158,14 +181,30 @@ class Pseudonyms:
         if kind == "card":
             if not luhn_ok(digits) or len(set(digits)) == 1:
                 return None
-            body = digits[1:-1]
-            new = digits[0] + f"{self.perm(f'card{digits[0]}', 10 ** len(body)).walk(int(body)):0{len(body)}d}"
-            return put_back(v, new + luhn_digit(new))
+            size, put = len(digits) - 2, lambda n: digits[0] + f"{n:0{len(digits) - 2}d}"
+            whole = lambda n: put(n) + luhn_digit(put(n))
+            return put_back(v, whole(self.walk(f"card{digits[0]}", 10**size, int(digits[1:-1]), lambda n: len(set(whole(n))) > 1)))
         if kind == "ip":
-            octets = [int(o) for o in v.split(".")]
-            if max(octets) > 255:
+            octets = v.split(".")
+            if max(map(int, octets)) > 255:
                 return None
-            x = self.perm("ip", 1 << 32).walk(int.from_bytes(bytes(octets), "big"))
+            padded = lambda spelt: any(len(o) > 1 and o[0] == "0" for o in spelt)
+            if padded(octets):
+                # spellings with leading zeros are permuted among those of the same lengths
+                radix = [(10, 100, 256)[len(o) - 1] for o in octets]
+
+                def spell(n: int) -> list[str]:
+                    out = []
+                    for o, r in zip(reversed(octets), reversed(radix), strict=True):
+                        n, x = divmod(n, r)
+                        out.append(f"{x:0{len(o)}d}")
+                    return out[::-1]
+
+                x = 0
+                for o, r in zip(octets, radix, strict=True):
+                    x = x * r + int(o)
+                return ".".join(spell(self.walk(f"ip{radix}", math.prod(radix), x, lambda n: padded(spell(n)))))
+            x = self.walk("ip", 1 << 32, int.from_bytes(bytes(map(int, octets)), "big"))
             return ".".join(map(str, x.to_bytes(4, "big")))
         if kind == "phone":
             ten = int(digits[-10:])
@@ -174,31 +213,33 @@ class Pseudonyms:
                 return None
             # numbers outside the plan that are written as telephone numbers are permuted among themselves
             same = (lambda n: plan_ok(n) == fits)
-            return put_back(v, digits[:-10] + f"{self.perm('phone', 10**10).walk(ten, same):010d}")
+            return put_back(v, digits[:-10] + f"{self.walk('phone', 10**10, ten, same):010d}")
         if kind == "intl":
             if not 8 <= len(digits) <= 15:
                 return None
             head, body = digits[:2], digits[2:]
-            return put_back(v, head + f"{self.perm(f'intl{head}', 10 ** len(body)).walk(int(body)):0{len(body)}d}")
+            return put_back(v, head + f"{self.walk(f'intl{head}', 10 ** len(body), int(body)):0{len(body)}d}")
         if kind == "ssn":
             if not ssn_ok(int(digits)):
                 return None
-            return put_back(v, f"{self.perm('ssn', 10**9).walk(int(digits), ssn_ok):09d}")
+            return put_back(v, f"{self.walk('ssn', 10**9, int(digits), ssn_ok):09d}")
         if kind == "iso":
-            if v[4] != v[7] or (new := self.day(v[:4], v[5:7], v[8:])) is None:
+            if v[4] != v[7] or (new := self.day(v[:4], v[5:7], v[8:], lambda d: True)) is None:
                 return None
             return f"{new.year:04d}{v[4]}{new.month:02d}{v[7]}{new.day:02d}"
         if kind == "dmy":
             a, s, b, t, y = re.fullmatch(r"(\d+)(\D)(\d+)(\D)(\d+)", v).groups()
             if s != t:
                 return None
+            # with slashes the month stands first, unless the first number can only be a day
             month_first = s == "/" and int(a) <= 12
-            new = self.day(y, a, b) if month_first else self.day(y, b, a)
+            spelt = lambda d: (d.month, d.day) if month_first else (d.day, d.month)
+            fits = lambda d: (len(a) == 2 or spelt(d)[0] < 10) and (len(b) == 2 or spelt(d)[1] < 10) and (s != "/" or month_first or d.day > 12)
+            new = self.day(y, a, b, fits) if month_first else self.day(y, b, a, fits)
             if new is None:
                 return None
-            wide = 2 if len(a) == 2 and len(b) == 2 else 1
-            one, two = (new.month, new.day) if month_first else (new.day, new.month)
-            return f"{one:0{wide}d}{s}{two:0{wide}d}{s}{new.year:04d}"
+            one, two = spelt(new)
+            return f"{one:0{len(a)}d}{s}{two:0{len(b)}d}{s}{new.year:04d}"
         if kind == "iban":
             plain = v.replace(" ", "")
             if not 15 <= len(plain) <= 34 or iban_check(plain[:2], plain[4:]) != plain[2:4]:
@@ -222,13 +263,17 @@ class Pseudonyms:
         spans = [(a, b) for a in [0, *(c + 1 for c in cuts)] for b in [*cuts, len(v)] if a < b and (a, b) != (0, len(v))]
         for a, b in sorted(spans, key=lambda x: (x[0] - x[1], x[0])):
             part = v[a:b]
+            if sum(map(str.isalnum, part)) < LEAST[kind] or (new := self.known(kind, part)) is None:
+                continue
             # the part must be of the format by itself
-            m = PATTERN.fullmatch(part) if sum(map(str.isalnum, part)) >= LEAST[kind] else None
-            if m and m.lastgroup == kind and (new := self.known(kind, part)) is not None:
+            m = PATTERN.fullmatch(part)
+            if m and m.lastgroup == kind:
                 return part, new
         return None
 
     def known(self, kind: str, v: str) -> str | None:
+        if len(v) > 128:
+            return self.value(kind, v)
         if (kind, v) not in self.seen:
             if len(self.seen) > self.limit:
                 self.seen.clear()
@@ -240,9 +285,9 @@ class Pseudonyms:
         if not text or not HINT.search(text):
             return text, 0
         out, at, n, look = [], 0, 0, 0
-        while m := PATTERN.search(text, look):
-            kind, v, start = m.lastgroup, m.group(), m.start()
-            look = m.end()
+        while m := (look and NEXT.match(text, look)) or PATTERN.search(text, look):
+            kind = m.lastgroup
+            v, start, look = m.group(kind), m.start(kind), m.end()
             new = self.known(kind, v)
             if new is None:
                 if part := self.shorter(kind, v):
@@ -257,9 +302,10 @@ class Pseudonyms:
         return ("".join([*out, text[at:]]), n) if n else (text, 0)
 
 
-def pseudonymise(docs: DataFrame, key: str | bytes, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def pseudonymise(docs: DataFrame, key: str | bytes, id_col: str = "doc_id", text_col: str = "text", back: bool = False) -> DataFrame:
     """Texts with pseudonyms: ``doc_id long, text string, n_replaced long`` for every row.
 
+    A value is an exact spelling: each spelling is permuted among those of its format, so nothing falls together and the same key undoes it with ``back``.
     A null text stays null with 0 replaced; texts without a valid value are unchanged. Repeated rows give repeated results, an empty table an
     empty one; other columns are ignored. The key is sent with the plan and never written.
     """
@@ -267,7 +313,7 @@ def pseudonymise(docs: DataFrame, key: str | bytes, id_col: str = "doc_id", text
     secret = hashlib.blake2b(secret, digest_size=32).digest()
 
     def over(batches):
-        own = Pseudonyms(secret)
+        own = Pseudonyms(secret, back=back)
         for b in batches:
             got = [own.text(t.as_py()) for t in b.column(1)]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([g[0] for g in got], pa.string()), pa.array([g[1] for g in got], pa.int64())], ["doc_id", "text", "n_replaced"])
