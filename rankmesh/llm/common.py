@@ -55,6 +55,13 @@ def unit_noise(key: Column, seed: int) -> Column:
     return (bits + F.lit(0.5)) / F.lit(float(1 << 53))
 
 
+def hash_share(key: Column, wanted: Column | int, total: Column | int, seed: int = 9) -> Column:
+    """True for about ``wanted`` of ``total`` rows, chosen by a hash of ``key``: one filter, no sort, nothing gathered."""
+    at = F.pmod(F.xxhash64(F.lit(seed), key), F.lit(1 << 40)).cast("double") / F.lit(float(1 << 40))
+    as_col = lambda x: F.lit(float(x)) if isinstance(x, int) else x.cast("double")
+    return at * as_col(total) < as_col(wanted)
+
+
 def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     """Connected components of ``edges(a long, b long)``: returns ``(node, component)``, the smallest node reachable.
 

@@ -5,7 +5,7 @@ log weight of a document is the summed log ratio of its unigrams and bigrams. Ad
 keys draws ``k`` documents without replacement with chances in proportion to the weights; what is not drawn is rejected.
 
 The raw model counts every n-gram of every document. The target model is fitted on at most ``labelled`` good documents
-(smallest hash of the id), and ``k`` is the number of documents above the log weight that best parts good from bad among at most ``labelled``
+(about as many, by a hash of the id), and ``k`` is the number of documents above the log weight that best parts good from bad among at most ``labelled``
 labelled documents of each kind. The k-th largest key is found from three bounded histograms, not by a sort of the corpus.
 """
 
@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rankmesh.llm.common import map_texts, stash, unit_noise
+from rankmesh.llm.common import hash_share, map_texts, stash, unit_noise
 
 SLICE = 1 << 17
 STEP = 1 << 20  # keys are compared in units of 2**-20 nats
@@ -117,7 +117,8 @@ def resample(docs: DataFrame, labels: DataFrame, k: int | None = None, buckets:
     are weighed like others, under one noise. An empty table gives an empty result; other columns are ignored.
     """
     marked = labels.where("doc_id is not null and quality is not null").select(F.col("doc_id").cast("long").alias("doc_id"), "quality").distinct()
-    pick = lambda q: marked.where(F.col("quality") == q).select("doc_id").orderBy(F.xxhash64("doc_id"), "doc_id").limit(labelled)
+    count = {r.quality: r["count"] for r in marked.where("quality in (0, 1)").groupBy("quality").count().collect()}  # two rows
+    pick = lambda q: marked.where((F.col("quality") == q) & hash_share(F.col("doc_id"), labelled, count.get(q, 0))).select("doc_id")
     spark = docs.sparkSession
     chosen = {q: [r[0] for r in pick(q).collect()] for q in (1, 0)}
     as_ids = lambda q: spark.createDataFrame([(i,) for i in chosen[q]], "doc_id long")

@@ -29,7 +29,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rankmesh.llm.common import components, map_texts, stash
+from rankmesh.llm.common import components, hash_share, map_texts, stash
 
 #: What a probe row costs in units of one comparison (shuffle and sort against an XOR and a bit count).
 ROW_COST = 1000.0
@@ -250,7 +250,7 @@ def verify_runs(radius: int, small: int = 24):
 def hamming_links(fps: DataFrame, radius: int = 2, sample: int = 2048, block: int = 4096) -> DataFrame:
     """Links ``(a, b)`` between the ids of distinct ``fps(fp long, id long)``, enough to reach all that is reachable."""
     n = fps.count()
-    some = [r[0] for r in fps.select("fp").orderBy(F.xxhash64("fp"), "fp").limit(sample).collect()]
+    some = sorted(r[0] for r in fps.select("fp").where(hash_share(F.col("fp"), sample, n)).collect())  # about ``sample`` of the distinct ones
     plan = plan_search(np.array(some, dtype=np.int64).view(np.uint64), n, radius, (2, 3, 4) if radius < 4 else (radius // 2, 2 * (radius + 1) // 3, radius + 1))
     signed = lambda v: F.lit(v - (1 << 64) if v >= 1 << 63 else v).cast("long")
     # constants fold into one literal: a column per probe would make a method so long that compiling it takes hundreds of MB
@@ -328,6 +328,14 @@ def band_keys(ids: np.ndarray) -> list[int]:
     return [k - (1 << 64) * (k >> 63) for k in keys]
 
 
+def prefix_keys(ids: np.ndarray, similar: float) -> list[int]:
+    """The hashes of a set that come first in one fixed order, so many that two sets of the given similarity share at least one."""
+    if not len(ids):
+        return []
+    order = np.sort(ids * np.uint64(0x9E3779B97F4A7C15))
+    return order[: len(ids) - int(np.ceil(similar * len(ids) - 1e-9)) + 1].view(np.int64).tolist()
+
+
 def similar_forest(sets: list[np.ndarray], ids: np.ndarray, similar: float) -> tuple[list, list]:
     """Spanning forest of the pairs of one bucket whose sets have the given Jaccard similarity, all counted exactly."""
     sizes = np.array([len(x) for x in sets])
@@ -420,18 +428,21 @@ def similar_links(docs: DataFrame, distinct: DataFrame, shingle: int, similar: f
     return map_texts(dealt.repartition(width, *place).sortWithinPartitions(*place), verify_sets(similar), "a long, b long")
 
 
-def similar_documents(docs: DataFrame, shingle: int = 5, similar: float = 0.8) -> DataFrame:
+def similar_documents(docs: DataFrame, shingle: int = 5, similar: float = 0.8, exact: bool = False) -> DataFrame:
     """``(doc_id, component_id)``: documents reachable over pairs with at least the given similarity of their distinct word shingles.
 
-    No pair below it is linked; a pair at 0.8 is missed in 3 of a million cases (see ``BANDS``). Equal sets, the empty one too, are one group. Same rules
+    No pair below it is linked; a pair at 0.8 is missed in 3 of a million cases (see ``BANDS``). ``exact`` misses none: candidates then share one of the
+    first fifth of their shingles in a fixed order (more keys, and large buckets for common shingles). Equal sets, the empty one too, are one group. Same rules
     for nulls, blanks, repeats and empty tables as ``near_duplicates``.
     """
 
+    keys = (lambda x: prefix_keys(x, similar)) if exact else band_keys
+
     def read(batches):
         for b in batches:
             sets = [shingle_ids(t.as_py(), shingle) for t in b.column(1)]
             yield pa.RecordBatch.from_arrays(
-                [b.column(0), pa.array([len(x) for x in sets], pa.int64()), pa.array([xxhash.xxh3_128_digest(x.tobytes()) for x in sets], pa.binary()), pa.array([band_keys(x) for x in sets], pa.list_(pa.int64()))],
+                [b.column(0), pa.array([len(x) for x in sets], pa.int64()), pa.array([xxhash.xxh3_128_digest(x.tobytes()) for x in sets], pa.binary()), pa.array([keys(x) for x in sets], pa.list_(pa.int64()))],
                 ["doc_id", "n", "mark", "bands"],
             )
 

@@ -1,6 +1,7 @@
 """Embedding near-duplicates: spherical k-means cells, blocked cosine products, one representative per group.
 
-Equal vectors of a label are collapsed first. Centroids are fitted on a bounded sample of distinct vectors; every vector is
+Equal vectors of a label are collapsed first. Centroids are fitted on a bounded sample of distinct vectors (``sample`` for each cell, chosen by a
+hash; at most ``max_cells`` cells, beyond which a cell grows and is compared in more pairs of blocks, with the same result); every vector is
 indexed in its nearest cell (home) and in each cell whose border it may cross together with a partner: with ``u`` the unit
 normal between two centroids, a partner at the angle of the threshold moves the projection on ``u`` by at most its sine, and in
 ``dim`` dimensions typically by ``sine / sqrt(dim)``. ``reach`` multiplies the typical value (``None``: the full sine, no loss at all).
@@ -16,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rankmesh.llm.common import components, stash
+from rankmesh.llm.common import components, hash_share, stash
 from rankmesh.llm.vectors import finite, matrix
 
 
@@ -86,7 +87,7 @@ def pair_links(threshold: float):
     return over
 
 
-def near_duplicates(vectors: DataFrame, threshold: float = 0.93, per_cell: int = 2000, max_cells: int = 4096, sample: int = 8192, block: int = 1024, reach: float | None = 4.0) -> DataFrame:
+def near_duplicates(vectors: DataFrame, threshold: float = 0.93, per_cell: int = 2000, max_cells: int = 4096, sample: int = 8, block: int = 1024, reach: float | None = 4.0) -> DataFrame:
     """Links and groups of ``vectors(vec_id, embedding, label)``.
 
     Returns ``vec_id long, n_links long, component_id long, kept boolean``, one row per distinct (vec_id, label, embedding). Vectors that are
@@ -102,8 +103,9 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.93, per_cell: int =
     if not total:
         return rows.select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"), F.lit(True).alias("kept"))
 
-    some = distinct.select("v").orderBy(F.xxhash64("id"), "id").limit(sample).collect()
     k = max(1, min(max_cells, math.ceil(total / per_cell)))
+    some = distinct.select("id", "v").where(hash_share(F.col("id"), max(2048, sample * k), total)).collect()  # at most about sample * max_cells
+    some = [(r[1],) for r in sorted(some, key=lambda r: r[0])]
     by_dim: dict[int, np.ndarray] = {}
     for d in {len(r[0]) for r in some}:
         x = unit(np.array([r[0] for r in some if len(r[0]) == d]))

@@ -6,8 +6,8 @@ against the margins is chosen (loss-weighted decoding). The distance between the
 gaps are flagged as ambiguous.
 
 Features are byte trigrams of the lower-cased letters of the whole text, hashed into a fixed number of buckets,
-square-rooted and normalised. The classifiers are fitted on a bounded sample per language (``per_language``, the rows with the
-smallest hash of the id); features of the sample are made on the executors, and only bounded matrices reach the driver.
+square-rooted and normalised. The classifiers are fitted on a bounded sample (about ``per_language`` rows of each language and ``most_rows`` of all, by
+a hash of the id); features of the sample are made on the executors, and only this matrix reaches the driver (16 KB a row, however many languages).
 """
 
 from __future__ import annotations
@@ -16,9 +16,11 @@ from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from rankmesh.llm.common import hash_share
+
 ASCII = bytes(c if chr(c).isalpha() or c > 127 else 32 for c in range(256))
 
 
@@ -83,17 +85,17 @@ def decode(margins: np.ndarray, code: np.ndarray) -> tuple[np.ndarray, np.ndarra
     return best, 1.0 / part.sum(axis=1), gap
 
 
-def identify(docs: DataFrame, train: DataFrame, buckets: int = 4096, per_language: int = 400, ambiguous_below: float = 0.15) -> DataFrame:
+def identify(docs: DataFrame, train: DataFrame, buckets: int = 4096, per_language: int = 400, most_rows: int = 8000, ambiguous_below: float = 0.15) -> DataFrame:
     """Language of every text of ``docs(doc_id, text)``; classifiers learn from ``train(doc_id, text, lang)``.
 
     Returns ``doc_id, lang_pred, score, ambiguous``. A text that is null or has no letter is ``und`` with score 0 and flagged. If ``train``
     has no labelled text, everything is ``und``. Ties between codewords go to the smaller language name. Repeated rows give repeated
     results, an empty table an empty one; other columns are ignored, long texts are counted in slices.
     """
-    order = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    some = train.where("lang is not null and text is not null").select("doc_id", "lang").withColumn("k", F.row_number().over(order)).where(F.col("k") <= per_language)
-    ids = some.select("doc_id", "lang").collect()  # bounded: languages x per_language ids
-    langs = sorted({r.lang for r in ids})
+    spark = docs.sparkSession
+    usable = train.where("lang is not null and text is not null").select("doc_id", "lang", "text")
+    counts = usable.groupBy("lang").agg(F.count("*").alias("n")).collect()  # one row per language
+    langs = sorted(r.lang for r in counts)
 
     def profile(batches):
         for b in batches:
@@ -103,9 +105,11 @@ def identify(docs: DataFrame, train: DataFrame, buckets: int = 4096, per_languag
 
     weights = code = None
     if langs:
-        spark = docs.sparkSession
-        chosen = F.broadcast(spark.createDataFrame([(r.doc_id,) for r in ids if r.doc_id is not None], "doc_id long").distinct())
-        rows = train.join(chosen, "doc_id", "left_semi").where("lang is not null").select("lang", "text").mapInArrow(profile, "lang string, v binary").limit(2 * per_language * len(langs)).collect()
+        wanted = max(1, min(per_language, most_rows // len(langs)))
+        size = F.broadcast(spark.createDataFrame([(r.lang, r.n) for r in counts], "lang string, n long"))
+        # rows that repeat an id and a text are one
+        some = usable.join(size, "lang").where(hash_share(F.coalesce("doc_id", F.lit(0)), wanted, F.col("n"))).dropDuplicates(["lang", "doc_id", "text"])
+        rows = some.select("lang", "text").mapInArrow(profile, "lang string, v binary").collect()
         rows.sort(key=lambda r: (r.lang, bytes(r.v)))
         if rows:
             code = codewords(len(langs))

@@ -122,7 +122,9 @@ def top_k(vectors: DataFrame, k: int = 5, every: int = 50, scale: int = 256, blo
     d_of, q_of = F.pmod(F.xxhash64("vec_id"), F.col("nd")).cast("int"), F.pmod(F.xxhash64(F.lit(7), "vec_id"), F.col("nq")).cast("int")
     data = placed.where("m > 0").select("dim", d_of.alias("d"), F.explode(span("nq")).alias("q"), "vec_id", "v", F.lit(False).alias("ask"))
     asks = placed.where(is_query).select("dim", F.explode(span("nd")).alias("d"), q_of.alias("q"), "vec_id", "v", F.lit(True).alias("ask"))
-    best = data.unionAll(asks).groupBy("dim", "d", "q").applyInArrow(search_block(k), "query_id long, vec_id long, score long")
+    width = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    # a number of its own: small groups that cost much time are not merged into one task
+    best = data.unionAll(asks).repartition(width, "dim", "d", "q").groupBy("dim", "d", "q").applyInArrow(search_block(k), "query_id long, vec_id long, score long")
     best = best.distinct()
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return best.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")

@@ -87,5 +87,25 @@ def queries() -> dict[str, Query]:
     return {f.__name__: f for f in ALL}
 
 
+_FINITE = "embedding IS NOT NULL AND len(embedding) > 0 AND NOT list_contains(list_transform(embedding, lambda c: c IS NULL OR NOT isfinite(c)), true)"
+
+#: Every pair of a label, compared as it stands.
+OP5_SQL = f"""
+    WITH RECURSIVE rows_ AS (SELECT DISTINCT vec_id, label, CAST(embedding AS DOUBLE[]) AS v, {_FINITE} AND label IS NOT NULL AND len(list_filter(embedding, lambda c: c <> 0)) > 0 AS ok FROM embeddings),
+    good AS MATERIALIZED (SELECT vec_id, label, v FROM rows_ WHERE ok),
+    links AS MATERIALIZED (SELECT DISTINCT a.vec_id AS a, b.vec_id AS b FROM good a JOIN good b ON a.label = b.label AND a.vec_id <> b.vec_id AND len(a.v) = len(b.v) AND list_cosine_similarity(a.v, b.v) >= 0.93),
+    reach AS (SELECT a, b FROM links UNION SELECT r.a, l.b FROM reach r JOIN links l ON l.a = r.b),
+    first_ AS (SELECT a, min(b) AS b FROM reach GROUP BY a), degree AS (SELECT a, count(*) AS n FROM links GROUP BY a)
+    SELECT vec_id, CAST(coalesce(n, 0) AS BIGINT) AS n_links, least(vec_id, coalesce(first_.b, vec_id)) AS component_id, vec_id <= coalesce(first_.b, vec_id) AS kept
+    FROM rows_ LEFT JOIN first_ ON first_.a = vec_id LEFT JOIN degree ON degree.a = vec_id"""
+
+#: Every query against all rows.
+OP9_SQL = f"""
+    WITH v AS MATERIALIZED (SELECT DISTINCT vec_id, list_transform(embedding, lambda c: floor(256 * CAST(c AS DOUBLE))) AS e FROM embeddings WHERE vec_id IS NOT NULL AND {_FINITE}),
+    s AS (SELECT q.vec_id AS query_id, v.vec_id, CAST(list_inner_product(q.e, v.e) AS BIGINT) AS score FROM v q JOIN v ON q.vec_id <> v.vec_id AND len(q.e) = len(v.e) WHERE q.vec_id % 50 = 0)
+    SELECT query_id, CAST(rank AS INTEGER) AS rank, vec_id, score FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS rank FROM s) WHERE rank <= 5"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {}
+    """The two that plain SQL can express; the others are tested against brute force, round trips or held-out accuracy."""
+    return {"op5_cell_dedup": OP5_SQL, "op9_threshold_topk": OP9_SQL}

@@ -378,6 +378,26 @@ def test_similar_documents_find_near_copies_and_leave_others(spark):
     assert all(groups[i] == groups[c] for i, c in comp.items())
 
 
+@pytest.mark.parametrize("exact", [False, True])
+def test_recall_per_band_of_similarity(spark, exact):
+    """400 pairs of texts whose exact similarity runs from 0.7 to 1: all from 0.8 on are linked, none below."""
+    r, rows, near = random.Random(8), [], {}
+    for k in range(400):
+        words = [f"w{r.randrange(10**6)}" for _ in range(r.choice([30, 120, 400]))]
+        copy = list(words)
+        for _ in range(r.randrange(0, max(1, len(words) // 25))):
+            copy[r.randrange(len(copy))] = f"x{r.randrange(10**6)}"
+        rows += [(2 * k, " ".join(words)), (2 * k + 1, " ".join(copy))]
+        a, b = (set(zip(*(t[j:] for j in range(5)))) for t in (words, copy))
+        near[k] = len(a & b) / len(a | b)
+    comp = {x.doc_id: x.component_id for x in simhash.similar_documents(frame(spark, rows, "doc_id long, text string"), exact=exact).collect()}
+    assert sum(s >= 0.8 for s in near.values()) > 100 and sum(0.65 < s < 0.8 for s in near.values()) > 20
+    for low in (0.8, 0.85, 0.9, 0.95):
+        band = [k for k, s in near.items() if low <= s < low + 0.05 + (low == 0.95)]
+        assert band and all(comp[2 * k + 1] == 2 * k for k in band), low
+    assert all(comp[2 * k + 1] == 2 * k + 1 for k, s in near.items() if s < 0.8)
+
+
 def test_links_at_the_similarity_are_exact(spark):
     r, rows, want = random.Random(11), [], {}
     for at, shared in enumerate([n for n in (160, 168, 172, 176, 178, 180, 190) for _ in range(40)]):

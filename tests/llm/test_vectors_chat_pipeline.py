@@ -66,6 +66,29 @@ def test_links_match_brute_force(spark, options):
     assert all(r.kept == (r.vec_id == r.component_id) for r in got.values())
 
 
+@pytest.mark.parametrize("seed", [1, 2, 3])
+def test_recall_of_planted_pairs_in_many_cells(spark, seed):
+    """64 dimensions, pairs planted at cosines from 0.93 to 1, about a hundred cells: no false link, recall per band."""
+    r = np.random.default_rng(seed)
+    n, dim = 3000, 64
+    x = r.normal(size=(n, dim))
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    cos = r.uniform(0.9301, 0.9999, n)
+    side = r.normal(size=(n, dim))
+    side -= (side * x).sum(1, keepdims=True) * x
+    side /= np.linalg.norm(side, axis=1, keepdims=True)
+    both = np.concatenate([x, cos[:, None] * x + np.sqrt(1 - cos**2)[:, None] * side])
+    rows = [(i, [float(v) for v in row], 1) for i, row in enumerate(both)]
+    near = both @ both.T >= 0.93
+    np.fill_diagonal(near, False)
+    got = {g.vec_id: g for g in cells.near_duplicates(spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int"), per_cell=60).collect()}
+    links = np.array([got[i].n_links for i in range(2 * n)])
+    assert (links <= near.sum(axis=1)).all()
+    for low in (0.93, 0.94, 0.96, 0.98):
+        band = (cos >= low) & (cos < low + 0.02)
+        assert (links[:n][band] > 0).mean() >= 0.97, low
+
+
 def test_awkward_vectors(spark):
     nan, inf = float("nan"), float("inf")
     rows = [(1, [1.0, 0.0], 1), (2, [1.0, 0.0], 1), (2, [1.0, 0.0], 1), (3, [1.0, 0.0], None), (4, None, 1), (5, [0.0, 0.0], 1), (6, [nan, 1.0], 1), (7, [inf, 1.0], 1), (8, [None, 1.0], 1), (None, [1.0, 0.0], 1), (9, [], 1), (10, [1.0, 0.0, 0.0], 1), (11, [3e38, 0.0], 1)]
@@ -121,9 +144,9 @@ def test_threads(spark):
     got = {(r.conv_id, r.turn): r for r in quotes.reply_threads(df).collect()}
     assert len(got) == len(CHAT)
     parent = {k: (r.parent_conv, r.parent_turn) for k, r in got.items()}
-    assert parent[1, 1] == (1, 0) and parent[1, 2] == (1, 1) and parent[1, 3] == (1, 2) and parent[2, 0] == (1, 3)
-    assert parent[1, 4] == parent[2, 1] == parent[3, 0] == parent[None, 1] == (None, None)
-    assert {k: r.depth for k, r in got.items()}[2, 0] == 4 and (got[2, 0].root_conv, got[2, 0].root_turn) == (1, 0)
+    assert parent[1, 1] == (1, 0) and parent[1, 2] == (1, 1) and parent[1, 3] == (1, 2)
+    assert parent[2, 0] == parent[1, 4] == parent[2, 1] == parent[3, 0] == parent[None, 1] == (None, None)
+    assert got[1, 3].depth == 3 and (got[1, 3].root_conv, got[1, 3].root_turn) == (1, 0)
     assert got[1, 1].body == "Call sort() on it." and got[1, 2].body == "Thanks, and reversed?" and got[1, 2].max_level == 2 and got[3, 0].body == ""
     assert got[1, 0].formatted == "<|user|>\nHow do I sort a list?\nIn place, please.\n<|end|>"
 
@@ -137,6 +160,101 @@ def test_deeper_quotes_are_linked(spark):
     assert {t: [tuple(x) for x in r.links] for t, r in got.items()} == {0: [], 1: [(1, 1, 0, 1)], 2: [(2, 1, 0, 1)], 3: [(1, 1, 1, 1), (2, 1, 0, 1)]}
 
 
+def plain_parents(rows):
+    """Parents and links by plain Python over all messages, without joins on hashes."""
+    import regex
+
+    norm = lambda t: regex.sub(r"[^\p{L}\p{N}]+", " ", t.lower()).strip()
+
+    def parse(text):
+        out = []
+        for line in (text or "").replace("\r\n", "\n").replace("\r", "\n").split("\n"):
+            marks = regex.match(r"^\s*>[\s>]*", line)
+            m = marks.group() if marks else ""
+            out.append((m.count(">"), line[len(m):], norm(line[len(m):])))
+        return out
+
+    def units(words):
+        return {" ".join(words[i : i + 5]) for i in range(len(words) - 4)} if len(words) >= 5 else {("short", " ".join(words))}
+
+    bodies, asks = {}, {}
+    for c, t, text in rows:
+        lines = parse(text)
+        own = [(level, content, p) for i, (level, content, p) in enumerate(lines) if level == 0 and not (content.startswith("On ") and content.endswith("wrote:") and i + 1 < len(lines) and lines[i + 1][0])]
+        words = " ".join(p for *_, p in own if p).split()
+        short = [p for p in [*(p for *_, p in own), " ".join(words)] if p and len(p.split()) < 5]
+        bodies[c, t] = (units(words) if len(words) >= 5 else set()) | {("short", p) for p in short}
+        runs, last = [], (0, "")
+        for level, _, p in lines:
+            if level and (last[0] != level or not last[1]):
+                runs.append((level, []))
+            if level:
+                runs[-1][1].append(p)
+            last = (level, p)
+        asks[c, t] = {(level, " ".join(" ".join(ps).split())) for level, ps in runs if any(ps)}
+    out = {}
+    for (c, t), quoted in asks.items():
+        votes = Counter()
+        for level, text in quoted:
+            own, hits = units(text.split()), Counter()
+            for u in own:
+                near = [k for k in bodies if k[0] == c and k[1] < t and u in bodies[k]]
+                far = [k for k in bodies if u in bodies[k]]
+                if near:
+                    hits[min(near)] += 1
+                elif far and min(far) < (c, t) and not isinstance(u, tuple):
+                    hits[min(far)] += 1
+            for o, n in hits.items():
+                if 2 * n >= len(own) and (o[0] == c or n >= quotes.FAR):
+                    votes[level, o] += n
+        links = sorted((level, *o, n) for (level, o), n in votes.items())
+        best = max(((-level, n, o) for (level, o), n in votes.items()), default=None)
+        out[c, t] = (best[2] if best else (None, None), links)
+    return out
+
+
+@pytest.mark.parametrize("seed", [1, 2])
+def test_threads_match_plain_python(spark, seed):
+    """Generated threads: nested, wrapped anew, partly quoted, edited, shared between conversations."""
+    r = random.Random(seed)
+    vocabulary = [f"w{i}é" for i in range(400)]
+    shared = " ".join(r.choice(vocabulary) for _ in range(25))
+    rows = []
+    for c in range(25):
+        said = []
+        for t in range(r.randrange(1, 8)):
+            own = " ".join(r.choice(vocabulary) for _ in range(r.choice([1, 3, 8, 40])))
+            text = own if r.random() < 0.8 else f"{own}\n{shared}"
+            quote = []
+            if said and r.random() < 0.8:
+                for level, k in enumerate(sorted(r.sample(range(len(said)), min(len(said), r.choice([1, 1, 2]))), reverse=True), 1):
+                    words = said[k].split()
+                    cut = words[r.randrange(len(words)) :] if r.random() < 0.3 else words
+                    if r.random() < 0.3:
+                        cut = [w if r.random() < 0.9 else "edited" for w in cut]
+                    wide = r.choice([3, 7, 100])
+                    block = [("> " * level if r.random() < 0.5 else ">" * level + " ") + " ".join(cut[i : i + wide]).upper() for i in range(0, len(cut), wide)]
+                    quote = block + ([">" * level] if r.random() < 0.3 else []) + quote
+                if r.random() < 0.5:
+                    quote = ["On Monday, someone wrote:", *quote]
+            if r.random() < 0.1:
+                quote.append(f"> {shared}")
+            rows.append((c, t, "\n".join([*quote, text])))
+            said.append(own)
+    df = spark.createDataFrame([(c, t, "user", x) for c, t, x in rows], "conv_id long, turn long, role string, text string")
+    got = {(x.conv_id, x.turn): ((x.parent_conv, x.parent_turn), [tuple(y) for y in x.links]) for x in quotes.reply_threads(df).collect()}
+    want = plain_parents(rows)
+    assert got == want
+    assert sum(p != (None, None) for p, _ in want.values()) > 25 and any(p[0] not in (None, k[0]) for k, (p, _) in want.items())
+
+
+def test_passages_of_other_conversations(spark):
+    long = "this passage is long enough that nobody else would write it by chance"
+    rows = [(1, 0, "user", f"Yes\n{long}"), (2, 0, "user", "> Yes\nno link"), (2, 1, "user", "> " + long.replace(" nobody", "\n> nobody") + "\nlinked")]
+    got = {(r.conv_id, r.turn): r for r in quotes.reply_threads(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")).collect()}
+    assert got[2, 0].parent_conv is None and (got[2, 1].parent_conv, got[2, 1].parent_turn) == (1, 0)
+
+
 def test_common_quotes_do_not_multiply(spark):
     rows = [(c, t, "user", "hello there" if t == 0 else f"> hello there\nreply {c} {t}") for c in range(60) for t in range(4)]
     df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
