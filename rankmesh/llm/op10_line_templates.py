@@ -172,7 +172,6 @@ def recurring_lines(docs: DataFrame, depth: int = 3, support: int = 2, similar:
     """``(doc_id, line)``: hashes of masked lines that a document loses."""
     rows = stash(read_lines(docs, depth), "lines")
     per_leaf = rows.groupBy("leaf").agg(F.min("line").alias("a"), F.max("line").alias("b")).where("a <> b").select("leaf")
-    per_leaf = stash(per_leaf, "leaves")  # a join of its own exchanges, so that a hot leaf can be split
     distinct = rows.select("leaf", "line", "tokens").join(per_leaf, "leaf", "left_semi").groupBy("leaf", "line").agg(F.any_value("tokens").alias("tokens"))
     distinct = stash(distinct, "distinct-lines")
     big = stash(distinct.groupBy("leaf").count().where(F.col("count") > leaf_lines).select("leaf"), "big-leaves")
@@ -187,7 +186,6 @@ def recurring_lines(docs: DataFrame, depth: int = 3, support: int = 2, similar:
     per_doc = placed.select("doc_id", "template", "n").distinct()
     common = per_doc.groupBy("template").agg(F.count("*").alias("docs"), F.min("doc_id").alias("first"), F.max("n").alias("n"))
     common = common.where(F.col("docs") >= F.when(F.col("n") >= short_tokens, min_docs).otherwise(short_min_docs)).select("template", "first")
-    common = stash(common, "recurring")  # as above, for a hot template
     return placed.join(common, "template").where("doc_id <> first").select("doc_id", "line")
 
 
