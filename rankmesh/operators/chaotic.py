@@ -1,10 +1,11 @@
 """Threshold-driven asynchronous ranking.
 
 Every document keeps an accumulator of the shares its in-links have shown it. In a pass a document recomputes its rank from the accumulator;
-if that moved by more than the threshold, it shows the new value to its out-links as a *difference*, so settled documents cost
-nothing. A pass is one job: the frontier (rows with ``active``) meets the edges, the differences are combined per
-receiver together with the state itself (one exchange, no outer join), the projection computes the next frontier, and the write of the snapshot yields
-the counters through an observation. Several runs (thresholds, presence shares) can share the passes: ``run`` is a key of the state.
+if that moved by more than the threshold, it shows the new value to its out-links as a *difference*. A pass is one job: the frontier (rows with ``sends``)
+meets the edges, the differences are combined per receiver (one exchange, no outer join), the projection computes the next frontier, and the write
+yields the counters through an observation. While many documents move, the state goes through that exchange and is written anew; later a pass writes only
+the rows it touches, so its bytes fall with the frontier (the settled rows are still scanned in place). Several runs (thresholds, presence shares) can share the passes:
+``run`` is a key of the state.
 """
 
 from __future__ import annotations
@@ -15,9 +16,9 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
 
-from rankmesh.functions.expr import hash_peer, relative_change, unit
+from rankmesh.functions.expr import hash_peer, unit
 from rankmesh.operators.sync import DAMPING
-from rankmesh.sources.durable import colocate, snapshot
+from rankmesh.sources.durable import colocate, delete_folders, discard, new_path, snapshot
 
 
 @dataclass
@@ -34,6 +35,9 @@ class ChaoticResult:
     ranks: DataFrame  # run, doc, rank
     pass_log: DataFrame  # run, pass, frontier, cross_msgs, local_updates, queued, max_err
     passes: dict[int, int] = field(default_factory=dict)
+    cut: frozenset = frozenset()  # runs that max_passes ended
+    history: DataFrame | None = None  # run, pass, doc, rank
+    queue_log: DataFrame | None = None  # run, pass, peer, queued
 
 
 def with_peers(edges: DataFrame, peers: int = 500, placement: DataFrame | None = None) -> DataFrame:
@@ -61,21 +65,115 @@ def _is_present(peer: Column, runs: list[Run], peers: int, at: int, seed: int) -
     return out
 
 
+STATIC = ("eps", "peer", "c", "cross_out", "local_out")
+LOG = "run int, doc long, pass int, acc double, rank double, shown double, dirty boolean, active boolean, sends boolean, delta double"
+#: Changes are folded together after so many passes.
+FOLD = 8
+
+
+class _Changes:
+    """State of the documents in the sparse phase: a table that is read in place, and the rows that have changed since, one folder a pass.
+
+    A pass writes only the rows it touched. The changes are folded to the latest row of each document every ``FOLD`` passes, and become a new table
+    once they are as many as a quarter of it. Whatever nobody reads any more is deleted.
+    """
+
+    def __init__(self, state: DataFrame, rows: int, at: int):
+        self.spark, self.rows, self.at = state.sparkSession, rows, at
+        self.paths: list[str] = []
+        self.table, self.source = None, None
+        self._rebase(state)
+
+    def _rebase(self, state: DataFrame) -> None:
+        """Full rows become the table; those that are unread or to be sent stay in the changes."""
+        table, source = self.table, self.source
+        self.source = state
+        self.table = colocate(state.select("run", "doc", *STATIC, "acc", "rank", "shown"), "run", "doc")
+        old, self.paths, self.folded = self.paths, [], 0
+        self.write(state.where("dirty or sends"), self.at)
+        if table is not None:
+            table.unpersist()
+            discard(source)
+        delete_folders(self.spark, old)
+
+    def write(self, rows: DataFrame, at: int) -> None:
+        path = new_path(self.spark, "changes")
+        rows.select(*[F.lit(at).alias("pass") if c == "pass" else F.col(c) for c in (x.split()[0] for x in LOG.split(", "))]).write.parquet(path)
+        self.paths.append(path)
+        self.at = at
+
+    def changes(self) -> DataFrame:
+        return self.spark.read.schema(LOG).parquet(*self.paths)
+
+    def frontier(self) -> DataFrame:
+        return self.spark.read.schema(LOG).parquet(self.paths[-1]).where("sends").select("run", F.col("doc").alias("src"), "delta")
+
+    def latest(self) -> DataFrame:
+        """The last change of each document: ``(run, doc, last)``."""
+        return self.changes().groupBy("run", "doc").agg(F.max(F.struct("pass", "acc", "rank", "shown", "dirty", "active", "sends", "delta")).alias("last"))
+
+    def touched(self, adds: DataFrame) -> DataFrame:
+        """Full rows of the documents that were told something or have not read what they were told."""
+        last = self.changes().select("run", "doc", F.struct("pass", "acc", "rank", "shown", "dirty").alias("last"), F.lit(None).cast("double").alias("add"))
+        came = adds.select("run", "doc", F.lit(None).cast(last.schema["last"].dataType).alias("last"), "add")
+        met = last.unionAll(came).groupBy("run", "doc").agg(F.max("last").alias("last"), F.sum("add").alias("add")).where("add is not null or last.dirty")
+        full = met.join(self.table, ["run", "doc"])
+        now = lambda c: F.coalesce(F.col("last")[c], self.table[c])
+        return full.select("run", "doc", *STATIC, now("rank").alias("rank"), now("shown").alias("shown"), (now("acc") + F.coalesce("add", F.lit(0.0))).alias("acc"), F.lit(True).alias("dirty"), F.col("add").isNotNull().alias("got"))
+
+    def tidy(self, count: int) -> None:
+        """Fold or rebase when it is due; ``count``: rows written by this pass."""
+        self.folded += count
+        if self.folded * 4 > self.rows:
+            self._rebase(snapshot(self.full(), "state"))
+        elif len(self.paths) > FOLD:
+            old = self.paths[:-1]
+            keep = self.paths[-1]
+            self.paths = old
+            rows, at = self.latest().select("run", "doc", "last.*"), self.at
+            path = new_path(self.spark, "changes")
+            rows.select(*[x.split()[0] for x in LOG.split(", ")]).write.parquet(path)
+            self.paths, self.at = [path, keep], at
+            delete_folders(self.spark, old)
+
+    def full(self) -> DataFrame:
+        last = self.latest()
+        now = lambda c: F.coalesce(F.col("last")[c], self.table[c])
+        flag = lambda c: F.coalesce(F.col("last")[c], F.lit(False))
+        return self.table.join(last, ["run", "doc"], "left").select(
+            "run", "doc", *STATIC, now("acc").alias("acc"), now("rank").alias("rank"), now("shown").alias("shown"), flag("dirty").alias("dirty"),
+            (flag("active") & (F.col("last.pass") == self.at)).alias("active"), (flag("sends") & (F.col("last.pass") == self.at)).alias("sends"), F.coalesce("last.delta", F.lit(0.0)).alias("delta"),
+        )
+
+    def close(self) -> None:
+        self.table.unpersist()
+        discard(self.source)
+        delete_folders(self.spark, self.paths)
+
+
 def chaotic_rank(
     edges: DataFrame, nodes: DataFrame, runs: list[Run] | Run | float = 1e-3, *, d: float = DAMPING, peers: int = 500, placement: DataFrame | None = None,
     error_mode: str = "relative", compare_to: str = "previous", visibility: str = "shown", announce_initial: bool = False, p_deliver: float = 1.0,
-    initial_rank: float = 1.0, max_passes: int = 400, seed: int = 1, keep_history: bool = False, weight: str | None = None, constant: DataFrame | None = None,
+    initial_rank: float = 1.0, max_passes: int = 400, seed: int = 1, keep_history: bool = False, keep_queue: bool = False, weight: str | None = None,
+    constant: DataFrame | None = None, sparse_below: float = 0.125, sparse_from: int = 1_000_000, chain: int = 4, allow_cut: bool = False,
 ) -> ChaoticResult:
     """Ranks of all documents for every run.
 
     ``visibility="shown"``: receivers know what was last announced. ``"actual"``: receivers read the true value of the last pass, silence only
     matters for counting and stopping. ``presence`` below 1 redraws the present peers in each pass: absent ones neither compute nor receive, and what is
     meant for them waits at the sender. ``p_deliver`` below 1 delays messages at random. Stops when nobody is active, nothing waits and no
-    received change is unread. ``weight`` names an edge column to use instead of ``d / out_n`` and ``constant(doc, c)`` replaces ``1-d`` (general solver).
+    received change is unread; ``max_passes`` without that is an error, unless ``allow_cut``. ``weight`` names an edge column to use instead of ``d / out_n`` and
+    ``constant(doc, c)`` replaces ``1-d`` (general solver).
+
+    While a large share of the documents moves, the state is written anew every ``chain`` passes (one job, one exchange a pass; runs that have ended leave it). Once fewer
+    than ``sparse_below`` of at least ``sparse_from`` rows send, a pass is a job that writes only the rows it touches (see ``_Changes``); with fewer rows a job costs more
+    than it saves. The ways differ in cost only. ``keep_history`` keeps the ranks of every pass and never leaves the first way; ``keep_queue`` the waiting messages
+    per source peer.
     """
     spark = edges.sparkSession
     runs = [Run(eps=runs)] if isinstance(runs, float) else [runs] if isinstance(runs, Run) else list(runs)
     churn, delayed = any(r.presence < 1.0 for r in runs), p_deliver < 1.0
+    step = 1 if churn or delayed or keep_history or visibility != "shown" else max(1, chain)
     e = with_peers(edges, peers, placement) if "src_peer" not in edges.columns else edges
     e = e.select("src", "dst", "src_peer", "dst_peer", (F.col(weight) if weight else F.lit(d) / F.col("out_n")).alias("w"))
     e = colocate(e, "src")
@@ -87,85 +185,146 @@ def chaotic_rank(
     state = (
         base.join(out, "doc", "left").join(known, "doc", "left").fillna(0, ["cross_out", "local_out", "acc"])
         .select("doc", "peer", "c", F.col("cross_out").cast("long"), F.col("local_out").cast("long"), F.lit(float(initial_rank)).alias("rank"), F.lit(float(initial_rank)).alias("shown"), F.col("acc").alias("acc"), F.lit(True).alias("dirty"))
-        .join(table)
+        .join(table).withColumn("got", F.lit(True))
     )
     log: list[tuple] = []
     passes: dict[int, int] = {}
     history: list[DataFrame] = []
-    queue: DataFrame | None = None
+    queues: list[DataFrame] = []
+    ended: list[DataFrame] = []
+    queue, held, sparse = None, None, None
+    live = {r.run for r in runs}
+    waiting: dict[int, int] = {}
 
     def compute(s: DataFrame, at: int) -> DataFrame:
         # a run that has ended stands still while the others go on
         here = _is_present(F.col("peer"), runs, peers, at, seed) & F.col("run").isin(sorted(live))
-        new = F.when(here, F.col("c") + F.col("acc")).otherwise(F.col("rank"))
-        old = F.col("shown") if compare_to == "shown" else F.col("rank")
-        err = relative_change(F.col("new"), old) if error_mode == "relative" else F.abs(F.col("new") - old)
-        first = F.lit(announce_initial and at == 1)
-        s = s.withColumn("here", here).withColumn("new", new).withColumn("err", F.when(F.col("here"), err).otherwise(0.0))
-        s = s.withColumn("active", F.col("here") & ((F.col("err") > F.col("eps")) | first))
-        moved = F.col("new") - (F.col("shown") if visibility == "shown" else F.col("rank"))
-        sends = F.col("active") if visibility == "shown" else F.col("here") & (moved != 0)
-        s = s.withColumn("delta", F.when(sends, moved).otherwise(0.0)).withColumn("sends", sends)
-        return s.select(
-            "run", "eps", "doc", "peer", "c", "cross_out", "local_out", F.col("new").alias("rank"), F.when(sends, F.col("new")).otherwise(F.col("shown")).alias("shown"),
-            "acc", "active", "sends", "delta", "err", (F.col("dirty") & ~F.col("here")).alias("dirty"),
+        old = "shown" if compare_to == "shown" else "rank"
+        err = f"abs(new - {old})" + (" / greatest(abs(new), 1e-12D)" if error_mode == "relative" else "")
+        first = "true" if announce_initial and at == 1 else "false"
+        moved = "new - shown" if visibility == "shown" else "new - rank"
+        sends = "active" if visibility == "shown" else "here and moved <> 0"
+        s = s.withColumn("here", here).selectExpr("*", "if(here, c + acc, rank) as new").selectExpr("*", f"if(here, {err}, 0D) as err", f"{moved} as moved")
+        s = s.selectExpr("*", f"here and (err > eps or {first}) as active").selectExpr("*", f"{sends} as sends")
+        return s.selectExpr(
+            "run", "doc", *STATIC, "new as rank", "if(sends, new, shown) as shown", "acc", "active", "sends", "if(sends, moved, 0D) as delta", "err",
+            "dirty and not here as dirty", "here or got as changed",
         )
 
     def counters(s: DataFrame, seen: Observation) -> DataFrame:
-        per_run = []
-        for r in runs:
-            mine = F.col("run") == r.run
-            act = mine & F.col("active")
+        per_run = ["sum(int(changed)) as rows", "sum(int(sends)) as sends"]
+        for k in (r.run for r in runs):
+            act = f"run = {k} and active"
             per_run += [
-                F.sum(F.when(act, 1).otherwise(0)).alias(f"f{r.run}"), F.sum(F.when(act, F.col("cross_out")).otherwise(0)).alias(f"m{r.run}"),
-                F.sum(F.when(act, F.col("local_out")).otherwise(0)).alias(f"l{r.run}"), F.max(F.when(mine, F.col("err"))).alias(f"e{r.run}"),
-                F.sum(F.when(mine & F.col("dirty"), 1).otherwise(0)).alias(f"d{r.run}"),
+                f"count_if({act}) as f{k}", f"sum(if({act}, cross_out, 0L)) as m{k}", f"sum(if({act}, local_out, 0L)) as l{k}", f"max(if(run = {k}, err, null)) as e{k}",
+                f"count_if(run = {k} and dirty) as d{k}",
             ]
-        return s.observe(seen, *per_run)
+        return s.observe(seen, *map(F.expr, per_run))
 
-    live = {r.run for r in runs}
-    for at in range(1, max_passes + 1):
-        seen = Observation()
-        state = snapshot(counters(compute(state, at), seen), "state")
-        got = seen.get
-        waiting = {r["run"]: r["n"] for r in queue.groupBy("run").agg(F.count("*").alias("n")).collect()} if queue is not None else {}
-        for r in runs:
-            if r.run in live:
-                log.append((r.run, at, got[f"f{r.run}"] or 0, got[f"m{r.run}"] or 0, got[f"l{r.run}"] or 0, waiting.get(r.run, 0), got[f"e{r.run}"] or 0.0))
-                if not got[f"f{r.run}"] and not got[f"d{r.run}"] and not waiting.get(r.run, 0):
-                    live.discard(r.run)
-                    passes[r.run] = at
-        if keep_history:
-            history.append(state.select("run", F.lit(at).alias("pass"), "doc", "rank"))
-        if not live:
-            break
-        sent = state.where("sends").select("run", F.col("doc").alias("src"), "delta").join(e, "src")
-        sent = sent.select("run", "src", "dst", "src_peer", "dst_peer", (F.col("delta") * F.col("w")).alias("add"))
+    def messages(sent: DataFrame, at: int) -> DataFrame:
+        """``(run, doc, add)`` that arrives in this pass; what cannot is merged per link and waits."""
+        nonlocal queue, waiting
+        sent = sent.join(e, "src").select("run", "src", "dst", "src_peer", "dst_peer", (F.col("delta") * F.col("w")).alias("add"))
         if churn or delayed:
             if queue is not None:
-                sent = sent.unionByName(queue)
+                sent = sent.unionByName(queue.where("not ready").drop("ready"))
             ready = _is_present(F.col("dst_peer"), runs, peers, at, seed) & _is_present(F.col("src_peer"), runs, peers, at, seed)
             if delayed:
                 ready = ready & (unit(F.concat_ws("/", F.lit(f"{seed}/{at}"), F.col("src").cast("string"), F.col("dst").cast("string"))) < p_deliver)
-            sent = snapshot(sent.withColumn("ready", ready), "sent")
-            queue = sent.where("not ready").groupBy("run", "src", "dst", "src_peer", "dst_peer").agg(F.sum("add").alias("add"))
-            queue = snapshot(queue, "queue")
-            sent = sent.where("ready")
-        adds = sent.select("run", F.col("dst").alias("doc"), "add")
-        keep = [F.max(c).alias(c) for c in ("eps", "peer", "c", "cross_out", "local_out", "rank", "shown")]
-        own = state.select("run", "doc", "eps", "peer", "c", "cross_out", "local_out", "rank", "shown", "acc", "dirty", F.lit(False).alias("got"))
-        came = adds.select("run", "doc", *[F.lit(None).cast(t).alias(c) for c, t in (("eps", "double"), ("peer", "int"), ("c", "double"), ("cross_out", "long"), ("local_out", "long"), ("rank", "double"), ("shown", "double"))], F.col("add").alias("acc"), F.lit(None).cast("boolean").alias("dirty"), F.lit(True).alias("got"))
-        state = own.unionByName(came).groupBy("run", "doc").agg(*keep, F.sum("acc").alias("acc"), (F.bool_or("dirty") | F.bool_or("got")).alias("dirty"))
+            sent = sent.groupBy("run", "src", "dst", "src_peer", "dst_peer").agg(F.sum("add").alias("add")).withColumn("ready", ready)
+            seen = Observation()
+            sent = sent.observe(seen, F.lit(0).alias("none"), *[F.count_if((F.col("run") == r.run) & ~F.col("ready")).alias(f"w{r.run}") for r in runs])
+            before, queue = queue, snapshot(sent, "sent")
+            waiting = {r.run: seen.get[f"w{r.run}"] or 0 for r in runs}
+            discard(before)
+            if keep_queue:
+                queues.append(snapshot(queue.where("not ready").groupBy("run", F.col("src_peer").alias("peer")).agg(F.count("*").alias("queued")).withColumn("pass", F.lit(at)), "queue"))
+            sent = queue.where("ready")
+        return sent.select("run", F.col("dst").alias("doc"), "add")
+
+    def next_pass(s: DataFrame) -> DataFrame:
+        """Own rows and differences meet in one aggregate. Without waiting messages the rows are named once: a zero link brings each to itself."""
+        first = {"eps": "double", "peer": "int", "c": "double", "cross_out": "long", "local_out": "long", "rank": "double", "shown": "double"}
+        if churn or delayed:
+            adds = messages(s.where("sends").select("run", F.col("doc").alias("src"), "delta"), at)
+            own = s.select("run", "doc", *first, "acc", "dirty", F.lit(False).alias("got"))
+            came = adds.select("run", "doc", *[F.lit(None).cast(t).alias(c) for c, t in first.items()], F.col("add").alias("acc"), F.lit(None).cast("boolean").alias("dirty"), F.lit(True).alias("got"))
+            rows = own.unionByName(came)
+        else:
+            rows = s.join(per_run, (s.run == per_run.at_run) & (s.doc == per_run.src) & (F.col("w").isNull() | F.col("sends"))).selectExpr(
+                "run", "dst as doc", *[f"if(w is null, {c}, null) as {c}" for c in first], "if(w is null, acc, delta * w) as acc", "if(w is null, dirty, null) as dirty", "w is not null as got"
+            )
+        both = rows.groupBy("run", "doc").agg(*[F.expr(f"max({c}) as {c}") for c in first], F.expr("sum(acc) as acc"), F.expr("bool_or(dirty) or bool_or(got) as dirty"))
+        return both.selectExpr("*", "true as got")
+
+    if step > 1 or not (churn or delayed):
+        own_links = nodes.select(F.col("doc").alias("src"), F.col("doc").alias("dst"), F.lit(None).cast("double").alias("w"))
+        per_run = colocate(e.select("src", "dst", "w").unionAll(own_links).join(table.select(F.col("run").alias("at_run"))), "at_run", "src")
+    else:
+        per_run = None
+    at = 0
+    while live and at < max_passes:
+        passed = []  # of this job: pass and what it observes
+        if sparse is None:
+            for _ in range(min(step, max_passes - at)):
+                if passed:
+                    state = next_pass(state)
+                at += 1
+                passed.append((at, Observation()))
+                state = counters(compute(state, at), passed[-1][1])
+            now = snapshot(state.drop("changed"), "state")
+            if not keep_history:
+                discard(held)
+            held = state = now
+        else:
+            at += 1
+            passed.append((at, Observation()))
+            sparse.write(counters(compute(state, at), passed[0][1]).where("changed"), at)
+        over = set()
+        for k, seen in passed:
+            got = seen.get
+            for r in runs:
+                if r.run in live:
+                    log.append((r.run, k, got[f"f{r.run}"] or 0, got[f"m{r.run}"] or 0, got[f"l{r.run}"] or 0, waiting.get(r.run, 0), got[f"e{r.run}"] or 0.0))
+                    if not got[f"f{r.run}"] and not got[f"d{r.run}"] and not waiting.get(r.run, 0):
+                        over.add(r.run)
+                        passes[r.run] = k
+            live -= over
+        if keep_history:
+            history.append(state.select("run", F.lit(at).alias("pass"), "doc", "rank"))
+        if not live:
+            break
+        if sparse is not None:
+            sparse.tidy(got["rows"] or 0)
+        elif not keep_history:
+            rows = got["rows"] or 0
+            if rows >= sparse_from and (got["sends"] or 0) < sparse_below * rows:
+                sparse, state, held = _Changes(state, rows, at), None, None
+            elif over:
+                mine = F.col("run").isin(sorted(over))
+                ended.append(snapshot(state.where(mine).select("run", "doc", "rank"), "ended"))
+                state = state.where(~mine)
+        state = next_pass(state) if sparse is None else sparse.touched(messages(sparse.frontier(), at))
+    if per_run is not None:
+        per_run.unpersist()
+    if sparse is not None:
+        state = snapshot(sparse.full().select("run", "doc", "rank"), "ranks")
+        sparse.close()
     e.unpersist()
+    if live and not allow_cut:
+        raise RuntimeError(f"runs {sorted(live)} did not settle within {max_passes} passes")
     for r in runs:
         passes.setdefault(r.run, max_passes)
     table_log = spark.createDataFrame(log, "run int, pass int, frontier long, cross_msgs long, local_updates long, queued long, max_err double")
-    result = ChaoticResult(state.select("run", "doc", "rank"), table_log, passes)
-    if keep_history:
-        whole = history[0]
-        for h in history[1:]:
-            whole = whole.unionAll(h)
-        result.history = whole
+    ranks = state.select("run", "doc", "rank")
+    for x in ended:
+        ranks = ranks.unionAll(x)
+    result = ChaoticResult(ranks, table_log, passes, frozenset(live))
+    for name, parts in (("history", history), ("queue_log", queues)):
+        whole = None
+        for x in parts:
+            whole = x if whole is None else whole.unionByName(x)
+        setattr(result, name, whole)
     return result
 
 

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 MESSAGE_BYTES = 24  # a 128-bit id and a 64-bit value
@@ -28,8 +28,6 @@ def error_profile(err: DataFrame, keys: tuple[str, ...] = (), approximate: bool
         n = err.groupBy(*keys).agg(F.count("*").alias("n"))
         hist = err.groupBy(*keys, "err").agg(F.count("*").alias("c"))
         joined = hist.join(n, list(keys)) if keys else hist.join(F.broadcast(n))
-        from pyspark.sql import Window
-
         run = Window.partitionBy(*keys).orderBy("err") if keys else Window.orderBy("err")
         at = joined.withColumn("upto", F.sum("c").over(run))
         cols = [F.min(F.when(F.col("upto") >= F.ceil(F.lit(s) * F.col("n")), F.col("err"))).alias(f"p{i}") for i, s in enumerate(SHARES)]
@@ -54,10 +52,30 @@ def topk_overlap(a: DataFrame, b: DataFrame, k: int) -> DataFrame:
 
 
 def rank_correlation(a: DataFrame, b: DataFrame, buckets: int = 1000) -> DataFrame:
-    """Correlation of rank orders. Positions come from a histogram over ``buckets`` of log rank, so no global sort is needed."""
+    """Correlation of rank orders (Spearman): positions are the running sum of a histogram over ``buckets`` per unit of log rank, equal ranks at their mean position.
+
+    The histograms are bounded by the range of ranks, so nothing is sorted globally but them.
+    """
     both = a.select("doc", F.col("rank").alias("x")).join(b.select("doc", F.col("rank").alias("y")), "doc")
-    place = lambda c: F.floor(F.log(F.greatest(F.col(c), F.lit(1e-12))) * buckets)
-    return both.agg(F.corr(place("x"), place("y")).alias("corr"))
+    place = lambda c: F.floor(F.log(F.greatest(F.col(c), F.lit(1e-12))) * buckets).alias(f"{c}_at")
+    both = both.select(place("x"), place("y")).groupBy("x_at", "y_at").agg(F.count("*").alias("n"))
+
+    def positions(c: str) -> DataFrame:
+        hist = both.groupBy(f"{c}_at").agg(F.sum("n").alias("m"))
+        upto = F.sum("m").over(Window.orderBy(f"{c}_at"))
+        return hist.select(f"{c}_at", (upto - (F.col("m") - 1) / 2.0).alias(c))
+
+    placed = both.join(positions("x"), "x_at").join(positions("y"), "y_at")
+    mean = lambda e: F.sum(e * F.col("n")) / F.sum("n")
+    m = placed.agg(mean(F.col("x")).alias("mx"), mean(F.col("y")).alias("my"), mean(F.col("x") * F.col("y")).alias("xy"), mean(F.col("x") * F.col("x")).alias("xx"), mean(F.col("y") * F.col("y")).alias("yy"))
+    return m.select(((F.col("xy") - F.col("mx") * F.col("my")) / F.sqrt((F.col("xx") - F.col("mx") * F.col("mx")) * (F.col("yy") - F.col("my") * F.col("my")))).alias("corr"))
+
+
+def passes_to_quality(err: DataFrame, bounds: list[float]) -> DataFrame:
+    """First pass from which on the error of every document is within each bound: ``(bound, passes)`` from ``err(pass, doc, err)``."""
+    worst = err.groupBy("pass").agg(F.max("err").alias("worst"))
+    rows = worst.select("pass", "worst", F.explode(F.array(*[F.lit(float(b)) for b in bounds])).alias("bound"))
+    return rows.groupBy("bound").agg((F.max(F.when(F.col("worst") > F.col("bound"), F.col("pass"))) + 1).alias("passes"))
 
 
 def message_bytes(messages: float, size: int = MESSAGE_BYTES) -> float:

@@ -5,20 +5,25 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
-from rankmesh.sources.durable import colocate, new_path, snapshot
+from rankmesh.sources.durable import colocate, discard, new_path, snapshot
 
 DAMPING = 0.85
 
 
-def rank_step(ranks: DataFrame, edges: DataFrame, d: float = DAMPING, base: float | None = None) -> DataFrame:
-    """One simultaneous pass: every document sums the shares of its in-links. One exchange for the shares, none for the documents.
+def step_links(edges: DataFrame, nodes: DataFrame) -> DataFrame:
+    """``(src, dst, w)`` for ``rank_step``: links with the share they carry, and one row of weight zero from each document to itself.
 
-    Documents without in-links enter the sum with a zero share, which replaces an outer join.
+    The zero rows bring documents without in-links into the sum, so a pass names the ranks once and needs no outer join.
     """
+    links = edges.select("src", "dst", (F.lit(1.0) / F.col("out_n")).alias("w"))
+    return links.unionAll(nodes.select(F.col("doc").alias("src"), F.col("doc").alias("dst"), F.lit(0.0).alias("w")))
+
+
+def rank_step(ranks: DataFrame, links: DataFrame, d: float = DAMPING, base: float | None = None) -> DataFrame:
+    """One simultaneous pass over ``step_links``: every document sums the shares of its in-links. One join, one aggregate, one exchange."""
     base = 1.0 - d if base is None else base
-    shares = ranks.join(edges, ranks.doc == edges.src).select(F.col("dst").alias("doc"), (F.col("rank") / F.col("out_n")).alias("share"))
-    own = ranks.select("doc", F.lit(0.0).alias("share"))
-    return shares.unionAll(own).groupBy("doc").agg((F.lit(base) + F.lit(d) * F.sum("share")).alias("rank"))
+    shares = ranks.join(links, ranks.doc == links.src).select(F.col("dst").alias("doc"), (F.col("rank") * F.col("w")).alias("share"))
+    return shares.groupBy("doc").agg((F.lit(base) + F.lit(d) * F.sum("share")).alias("rank"))
 
 
 def sync_rank(
@@ -27,40 +32,51 @@ def sync_rank(
 ) -> DataFrame:
     """Fixed point of ``rank = (1-d) + d * sum(rank_in / out_n)`` (``form="scaled"``: the constant is ``(1-d)/d``).
 
-    Passes are chained lazily and snapshotted every ``cut_every``, one job each. With ``tol > 0`` the same job observes the largest change since the last
-    snapshot, and the loop ends below ``tol``. Returns ``ranks(doc, rank)``.
+    Passes are chained lazily and snapshotted every ``cut_every``, one job each; the plan grows by one join and one exchange a pass, and a snapshot goes
+    once the next one stands. With ``tol > 0`` the same job observes the largest change of its last pass, the loop ends below ``tol``, and ``max_passes`` without
+    that is an error. Returns ``ranks(doc, rank)``.
     """
     base = {"standard": 1.0 - d, "scaled": (1.0 - d) / d}[form]
-    edges = colocate(edges.select("src", "dst", "out_n"), "src")
-    ranks = nodes.select("doc", F.lit(float(initial_rank)).alias("rank"))
-    old = ranks
+    links = colocate(step_links(edges, nodes), "src")
+    ranks, held, quiet = nodes.select("doc", F.lit(float(initial_rank)).alias("rank")), None, tol <= 0 or not max_passes
     for k in range(1, max_passes + 1):
-        ranks = rank_step(ranks, edges, d, base)
+        before, ranks = ranks, rank_step(ranks, links, d, base)
         if k % cut_every and k < max_passes:
             continue
-        if tol <= 0:
-            ranks = snapshot(ranks, "rank")
-            continue
         seen = Observation()
-        before = old.select("doc", F.col("rank").alias("old"))
-        step = ranks.join(before, "doc").observe(seen, F.max(F.abs(F.col("rank") - F.col("old"))).alias("change"))
-        ranks = old = snapshot(step.select("doc", "rank"), "rank")
-        if (seen.get["change"] or 0.0) < tol:
+        if tol > 0:
+            # the last pass carries the values before it through its own aggregate, as the zero rows hold them
+            ranks = _step_with_change(before, links, d, base).observe(seen, F.max("change").alias("change")).select("doc", "rank")
+        ranks = snapshot(ranks, "rank")
+        discard(held)
+        held = ranks
+        if tol > 0 and (seen.get["change"] or 0.0) < tol:
+            quiet = True
             break
-    edges.unpersist()
+    links.unpersist()
+    if not quiet:
+        raise RuntimeError(f"ranks did not settle within {max_passes} passes")
     return ranks
 
 
+def _step_with_change(ranks: DataFrame, links: DataFrame, d: float, base: float) -> DataFrame:
+    """``rank_step`` that also returns how far each rank moved."""
+    own = F.col("src") == F.col("dst")
+    shares = ranks.join(links, ranks.doc == links.src).select(F.col("dst").alias("doc"), (F.col("rank") * F.col("w")).alias("share"), F.when(own, F.col("rank")).alias("old"))
+    new = shares.groupBy("doc").agg((F.lit(base) + F.lit(d) * F.sum("share")).alias("rank"), F.max("old").alias("old"))
+    return new.select("doc", "rank", F.abs(F.col("rank") - F.col("old")).alias("change"))
+
+
 def rank_history(edges: DataFrame, nodes: DataFrame, passes: int, d: float = DAMPING, initial_rank: float = 1.0) -> DataFrame:
     """``(pass, doc, rank)`` for passes 0 .. ``passes``: one snapshot folder per pass, read as one partitioned table."""
     spark = edges.sparkSession
-    edges = colocate(edges.select("src", "dst", "out_n"), "src")
+    links = colocate(step_links(edges, nodes), "src")
     root = new_path(spark, "history")
     ranks = nodes.select("doc", F.lit(float(initial_rank)).alias("rank"))
     for k in range(passes + 1):
         ranks.write.parquet(f"{root}/pass={k}")
-        ranks = rank_step(spark.read.parquet(f"{root}/pass={k}"), edges, d)
-    edges.unpersist()
+        ranks = rank_step(spark.read.schema(ranks.schema).parquet(f"{root}/pass={k}"), links, d)
+    links.unpersist()
     return spark.read.parquet(root).select("pass", "doc", "rank")
 
 
@@ -70,15 +86,17 @@ def power_iteration(edges: DataFrame, nodes: DataFrame, d: float = DAMPING, pass
     Without such documents it equals the reference fixed point divided by the number of documents.
     """
     n = nodes.count()
-    edges = colocate(edges.select("src", "dst", "out_n"), "src")
-    ranks = nodes.select("doc", F.lit(1.0 / max(1, n)).alias("rank"))
+    links = colocate(step_links(edges, nodes), "src")
+    ranks, held = nodes.select("doc", F.lit(1.0 / max(1, n)).alias("rank")), None
     for k in range(1, passes + 1):
-        ranks = rank_step(ranks, edges, d, (1.0 - d) / max(1, n))
+        ranks = rank_step(ranks, links, d, (1.0 - d) / max(1, n))
         if k % cut_every == 0 or k == passes:
-            ranks = snapshot(ranks, "power")
-            total = ranks.agg(F.sum("rank")).first()[0] or 1.0
+            seen = Observation()
+            ranks = snapshot(ranks.observe(seen, F.sum("rank").alias("total")), "power")
+            discard(held)
+            held, total = ranks, seen.get["total"] or 1.0
             ranks = ranks.select("doc", (F.col("rank") / F.lit(total)).alias("rank"))
-    edges.unpersist()
+    links.unpersist()
     return ranks
 
 

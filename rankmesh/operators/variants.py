@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from rankmesh.functions.expr import unit
 from rankmesh.operators.chaotic import with_peers
 from rankmesh.operators.sync import DAMPING
-from rankmesh.sources.durable import colocate, snapshot
+from rankmesh.sources.durable import colocate, discard, new_path, snapshot
 
 
 def _solve_inside(d: float, inner_eps: float, max_inner: int):
@@ -38,7 +38,7 @@ def _solve_inside(d: float, inner_eps: float, max_inner: int):
     return over
 
 
-def block_rank(edges: DataFrame, nodes: DataFrame, placement: DataFrame, d: float = DAMPING, inner_eps: float = 1e-6, outer_eps: float = 1e-6, max_outer: int = 60, max_inner: int = 200, initial_rank: float = 1.0) -> tuple[DataFrame, int]:
+def block_rank(edges: DataFrame, nodes: DataFrame, placement: DataFrame, d: float = DAMPING, inner_eps: float = 1e-6, outer_eps: float = 1e-6, max_outer: int = 500, max_inner: int = 200, initial_rank: float = 1.0) -> tuple[DataFrame, int]:
     """Peers solve their own documents until quiet, then exchange shares. Returns ``(ranks, outer passes)``.
 
     A peer's own links are one group, so a peer must fit into a task: placement bounds the group (a host's pages, a hash bucket).
@@ -55,34 +55,45 @@ def block_rank(edges: DataFrame, nodes: DataFrame, placement: DataFrame, d: floa
         came = shares.select("peer", F.lit(1).alias("kind"), "doc", F.lit(0).cast("long").alias("other"), "value")
         solved = own.unionAll(came).unionAll(inside.select("peer", "kind", "doc", "other", "value")).groupBy("peer").applyInArrow(_solve_inside(d, inner_eps, max_inner), "doc long, rank double")
         step = solved.join(ranks.select("doc", "peer", F.col("rank").alias("old")), "doc").observe(seen, F.max(F.abs(F.col("rank") - F.col("old")) / F.greatest(F.abs("rank"), F.lit(1e-12))).alias("err"))
-        ranks = snapshot(step.select("doc", "peer", "rank"), "block")
+        before, ranks = ranks, snapshot(step.select("doc", "peer", "rank"), "block")
+        discard(before)
         if (seen.get["err"] or 0.0) <= outer_eps:
             break
+    else:
+        raise RuntimeError(f"blocks did not settle within {max_outer} exchanges")
     inside.unpersist()
     across.unpersist()
     return ranks.select("doc", "rank"), outer
 
 
-def surfer_rank(edges: DataFrame, nodes: DataFrame, walks: int = 20, d: float = DAMPING, seed: int = 1, max_steps: int = 60) -> DataFrame:
+def surfer_rank(edges: DataFrame, nodes: DataFrame, walks: int = 20, d: float = DAMPING, seed: int = 1, max_steps: int = 1000) -> DataFrame:
     """Monte-Carlo estimate: ``walks`` surfers start at every document and go on with chance ``d``; visits times ``(1-d) / walks`` estimate the rank.
 
-    Moves are hashes of (seed, start, walk, step), joined on (document, slot) of a numbered out-link list.
+    Moves are hashes of (seed, step, start, walk), joined on (document, slot) of a numbered out-link list. Each step is a folder of its own that
+    holds the surfers still on their way; all walks end, or ``max_steps`` is an error.
     """
+    spark = edges.sparkSession
     numbered = edges.select("src", "dst", "out_n", (F.row_number().over(Window.partitionBy("src").orderBy("dst")) - 1).alias("slot"))
     numbered = colocate(numbered, "src", "slot")
     counts = edges.select("src", "out_n").distinct().persist()
+    root = new_path(spark, "walk")
     at = nodes.select(F.col("doc").alias("start"), F.explode(F.sequence(F.lit(1), F.lit(walks))).alias("walk")).withColumn("doc", F.col("start"))
-    at = snapshot(at, "walk")
-    visits = at.groupBy("doc").agg(F.count("*").alias("n"))
+    at.write.parquet(f"{root}/step=0")
     for k in range(1, max_steps + 1):
+        at = spark.read.schema(at.schema).parquet(f"{root}/step={k - 1}")
         draw = lambda tag, k=k: unit(F.concat_ws("/", F.lit(f"{seed}{tag}{k}"), F.col("start").cast("string"), F.col("walk").cast("string")))
         go = at.where(draw("go") < d).join(counts, F.col("doc") == F.col("src")).drop("src")
         go = go.withColumn("slot", F.floor(draw("to") * F.col("out_n")).cast("int")).select("start", "walk", F.col("doc").alias("src"), "slot")
-        at = snapshot(go.join(numbered, ["src", "slot"]).select("start", "walk", F.col("dst").alias("doc")), "walk")
-        if at.isEmpty():
+        seen = Observation()
+        at = go.join(numbered, ["src", "slot"]).select("start", "walk", F.col("dst").alias("doc")).observe(seen, F.count("*").alias("n"))
+        at.write.parquet(f"{root}/step={k}")
+        if not seen.get["n"]:
             break
-        visits = visits.unionAll(at.groupBy("doc").agg(F.count("*").alias("n")))
-    total = visits.groupBy("doc").agg(F.sum("n").alias("n"))
+    else:
+        raise RuntimeError(f"surfers still move after {max_steps} steps")
+    numbered.unpersist()
+    counts.unpersist()
+    total = spark.read.parquet(root).groupBy("doc").agg(F.count("*").alias("n"))
     return nodes.join(total, "doc", "left").select("doc", (F.coalesce("n", F.lit(0)) * F.lit((1 - d) / walks)).alias("rank"))
 
 

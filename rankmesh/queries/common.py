@@ -208,3 +208,38 @@ def s_chaotic(eps: list[float], passes: int = 80, mode: str = "relative", visibi
 
 
 S_CROSS = f"crossing AS MATERIALIZED (SELECT src AS doc, count_if({s_peer('src')} <> {s_peer('dst')}) AS cross_out FROM edges GROUP BY src)"
+
+
+def s_churn(runs: list[tuple[int, float]], eps: float, announce: bool = False, p_deliver: float = 1.0, peers: int = 500, seed: int = 1, longest: int = 2000) -> str:
+    """Recursive CTE of passes with absent peers or delayed messages: ``c`` holds state rows (``kind`` 0) and the waiting differences of links (``kind`` 1) of each
+    ``(run, pass)``; a run ends once nobody is active or has something unread and nothing waits. ``ends(run, pass)`` has its last pass."""
+    values = ", ".join(f"({r}, {p!r}::DOUBLE)" for r, p in runs)
+    late = f" AND {s_unit(f'''concat('{seed}/', n.pass::VARCHAR, '/', n.src::VARCHAR, '/', n.dst::VARCHAR)''')} < {p_deliver!r}::DOUBLE" if p_deliver < 1 else ""
+
+    def values_of(acc: str, rank: str, shown: str, dirty: str, here: str, first: bool) -> str:
+        new = f"CASE WHEN {here} THEN 0.15::DOUBLE + {acc} ELSE {rank} END"
+        act = f"({here} AND " + ("true" if first else f"abs({new} - {rank}) / greatest(abs({new}), 1e-12::DOUBLE) > {eps!r}::DOUBLE") + ")"
+        return f"{acc} AS acc, {new} AS rank, CASE WHEN {act} THEN {new} ELSE {shown} END AS shown, {dirty} AND NOT {here} AS dirty, {act} AS active, CASE WHEN {act} THEN {new} - {shown} ELSE 0 END AS delta"
+
+    here = f"(d.pos <= CAST(floor(presence * {peers}) AS BIGINT))"
+    return f"""
+    sweep(run, presence) AS (VALUES {values}),
+    order_ AS MATERIALIZED (SELECT pass, peer, row_number() OVER (PARTITION BY pass ORDER BY md5(concat('{seed}/', pass::VARCHAR, '/', peer::VARCHAR))) AS pos FROM range(1, {longest + 1}) t(pass), range(0, {peers}) u(peer)),
+    links AS MATERIALIZED (SELECT src, dst, {s_peer('src', peers)} AS sp, {s_peer('dst', peers)} AS dp, 0.85::DOUBLE / out_n AS w FROM edges),
+    origin AS MATERIALIZED (SELECT doc, {s_peer('doc', peers)} AS peer, coalesce(a, 0::DOUBLE) AS acc FROM nodes LEFT JOIN (SELECT dst, sum(w) AS a FROM links GROUP BY dst) ON dst = doc),
+    c AS (
+        SELECT run, 1::BIGINT AS pass, 0 AS kind, doc, NULL::BIGINT AS src, {values_of('acc', '1::DOUBLE', '1::DOUBLE', 'true', here, announce)} FROM origin s, sweep JOIN order_ d ON d.pass = 1 WHERE d.peer = s.peer
+        UNION ALL
+        (WITH live AS (SELECT DISTINCT run FROM c WHERE active OR dirty OR kind = 1),
+        routed AS MATERIALIZED (
+            SELECT n.*, p.pos <= CAST(floor(presence * {peers}) AS BIGINT) AND t.pos <= CAST(floor(presence * {peers}) AS BIGINT){late} AS ready
+            FROM (SELECT run, pass, src, dst, any_value(sp) AS sp, any_value(dp) AS dp, sum(add) AS add FROM (
+                    SELECT c.run, c.pass, l.src, l.dst, l.sp, l.dp, c.delta * l.w AS add FROM c JOIN links l ON l.src = c.doc WHERE c.kind = 0 AND c.active
+                    UNION ALL SELECT c.run, c.pass, c.src, c.doc, l.sp, l.dp, c.acc FROM c JOIN links l ON l.src = c.src AND l.dst = c.doc WHERE c.kind = 1) GROUP BY run, pass, src, dst) n
+            JOIN sweep USING (run) JOIN order_ p ON p.pass = n.pass AND p.peer = n.sp JOIN order_ t ON t.pass = n.pass AND t.peer = n.dp)
+        SELECT run, s.pass + 1, 0, s.doc, NULL::BIGINT, {values_of('s.acc', 's.rank', 's.shown', 's.dirty', here, False)}
+        FROM (SELECT run, pass, doc, max(rank) AS rank, max(shown) AS shown, sum(acc) AS acc, bool_or(dirty) AS dirty FROM (
+                SELECT run, pass, doc, rank, shown, acc, dirty FROM c WHERE kind = 0 UNION ALL SELECT run, pass, dst, NULL, NULL, add, true FROM routed WHERE ready) GROUP BY run, pass, doc) s
+        JOIN sweep USING (run) JOIN origin b ON b.doc = s.doc JOIN order_ d ON d.pass = s.pass + 1 AND d.peer = b.peer WHERE run IN (FROM live)
+        UNION ALL SELECT run, pass + 1, 1, dst, src, add, NULL, NULL, false, false, 0 FROM routed WHERE NOT ready)),
+    ends AS (SELECT run, max(pass) AS pass FROM c GROUP BY run)"""

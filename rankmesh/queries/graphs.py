@@ -153,7 +153,7 @@ def degree_stats(spark, sf_dir):
 @query("one_pass", f"""WITH {S_EVENTS} SELECT doc, {sq('0.15::DOUBLE + 0.85::DOUBLE * coalesce(s, 0)')} AS rank_q FROM nodes LEFT JOIN (SELECT dst, sum(1::DOUBLE / out_n) AS s FROM edges GROUP BY dst) ON dst = doc""")
 def one_pass(spark, sf_dir):
     ranks = event_nodes(spark, sf_dir).withColumn("rank", F.lit(1.0))
-    return sync.rank_step(ranks, event_edges(spark, sf_dir)).select("doc", q("rank"))
+    return sync.rank_step(ranks, sync.step_links(event_edges(spark, sf_dir), event_nodes(spark, sf_dir))).select("doc", q("rank"))
 
 
 S_SHARES = f"WITH {S_EVENTS} SELECT dst, {sq('sum(1::DOUBLE / out_n)')} AS share_q FROM edges GROUP BY dst"

@@ -5,16 +5,20 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from rankmesh.functions.expr import quantise
 from rankmesh.operators import edits, graph, measures, sync, variants
 from rankmesh.operators.chaotic import Run, chaotic_rank, chaotic_solve, with_peers
 from rankmesh.queries.common import (
     S_CROSS, S_DOCS, S_EVENTS, S_LAYERS, S_PAGES, S_PARTS, doc_edges, doc_nodes, doc_ranks, event_edges, event_nodes, event_ranks, layer_links, memo, page_edges, page_nodes,
-    part_edges, part_nodes, q, query, s_chaotic, s_peer, s_ranks, sq,
+    part_edges, part_nodes, q, query, s_chaotic, s_churn, s_peer, s_ranks, s_unit, sq,
 )
 from rankmesh.queries.graphs import host_placement
+from rankmesh.sources.durable import snapshot
 from rankmesh.sources.tables import table
 
 PASSES = 20
+#: Passes after which ranks count as exact.
+EXACT = 150
 EPS = [0.2, 1e-1, 1e-2, 1e-3, 1e-4, 1e-5, 1e-6]
 
 
@@ -107,11 +111,11 @@ def rank_chaotic_drift_safe(spark, sf_dir):
     return _chaotic_ranks(spark, sf_dir, [1e-1, 1e-3], compare_to="shown")
 
 
-@query("rank_chaotic_announced")
+@query("rank_chaotic_announced", f"WITH RECURSIVE {S_PAGES}, {s_churn([(0, 1.0)], 1e-3, announce=True, p_deliver=0.7)} SELECT doc, {sq('rank')} AS rank_q FROM c JOIN ends USING (run, pass) WHERE kind = 0")
 def rank_chaotic_announced(spark, sf_dir):
-    """All starting values announced and messages delayed at random: the same fixed point within the threshold (page graph)."""
-    got = chaotic_rank(page_edges(spark, sf_dir), page_nodes(spark, sf_dir), 1e-3, announce_initial=True, p_deliver=0.7)
-    return got.ranks.select("doc", "rank")
+    """All starting values announced and messages delayed at random (page graph)."""
+    got = chaotic_rank(page_edges(spark, sf_dir), page_nodes(spark, sf_dir), 1e-3, announce_initial=True, p_deliver=0.7, max_passes=2000)
+    return got.ranks.select("doc", q("rank"))
 
 
 @query("pass_log", f"""WITH RECURSIVE {S_EVENTS}, {S_CROSS}, {s_chaotic([1e-1, 1e-3])}
@@ -136,7 +140,7 @@ def _sweep(spark, sf_dir) -> tuple[DataFrame, DataFrame]:
 
 
 def _exact(spark, sf_dir) -> DataFrame:
-    return memo(spark, sf_dir, "exact-events", lambda: sync.sync_rank(event_edges(spark, sf_dir), event_nodes(spark, sf_dir), tol=1e-10, max_passes=200))
+    return memo(spark, sf_dir, "exact-events", lambda: sync.sync_rank(event_edges(spark, sf_dir), event_nodes(spark, sf_dir), max_passes=EXACT, cut_every=10))
 
 
 @query("messages_by_eps", f"""WITH RECURSIVE {S_EVENTS}, {S_CROSS}, {s_chaotic(EPS, 160)}
@@ -149,22 +153,31 @@ def messages_by_eps(spark, sf_dir):
     return got.select("eps_ppm", "messages", q("per_node"))
 
 
-@query("quality_by_eps")
+_S_EXACT = s_ranks(EXACT, name="x")
+_SHARES = ", ".join(f"({x!r}::DOUBLE)" for x in measures.SHARES)
+S_QUALITY = f"""{S_EVENTS}, {_S_EXACT}, {s_chaotic(EPS, 160)}, p AS (SELECT doc, rank AS exact FROM x WHERE pass = {EXACT}),
+    err AS MATERIALIZED (SELECT CAST(eps * 1e6 AS BIGINT) AS eps_ppm, abs(rank - exact) / exact AS err FROM c JOIN stop USING (eps, pass) JOIN p USING (doc)),
+    placed AS (SELECT eps_ppm, err, row_number() OVER (PARTITION BY eps_ppm ORDER BY err) AS k, count(*) OVER (PARTITION BY eps_ppm) AS n FROM err),
+    quality AS (
+        SELECT eps_ppm, 100 * s AS pct, {sq('min(err) FILTER (k >= ceil(s * n))', '1e9')} AS rel_err_q FROM placed, (VALUES {_SHARES}) t(s) GROUP BY eps_ppm, s
+        UNION ALL SELECT eps_ppm, 0::DOUBLE, {sq('avg(err)', '1e9')} FROM err GROUP BY eps_ppm)"""
+
+
+@query("quality_by_eps", f"WITH RECURSIVE {S_QUALITY} SELECT * FROM quality")
 def quality_by_eps(spark, sf_dir):
-    """Largest error among the best share of documents, per threshold; pct 0 is the mean."""
+    """Largest error among the best share of documents, per threshold, in billionths; pct 0 is the mean."""
     ranks, _ = _sweep(spark, sf_dir)
     err = measures.relative_error(ranks, _exact(spark, sf_dir), ("eps_ppm",))
-    return measures.error_profile(err, ("eps_ppm",))
+    return measures.error_profile(err, ("eps_ppm",)).select("eps_ppm", "pct", q("rel_err", scale=1e9))
 
 
-@query("quality_pivot")
+@query("quality_pivot", f"WITH RECURSIVE {S_QUALITY} SELECT pct, " + ", ".join(f'max(rel_err_q) FILTER (eps_ppm = {round(x * 1e6)}) AS "{round(x * 1e6)}"' for x in EPS) + " FROM quality GROUP BY pct")
 def quality_pivot(spark, sf_dir):
     long = quality_by_eps(spark, sf_dir)
-    return long.groupBy("pct").pivot("eps_ppm", [round(e * 1e6) for e in EPS]).agg(F.first("rel_err"))
+    return long.groupBy("pct").pivot("eps_ppm", [round(e * 1e6) for e in EPS]).agg(F.first("rel_err_q"))
 
 
-_S_EXACT = s_ranks(150, name="x")
-@query("count_above", f"""WITH RECURSIVE {S_EVENTS}, {_S_EXACT}, {s_chaotic([0.2, 1e-3], 120)}, p AS (SELECT doc, rank AS exact FROM x WHERE pass = 150)
+@query("count_above", f"""WITH RECURSIVE {S_EVENTS}, {_S_EXACT}, {s_chaotic([0.2, 1e-3], 120)}, p AS (SELECT doc, rank AS exact FROM x WHERE pass = {EXACT})
     SELECT CAST(eps * 1e6 AS BIGINT) AS eps_ppm, b AS bound, CAST(count_if(abs(rank - exact) / exact >= b) AS BIGINT) AS n FROM c JOIN stop USING (eps, pass) JOIN p USING (doc), (VALUES (0.0001::DOUBLE), (0.001::DOUBLE), (0.01::DOUBLE), (0.1::DOUBLE)) t(b) GROUP BY 1, 2""")
 def count_above(spark, sf_dir):
     ranks, _ = _sweep(spark, sf_dir)
@@ -172,7 +185,7 @@ def count_above(spark, sf_dir):
     return measures.count_above(err, [1e-4, 1e-3, 1e-2, 1e-1], ("eps_ppm",))
 
 
-@query("within_one_percent_by_pass", f"""WITH RECURSIVE {S_EVENTS}, {s_ranks(30)}, {_S_EXACT}, p AS (SELECT doc, rank AS exact FROM x WHERE pass = 150)
+@query("within_one_percent_by_pass", f"""WITH RECURSIVE {S_EVENTS}, {s_ranks(30)}, {_S_EXACT}, p AS (SELECT doc, rank AS exact FROM x WHERE pass = {EXACT})
     SELECT CAST(pass AS INTEGER) AS pass, {sq('avg(CAST(abs(rank - exact) / exact <= 0.01::DOUBLE AS INTEGER))')} AS one_q, {sq('avg(CAST(abs(rank - exact) / exact <= 0.001::DOUBLE AS INTEGER))')} AS tenth_q FROM r JOIN p USING (doc) GROUP BY pass""")
 def within_one_percent_by_pass(spark, sf_dir):
     h = sync.rank_history(event_edges(spark, sf_dir), event_nodes(spark, sf_dir), 30)
@@ -180,88 +193,113 @@ def within_one_percent_by_pass(spark, sf_dir):
     return err.groupBy("pass").agg(F.avg((F.col("err") <= 0.01).cast("double")).alias("one"), F.avg((F.col("err") <= 0.001).cast("double")).alias("tenth")).select("pass", q("one"), q("tenth"))
 
 
-@query("passes_by_size_presence")
+@query("passes_to_quality", f"""WITH RECURSIVE {S_EVENTS}, {s_ranks(80)}, {_S_EXACT}, p AS (SELECT doc, rank AS exact FROM x WHERE pass = {EXACT}), worst AS (SELECT pass, max(abs(rank - exact) / exact) AS w FROM r JOIN p USING (doc) GROUP BY pass)
+    SELECT CAST(round(b * 1e6) AS BIGINT) AS bound_ppm, CAST(max(pass) FILTER (w > b) + 1 AS INTEGER) AS passes FROM worst, (VALUES (0.1::DOUBLE), (0.01::DOUBLE), (0.001::DOUBLE)) t(b) GROUP BY b""")
+def passes_to_quality(spark, sf_dir):
+    """Passes until every document is within a tenth, a hundredth, a thousandth of its exact rank."""
+    h = sync.rank_history(event_edges(spark, sf_dir), event_nodes(spark, sf_dir), 80)
+    got = measures.passes_to_quality(measures.relative_error(h, _exact(spark, sf_dir), ("pass",)), [0.1, 0.01, 0.001])
+    return got.select(F.round(F.col("bound") * 1e6).cast("long").alias("bound_ppm"), "passes")
+
+
+CHURN = [(0, 1.0), (1, 0.75), (2, 0.5)]
+CHURN_EPS = 1e-4
+S_CHURN = f"WITH RECURSIVE {S_EVENTS}, {S_CROSS}, {s_churn(CHURN, CHURN_EPS)}"
+
+
+def _churn(spark, sf_dir) -> tuple[DataFrame, DataFrame]:
+    """Log and waiting messages per peer of the event graph with all, three quarters and half of 500 peers present, once per session."""
+    parts: dict[str, DataFrame] = {}
+
+    def run():
+        got = chaotic_rank(event_edges(spark, sf_dir), event_nodes(spark, sf_dir), [Run(r, CHURN_EPS, p) for r, p in CHURN], max_passes=5000, keep_queue=True)
+        parts["queue"] = got.queue_log
+        return got.pass_log
+
+    names = F.broadcast(spark.createDataFrame([(r, round(100 * p)) for r, p in CHURN], "run int, present_pct int"))
+    log = memo(spark, sf_dir, "churn-log", run)
+    return log.join(names, "run"), memo(spark, sf_dir, "churn-queue", lambda: parts["queue"]).join(names, "run")
+
+
+@query("passes_by_size_presence", S_CHURN + " SELECT (SELECT count(*) FROM nodes) AS nodes, CAST(round(100 * presence) AS INTEGER) AS present_pct, CAST(pass AS INTEGER) AS passes FROM ends JOIN sweep USING (run)")
 def passes_by_size_presence(spark, sf_dir):
-    """Passes to quiet with all, three quarters and half of 500 peers present, on graphs of two sizes; ``settled`` is false where the bound on passes ended a run."""
-    rows, bound = [], 2000
-    for name, e, n in (("events", event_edges(spark, sf_dir), event_nodes(spark, sf_dir)), ("parts", part_edges(spark, sf_dir), part_nodes(spark, sf_dir))):
-        got = chaotic_rank(e, n, [Run(0, 1e-4, 1.0), Run(1, 1e-4, 0.75), Run(2, 1e-4, 0.5)], max_passes=bound)
-        rows += [(name, int(n.count()), p, got.passes[r], got.passes[r] < bound) for r, p in ((0, 1.0), (1, 0.75), (2, 0.5))]
-    return spark.createDataFrame(rows, "graph string, nodes long, presence double, passes int, settled boolean")
+    """Passes to quiet at the printed threshold with all, three quarters and half of 500 peers present; the size is that of the folder."""
+    log, _ = _churn(spark, sf_dir)
+    n = event_nodes(spark, sf_dir).count()
+    return log.groupBy("present_pct").agg(F.max("pass").alias("passes")).select(F.lit(n).cast("long").alias("nodes"), "present_pct", "passes")
 
 
-@query("churn_queue")
+@query("churn_queue", S_CHURN + """ SELECT CAST(round(100 * presence) AS INTEGER) AS present_pct, CAST(pass AS INTEGER) AS pass, CAST(count_if(active) AS BIGINT) AS frontier,
+    CAST(coalesce(sum(cross_out) FILTER (active), 0) AS BIGINT) AS cross_msgs, CAST(count_if(kind = 1) AS BIGINT) AS queued, (SELECT count(*) FROM edges) AS bound
+    FROM c JOIN sweep USING (run) LEFT JOIN crossing ON crossing.doc = c.doc AND kind = 0 GROUP BY 1, 2""")
 def churn_queue(spark, sf_dir):
-    """Messages waiting per pass with half of the peers present, and their bound: all out-links."""
-    e = event_edges(spark, sf_dir)
-    got = chaotic_rank(e, event_nodes(spark, sf_dir), Run(0, 1e-4, 0.5), max_passes=2000)
-    return got.pass_log.select("pass", "frontier", "cross_msgs", "queued").withColumn("bound", F.lit(e.count()).cast("long"))
+    """Messages waiting at each pass, and their bound: all out-links."""
+    log, _ = _churn(spark, sf_dir)
+    return log.select("present_pct", "pass", "frontier", "cross_msgs", "queued").withColumn("bound", F.lit(event_edges(spark, sf_dir).count()).cast("long"))
+
+
+@query("churn_queue_by_peer", S_CHURN + f""" SELECT CAST(round(100 * presence) AS INTEGER) AS present_pct, {s_peer('src')} AS peer, CAST(max(n) AS BIGINT) AS most, CAST(sum(n) AS BIGINT) AS message_passes
+    FROM (SELECT run, pass, src, count(*) AS n FROM c WHERE kind = 1 GROUP BY ALL) JOIN sweep USING (run) GROUP BY 1, 2""".replace("SELECT run, pass, src, count(*)", f"SELECT run, pass, min(src) AS src, count(*)").replace("GROUP BY ALL", f"GROUP BY run, pass, {s_peer('src')}"))
+def churn_queue_by_peer(spark, sf_dir):
+    """What each source peer has to hold back: the most at one pass, and the sum over all passes."""
+    _, queue = _churn(spark, sf_dir)
+    return queue.groupBy("present_pct", "peer").agg(F.max("queued").alias("most"), F.sum("queued").alias("message_passes"))
 
 
 # --- edits -----------------------------------------------------------------------------------------------------------
 
-REACH_EPS = [0.2, 1e-1, 1e-2, 1e-3]
-SEEDS = 100
+REACH_EPS = [0.2, 1e-1, 1e-2, 1e-3, 1e-4, 1e-5]
+SEEDS = 1000
+FEW = 100
 
 
-def s_reach(damped: bool) -> str:
+def s_reach(damped: bool, eps: list[float], seeds: int) -> str:
     f = "0.85::DOUBLE" if damped else "1::DOUBLE"
-    eps = ", ".join(f"({e!r}::DOUBLE)" for e in REACH_EPS)
+    values = ", ".join(f"({e!r}::DOUBLE)" for e in eps)
     return f"""
-    seeds AS (SELECT doc FROM nodes WHERE doc IN (SELECT src FROM edges) ORDER BY md5(concat('s', doc::VARCHAR)) LIMIT {SEEDS}), sweep(eps) AS (VALUES {eps}),
+    seeds AS (SELECT doc FROM nodes WHERE doc IN (SELECT src FROM edges) ORDER BY md5(concat('s', doc::VARCHAR)) LIMIT {seeds}), reach_eps(eps) AS (VALUES {values}),
     h AS (
-        SELECT s.doc AS seed, eps, 1 AS hop, e.dst AS doc, sum(1::DOUBLE * {f} / e.out_n) AS delta FROM seeds s JOIN edges e ON e.src = s.doc, sweep GROUP BY ALL
+        SELECT s.doc AS seed, eps, 1 AS hop, e.dst AS doc, sum(1::DOUBLE * {f} / e.out_n) AS delta FROM seeds s JOIN edges e ON e.src = s.doc, reach_eps GROUP BY ALL
         UNION ALL
-        SELECT seed, eps, hop + 1, doc, sum(delta) FROM (SELECT h.seed, h.eps, h.hop, e.dst AS doc, h.delta * {f} / e.out_n AS delta FROM h JOIN edges e ON e.src = h.doc WHERE abs(h.delta) > h.eps AND h.hop < 40)
+        SELECT seed, eps, hop + 1, doc, sum(delta) FROM (SELECT h.seed, h.eps, h.hop, e.dst AS doc, h.delta * {f} / e.out_n AS delta FROM h JOIN edges e ON e.src = h.doc WHERE abs(h.delta) > h.eps)
         GROUP BY seed, eps, hop, doc)"""
 
 
-def s_reach_table(damped: bool) -> str:
-    return f"""WITH RECURSIVE {S_EVENTS}, {s_reach(damped)}, per AS (SELECT eps, seed, max(hop) AS path_len, count(DISTINCT doc) AS coverage FROM h GROUP BY eps, seed)
-    SELECT CAST(eps * 1e6 AS BIGINT) AS eps_ppm, {sq('avg(path_len)')} AS path_len_q, {sq('avg(coverage)')} AS coverage_q FROM per GROUP BY eps"""
-
+def s_reach_table(damped: bool, eps: list[float], seeds: int) -> str:
+    return f"""WITH RECURSIVE {S_EVENTS}, {s_reach(damped, eps, seeds)}, per AS (SELECT eps, seed, max(hop) AS path_len, count(DISTINCT doc) AS coverage FROM h GROUP BY eps, seed)
+    SELECT CAST(round(eps * 1e6) AS BIGINT) AS eps_ppm, {sq('avg(path_len)')} AS path_len_q, {sq('avg(coverage)')} AS coverage_q, max(path_len) AS longest, count(*) AS seeds FROM per GROUP BY eps"""
 
-def _reach(spark, sf_dir, damped: bool) -> DataFrame:
-    e = event_edges(spark, sf_dir)
-    seeds = event_nodes(spark, sf_dir).join(e.select(F.col("src").alias("doc")), "doc", "left_semi").orderBy(F.md5(F.concat(F.lit("s"), F.col("doc").cast("string")))).limit(SEEDS)
-    per = edits.insert_reach(e, seeds, REACH_EPS, damped=damped, max_hops=40)
-    return per.groupBy(F.round(F.col("eps") * 1e6).cast("long").alias("eps_ppm")).agg(F.avg("path_len").alias("path_len"), F.avg("coverage").alias("coverage")).select("eps_ppm", q("path_len"), q("coverage"))
 
-
-@query("insert_reach", s_reach_table(True))
-def insert_reach(spark, sf_dir):
-    return _reach(spark, sf_dir, True)
-
-
-@query("insert_reach_undamped", s_reach_table(False))
-def insert_reach_undamped(spark, sf_dir):
-    return _reach(spark, sf_dir, False)
-
-
-def reach_table(edges, seeds, eps: list[float], damped: bool, max_hops: int) -> DataFrame:
-    """Mean path length and coverage per threshold, and how many seeds the bound on hops may have cut (their depths are lower bounds)."""
-    per = edits.insert_reach(edges, seeds, eps, damped=damped, max_hops=max_hops)
+def reach_table(edges, seeds, eps: list[float], damped: bool, max_hops: int = 10_000, allow_cut: bool = False) -> DataFrame:
+    """Mean path length and coverage per threshold, the longest path, and how many seeds the bound on hops may have cut (their depths are lower bounds)."""
+    per = edits.insert_reach(edges, seeds, eps, damped=damped, max_hops=max_hops, allow_cut=allow_cut)
     return per.groupBy(F.round(F.col("eps") * 1e6).cast("long").alias("eps_ppm")).agg(
-        F.avg("path_len").alias("path_len"), F.avg("coverage").alias("coverage"), F.count("*").alias("seeds"), F.count_if(F.col("path_len") >= max_hops).alias("cut")
+        F.avg("path_len").alias("path_len"), F.avg("coverage").alias("coverage"), F.max("path_len").alias("longest"), F.count("*").alias("seeds"), F.count_if(F.col("path_len") >= max_hops).alias("cut")
     )
 
 
-def _deep(spark, sf_dir, eps: list[float], damped: bool, max_hops: int) -> DataFrame:
+def _reach(spark, sf_dir, damped: bool, eps: list[float], n: int) -> DataFrame:
     e = event_edges(spark, sf_dir)
-    seeds = event_nodes(spark, sf_dir).join(e.select(F.col("src").alias("doc")), "doc", "left_semi").orderBy(F.md5(F.concat(F.lit("s"), F.col("doc").cast("string")))).limit(SEEDS)
-    return reach_table(e, seeds, eps, damped, max_hops)
+    seeds = event_nodes(spark, sf_dir).join(e.select(F.col("src").alias("doc")), "doc", "left_semi").orderBy(F.md5(F.concat(F.lit("s"), F.col("doc").cast("string")))).limit(n)
+    return reach_table(e, seeds, eps, damped).select("eps_ppm", q("path_len"), q("coverage"), "longest", "seeds")
 
 
-@query("insert_reach_deep")
-def insert_reach_deep(spark, sf_dir):
-    """Reach of damped inserts down to 1e-5, with a bound on hops that does not bind."""
-    return _deep(spark, sf_dir, [*REACH_EPS, 1e-4, 1e-5], True, 1000)
+@query("insert_reach", s_reach_table(True, REACH_EPS, SEEDS))
+def insert_reach(spark, sf_dir):
+    """1000 inserts, damped, each followed until all differences are within the threshold."""
+    return _reach(spark, sf_dir, True, REACH_EPS, SEEDS)
+
 
+@query("insert_reach_undamped", s_reach_table(False, REACH_EPS[:4], SEEDS))
+def insert_reach_undamped(spark, sf_dir):
+    """Undamped differences end only where documents without out-links take them up; no bound on hops cuts them."""
+    return _reach(spark, sf_dir, False, REACH_EPS[:4], SEEDS)
 
-@query("insert_reach_undamped_deep")
+
+@query("insert_reach_undamped_deep", s_reach_table(False, REACH_EPS[:5], FEW))
 def insert_reach_undamped_deep(spark, sf_dir):
-    """Reach of undamped inserts; ``cut`` counts the seeds that reach the bound on hops."""
-    return _deep(spark, sf_dir, REACH_EPS, False, 400)
+    """Down to 1e-4 paths have hundreds of hops, hence fewer seeds."""
+    return _reach(spark, sf_dir, False, REACH_EPS[:5], FEW)
 
 
 def _fixture(spark, links: list[tuple[int, int]]) -> tuple[DataFrame, DataFrame]:
@@ -283,7 +321,7 @@ def _chosen(spark, sf_dir, n: int = 10) -> DataFrame:
 
 
 def _page_exact(spark, sf_dir) -> DataFrame:
-    return memo(spark, sf_dir, "exact-pages", lambda: sync.sync_rank(page_edges(spark, sf_dir), page_nodes(spark, sf_dir), tol=1e-10, max_passes=200))
+    return memo(spark, sf_dir, "exact-pages", lambda: sync.sync_rank(page_edges(spark, sf_dir), page_nodes(spark, sf_dir), max_passes=EXACT, cut_every=10))
 
 
 CUT_EPS = 1e-3
@@ -319,23 +357,42 @@ def delete_rescaled(spark, sf_dir):
     return ranks.select("doc", q("rank"))
 
 
-@query("insert_equals_recompute", "SELECT true AS ok")
+CASCADE_EPS = 1e-9
+
+
+def s_page_exact(more_nodes: str = "", more_edges: str = "", gone: str = "SELECT NULL::BIGINT AS doc WHERE false") -> str:
+    """Exact ranks of the page graph after a change, computed anew."""
+    changed = S_PAGES.replace("nodes AS MATERIALIZED", "nodes0 AS MATERIALIZED").replace("edges AS MATERIALIZED", "edges0 AS MATERIALIZED")
+    return f"""WITH RECURSIVE {changed}, chosen AS MATERIALIZED (SELECT doc FROM nodes0 ORDER BY md5(concat('d', doc::VARCHAR)) LIMIT 3), gone AS MATERIALIZED ({gone}),
+    nodes AS MATERIALIZED (SELECT doc FROM nodes0 WHERE doc NOT IN (SELECT doc FROM gone) {more_nodes}),
+    links AS MATERIALIZED (SELECT src, dst FROM edges0 WHERE src NOT IN (SELECT doc FROM gone) AND dst NOT IN (SELECT doc FROM gone) {more_edges}),
+    edges AS MATERIALIZED (SELECT src, dst, count(*) OVER (PARTITION BY src) AS out_n FROM links), {s_ranks(EXACT)}
+    SELECT doc, {sq('rank', '1e4')} AS rank_q FROM r WHERE pass = {EXACT}"""
+
+
+@query("insert_equals_recompute", s_page_exact("UNION ALL SELECT 10000000 + n FROM range(10) t(n)", "UNION ALL SELECT 10000000 + n, doc FROM range(10) t(n), chosen"))
 def insert_equals_recompute(spark, sf_dir):
-    """Inserting ten documents in one go equals a recompute on the larger graph."""
-    e, n = page_edges(spark, sf_dir), page_nodes(spark, sf_dir)
+    """Ranks after ten documents were inserted in one go; the SQL computes the larger graph anew."""
     new = spark.range(10).select((F.lit(10_000_000) + F.col("id")).alias("doc"))
     links = new.join(_chosen(spark, sf_dir, 3).withColumnRenamed("doc", "dst")).select(F.col("doc").alias("src"), "dst")
-    ranks, grown, _ = edits.insert_documents(_page_exact(spark, sf_dir), e, links, new, eps=1e-6)
-    again = sync.sync_rank(grown, n.unionAll(new), tol=1e-7, max_passes=200).select("doc", F.col("rank").alias("again"))
-    return ranks.join(again, "doc", "full").agg((F.max(F.abs(F.col("rank") - F.col("again"))) < 1e-3).alias("ok"))
+    ranks, _, _ = edits.insert_documents(_page_exact(spark, sf_dir), page_edges(spark, sf_dir), links, new, eps=CASCADE_EPS)
+    return ranks.select("doc", q("rank", scale=1e4))
 
 
-@query("delete_equals_recompute", "SELECT true AS ok")
+@query("delete_equals_recompute", s_page_exact(gone="SELECT doc FROM nodes0 ORDER BY md5(concat('d', doc::VARCHAR)) LIMIT 10"))
 def delete_equals_recompute(spark, sf_dir):
-    gone = _chosen(spark, sf_dir)
-    ranks, left, _ = edits.delete_documents(_page_exact(spark, sf_dir), page_edges(spark, sf_dir), gone, eps=1e-6, rescale_in_links=True)
-    again = sync.sync_rank(left, page_nodes(spark, sf_dir).join(gone, "doc", "left_anti"), tol=1e-7, max_passes=200).select("doc", F.col("rank").alias("again"))
-    return ranks.join(again, "doc", "full").agg((F.max(F.abs(F.col("rank") - F.col("again"))) < 1e-3).alias("ok"))
+    """Ranks after ten documents were deleted and their in-links' shares spread anew; the SQL computes the residual graph."""
+    ranks, _, _ = edits.delete_documents(_page_exact(spark, sf_dir), page_edges(spark, sf_dir), _chosen(spark, sf_dir), eps=CASCADE_EPS, rescale_in_links=True)
+    return ranks.select("doc", q("rank", scale=1e4))
+
+
+@query("delete_then_insert_ranks", s_page_exact())
+def delete_then_insert_ranks(spark, sf_dir):
+    """Ten documents go and come back with their links: all ranks are what they were."""
+    e, gone = page_edges(spark, sf_dir), _chosen(spark, sf_dir)
+    left, _, _ = edits.delete_documents(_page_exact(spark, sf_dir), e, gone, eps=CASCADE_EPS)
+    ranks, _ = edits.reinsert_documents(snapshot(left, "left"), e, gone, eps=CASCADE_EPS)
+    return ranks.select("doc", q("rank", scale=1e4))
 
 
 @query("bulk_peer_leave", s_delete(f"SELECT doc FROM nodes WHERE {s_peer('doc', 50)} = 7", "out_n", ""))
@@ -357,9 +414,14 @@ def block_rank(spark, sf_dir):
     return ranks.select("doc", q("rank", scale=1e3))
 
 
-@query("surfer_rank")
+_go, _to = (s_unit(f"concat('1{t}', (k + 1)::VARCHAR, '/', start::VARCHAR, '/', walk::VARCHAR)") for t in ("go", "to"))
+
+
+@query("surfer_rank", f"""WITH RECURSIVE {S_PAGES}, numbered AS MATERIALIZED (SELECT src, dst, out_n, row_number() OVER (PARTITION BY src ORDER BY dst) - 1 AS slot FROM edges),
+    w AS (SELECT doc AS start, walk, 0 AS k, doc FROM nodes, range(1, 41) t(walk) UNION ALL SELECT start, walk, k + 1, dst FROM w JOIN numbered ON src = doc AND slot = CAST(floor({_to} * out_n) AS BIGINT) WHERE {_go} < 0.85::DOUBLE)
+    SELECT nodes.doc, {sq('count(start) * (0.15::DOUBLE / 40)')} AS rank_q FROM nodes LEFT JOIN w USING (doc) GROUP BY nodes.doc""")
 def surfer_rank(spark, sf_dir):
-    return variants.surfer_rank(page_edges(spark, sf_dir), page_nodes(spark, sf_dir), walks=40)
+    return variants.surfer_rank(page_edges(spark, sf_dir), page_nodes(spark, sf_dir), walks=40).select("doc", q("rank"))
 
 
 @query("chaotic_solve", s_final(S_PAGES, 120).replace(sq("rank"), sq("rank", "1e3")).replace("SELECT doc,", "SELECT doc AS row,").replace("rank_q", "x_q"))
@@ -454,41 +516,54 @@ def approx_error_profile(spark, sf_dir):
     return measures.error_profile(measures.relative_error(ranks, _exact(spark, sf_dir), ("eps_ppm",)), ("eps_ppm",), approximate=True)
 
 
-@query("rank_agreement")
+def s_order(rows: str) -> str:
+    """Mean positions of the log-rank buckets of ``rows(doc, rank)``."""
+    return f"(SELECT doc, avg(k) OVER (PARTITION BY b) AS at FROM (SELECT doc, b, row_number() OVER (ORDER BY b) AS k FROM (SELECT doc, floor(ln(greatest(rank, 1e-12::DOUBLE)) * 1000) AS b FROM {rows})))"
+
+
+@query("rank_agreement", f"""WITH RECURSIVE {S_EVENTS}, {_S_EXACT}, {s_chaotic([1e-2], 160)}, a AS MATERIALIZED (SELECT doc, {sq('rank')} / 1e6::DOUBLE AS rank FROM c JOIN stop USING (eps, pass)),
+    b AS MATERIALIZED (SELECT doc, {sq('rank')} / 1e6::DOUBLE AS rank FROM x WHERE pass = {EXACT})
+    SELECT (SELECT count(*) / 100::DOUBLE FROM (SELECT doc FROM a ORDER BY rank DESC, doc LIMIT 100) JOIN (SELECT doc FROM b ORDER BY rank DESC, doc LIMIT 100) USING (doc)) AS overlap,
+        (SELECT {sq('corr(p.at, o.at)')} FROM {s_order('a')} p JOIN {s_order('b')} o USING (doc)) AS corr_q""")
 def rank_agreement(spark, sf_dir):
     """Overlap of the best 100 documents with the exact ones, and correlation of the orders, at threshold 1e-2."""
     ranks, _ = _sweep(spark, sf_dir)
-    a, b = ranks.where("eps_ppm = 10000").select("doc", "rank"), _exact(spark, sf_dir)
-    return measures.topk_overlap(a, b, 100).join(measures.rank_correlation(a, b))
+    rounded = (quantise(F.col("rank")) / F.lit(1e6)).alias("rank")
+    a, b = ranks.where("eps_ppm = 10000").select("doc", rounded), _exact(spark, sf_dir).select("doc", rounded)
+    return measures.topk_overlap(a, b, 100).join(measures.rank_correlation(a, b)).select("overlap", q("corr"))
 
 
-@query("mass_identity", "SELECT true AS ok")
+@query("mass_identity", f"""WITH RECURSIVE {S_EVENTS}, {_S_EXACT}, p AS (SELECT doc, rank FROM x WHERE pass = {EXACT})
+    SELECT count(*) AS n, {sq('sum(rank)', '1e3')} AS mass_q, {sq('0.15::DOUBLE * count(*) + 0.85::DOUBLE * sum(rank) FILTER (doc IN (SELECT src FROM edges))', '1e3')} AS due_q FROM p""")
 def mass_identity(spark, sf_dir):
     """At the fixed point the mass of all ranks equals ``(1-d) n`` plus what documents with out-links pass on."""
-    got = sync.rank_mass(_exact(spark, sf_dir), event_edges(spark, sf_dir))
-    return got.select((F.abs(F.col("mass") - F.col("due")) < F.col("n") * 1e-7).alias("ok"))
+    return sync.rank_mass(_exact(spark, sf_dir), event_edges(spark, sf_dir)).select("n", q("mass", scale=1e3), q("due", scale=1e3))
 
 
-@query("summary_table", "SELECT * FROM (VALUES ('convergence', true), ('quality', true), ('messages', true), ('inserts', true)) t(property, ok)")
+@query("summary_table", f"""WITH RECURSIVE {S_QUALITY}, {S_CROSS}, {s_reach(True, REACH_EPS[:4], SEEDS)},
+    sent AS (SELECT eps, sum(cross_out) FILTER (active) AS m FROM c JOIN crossing USING (doc) GROUP BY eps),
+    steps AS (SELECT m - lag(m) OVER (ORDER BY eps DESC) AS step FROM sent WHERE eps < 0.2::DOUBLE),
+    paths AS (SELECT eps, avg(path_len) AS p FROM (SELECT eps, seed, max(hop) AS path_len FROM h GROUP BY eps, seed) GROUP BY eps)
+    SELECT 'convergence' AS property, (SELECT max(pass) FROM stop WHERE eps = 1e-4::DOUBLE) < 200 AS ok UNION ALL SELECT 'quality', (SELECT max(err) FROM err WHERE eps_ppm = 1000) < 0.01
+    UNION ALL SELECT 'messages', (SELECT max(step) < 3 * min(step) FROM steps) UNION ALL SELECT 'inserts', (SELECT max(p) FROM paths) < 40""")
 def summary_table(spark, sf_dir):
     """The claims of the summary as measured flags."""
     ranks, log = _sweep(spark, sf_dir)
-    passes = {r.eps_ppm: r.p for r in log.groupBy("eps_ppm").agg(F.max("pass").alias("p")).collect()}
-    msgs = {r.eps_ppm: r.m for r in log.groupBy("eps_ppm").agg(F.sum("cross_msgs").alias("m")).collect()}
+    per = log.groupBy("eps_ppm").agg(F.max("pass").alias("p"), F.sum("cross_msgs").alias("m")).collect()  # a row for each threshold
+    passes, msgs = {r.eps_ppm: r.p for r in per}, {r.eps_ppm: r.m for r in per}
     worst = measures.relative_error(ranks.where("eps_ppm = 1000"), _exact(spark, sf_dir)).agg(F.max("err")).first()[0]
-    per = insert_reach(spark, sf_dir).collect()
-    longest = max(r.path_len_q for r in per if r.eps_ppm >= 1000) / 1e6
+    longest = max(r.path_len_q for r in _reach(spark, sf_dir, True, REACH_EPS[:4], SEEDS).collect()) / 1e6
     steps = [msgs[b] - msgs[a] for a, b in zip((100000, 10000, 1000, 100, 10), (10000, 1000, 100, 10, 1), strict=True)]
     rows = [
         ("convergence", passes[100] < 200),
         ("quality", worst < 0.01),
-        ("messages", max(steps) < 3 * max(1, min(steps))),  # logarithmic: equal steps per decade
+        ("messages", max(steps) < 3 * min(steps)),  # logarithmic: equal steps per decade
         ("inserts", longest < 40),
     ]
     return spark.createDataFrame(rows, "property string, ok boolean")
 
 
-@query("udtf_walk")
+@query("udtf_walk", "WITH RECURSIVE n AS (SELECT count(*) AS n FROM part), w AS (SELECT seed::BIGINT AS seed, 0 AS step, seed::BIGINT AS doc FROM (VALUES (1), (2), (3)) t(seed) UNION ALL SELECT seed, step + 1, (doc * 7919 + 1) % n FROM w, n WHERE step < 9) SELECT * FROM w")
 def udtf_walk(spark, sf_dir):
     """A deterministic walk over a ring of documents as a table function."""
     from pyspark.sql.functions import udtf

@@ -30,10 +30,24 @@ def new_path(spark: SparkSession, tag: str) -> str:
 
 
 def snapshot(df: DataFrame, tag: str) -> DataFrame:
-    """Write ``df`` once and read it back."""
+    """Write ``df`` once and read it back; ``discard`` deletes it again."""
     path = new_path(df.sparkSession, tag)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out.snapshot_path = path
+    return out
+
+
+def discard(df: DataFrame | None) -> None:
+    """Delete the folder of a snapshot that nothing reads any more."""
+    if df is not None:
+        delete_folders(df.sparkSession, [df.snapshot_path])
+
+
+def delete_folders(spark: SparkSession, paths: list[str]) -> None:
+    for p in paths:
+        path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(p)
+        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def colocate(df: DataFrame, *keys: str) -> DataFrame:

@@ -5,6 +5,7 @@ from pyspark.sql import functions as F
 
 from rankmesh.operators import edits, graph, measures, search, sync, variants
 from rankmesh.operators.chaotic import Run, chaotic_rank, chaotic_solve, present_peers, with_peers
+from rankmesh.sources.durable import colocate
 
 D = 0.85
 
@@ -228,24 +229,77 @@ def test_reach_says_when_the_bound_cuts(spark):
 
     chain, ring = [(k, k + 1) for k in range(50)], [(100, 101), (101, 100)]
     seeds = spark.createDataFrame([(0,), (100,)], "doc long")
-    got = reach_table(edges_of(spark, chain + ring), seeds, [1e-3], False, 60).first()
+    got = reach_table(edges_of(spark, chain + ring), seeds, [1e-3], False, 60, allow_cut=True).first()
     assert (got.seeds, got.cut, got.path_len) == (2, 1, 55.0)  # the chain ends after 50 hops, the ring never
 
 
-def test_pass_queries_run_at_the_printed_threshold(spark, monkeypatch):
-    from rankmesh.queries import ranks
+def test_loops_raise_at_their_bounds(spark):
+    ring = edges_of(spark, [(100, 101), (101, 100)])
+    seeds = spark.createDataFrame([(100,)], "doc long")
+    with pytest.raises(RuntimeError, match="still move"):
+        edits.insert_reach(ring, seeds, [1e-3], damped=False, max_hops=30)
+    e = edges_of(spark, SMALL)
+    n = graph.nodes_of(e)
+    with pytest.raises(RuntimeError, match="did not settle"):
+        chaotic_rank(e, n, 1e-6, peers=3, max_passes=3)
+    assert chaotic_rank(e, n, 1e-6, peers=3, max_passes=3, allow_cut=True).cut == {0}
+    with pytest.raises(RuntimeError, match="did not settle"):
+        sync.sync_rank(e, n, tol=1e-9, max_passes=5)
+    with pytest.raises(RuntimeError, match="still move"):
+        variants.surfer_rank(e, n, walks=5, max_steps=1)
+
+
+@pytest.mark.parametrize("options", [{}, {"error_mode": "absolute", "compare_to": "shown"}, {"visibility": "actual"}, {"presence": 0.5}, {"p_deliver": 0.7}])
+def test_sparse_passes_equal_full_ones(spark, options):
+    nodes = spark.range(60).select(F.col("id").alias("doc"))
+    e = graph.clean_links(graph.powerlaw_links(nodes, 60, density=2.0))
+    options = dict(options)
+    presence = options.pop("presence", 1.0)
+    runs = [Run(0, 5e-1, presence), Run(1, 2e-1, presence)]
+    plain, sparse = (chaotic_rank(e, nodes, runs, peers=3, max_passes=600, **options, **way) for way in ({"chain": 1, "sparse_below": 0.0}, {"chain": 3, "sparse_from": 0, "sparse_below": 0.9}))
+    assert plain.passes == sparse.passes
+    ranks = lambda g: {(r.run, r.doc): r["rank"] for r in g.ranks.collect()}
+    assert ranks(sparse) == pytest.approx(ranks(plain), rel=1e-12)
+    log = lambda g: sorted((r.run, r["pass"], r.frontier, r.cross_msgs, r.local_updates, r.queued) for r in g.pass_log.collect())
+    assert log(sparse) == log(plain)
+
+
+def test_sparse_passes_write_what_they_touch(spark, monkeypatch):
+    """Rows written per pass fall with the frontier."""
+    from rankmesh.operators import chaotic
+
+    wrote, write = [], chaotic._Changes.write
+
+    def counted(self, rows, at):
+        write(self, rows, at)
+        wrote.append(spark.read.parquet(self.paths[-1]).count())
+
+    monkeypatch.setattr(chaotic._Changes, "write", counted)
+    nodes = spark.range(500).select(F.col("id").alias("doc"))
+    e = graph.clean_links(graph.powerlaw_links(nodes, 500, density=2.0))
+    got = chaotic_rank(e, nodes, 1e-3, peers=10, sparse_from=0, sparse_below=0.95, chain=1)
+    front = [r.frontier for r in got.pass_log.orderBy("pass").collect()]
+    assert len(wrote) > 5 and wrote[-1] < wrote[1] / 4 and front[-1] == 0
+
+
+def test_a_deleted_document_that_returns_restores_all_ranks(spark):
+    e = edges_of(spark, SMALL)
+    n = graph.nodes_of(e)
+    start = sync.sync_rank(e, n, tol=1e-12, max_passes=400)
+    gone = spark.createDataFrame([(3,), (5,)], "doc long")
+    left, _, _ = edits.delete_documents(start, e, gone, eps=1e-10)
+    back, _ = edits.reinsert_documents(left, e, gone, eps=1e-10)
+    want = {r.doc: r["rank"] for r in start.collect()}
+    assert {r.doc: r["rank"] for r in back.collect()} == pytest.approx(want, abs=1e-7) and 3 not in {r.doc for r in left.collect()}
 
-    sf, seen, solve = "/root/testdata/sf0.001", [], ranks.chaotic_rank
 
-    def short(e, n, runs, max_passes):
-        seen.append((n.count(), {r.eps for r in (runs if isinstance(runs, list) else [runs])}))
-        return solve(e, n, runs, max_passes=2)
+def test_rank_correlation_is_that_of_positions(spark):
+    import pandas as pd
 
-    monkeypatch.setattr(ranks, "chaotic_rank", short)
-    rows = ranks.passes_by_size_presence(spark, sf).collect()
-    ranks.churn_queue(spark, sf)
-    assert [eps for _, eps in seen] == [{1e-4}] * 3 and seen[0] == seen[2] and seen[0][0] == ranks.event_nodes(spark, sf).count()
-    assert {r.graph for r in rows} == {"events", "parts"}
+    rows = [(i, float(1 + (i * 37) % 50), float(1 + (i * 11) % 13)) for i in range(200)]
+    a, b = (spark.createDataFrame([(r[0], r[k]) for r in rows], "doc long, rank double") for k in (1, 2))
+    want = pd.Series([r[1] for r in rows]).rank().corr(pd.Series([r[2] for r in rows]).rank())
+    assert measures.rank_correlation(a, b).first()["corr"] == pytest.approx(want)
 
 
 def test_bloom_search_of_the_whole_workload(spark):
@@ -266,8 +320,30 @@ def test_streamed_deletes_are_all_applied(spark):
     assert left == pages - gone and len(pages & gone) > 6
 
 
-def test_pass_plan_has_one_exchange_and_no_python(spark):
+@pytest.mark.parametrize("passes", [1, 2, 5])
+def test_plan_of_chained_passes_is_linear(spark, passes):
     e = edges_of(spark, SMALL)
-    ranks = graph.nodes_of(e).withColumn("rank", F.lit(1.0))
-    plan = sync.rank_step(ranks, e)._jdf.queryExecution().optimizedPlan().toString()
-    assert "Cartesian" not in plan and "Python" not in plan and plan.count("Join Inner") == 2  # out-counts and shares
+    nodes = spark.createDataFrame(graph.nodes_of(e).collect(), "doc long")
+    links = colocate(sync.step_links(e, nodes), "src")
+    ranks = nodes.withColumn("rank", F.lit(1.0))
+    for _ in range(passes):
+        ranks = sync.rank_step(ranks, links)
+    plan = ranks._jdf.queryExecution()
+    logical = outside_of_cache(plan.optimizedPlan().toString())
+    assert "Cartesian" not in logical and "Python" not in logical and logical.count("Join Inner") == logical.count("Aggregate") == passes
+    ranks.collect()
+    # one exchange for the starting ranks, and one for the shares of each pass; the links are read in place
+    assert outside_of_cache(plan.executedPlan().toString().split("== Initial Plan ==")[0]).count("Exchange hashpartitioning") <= passes + 1
+    links.unpersist()
+
+
+def outside_of_cache(plan: str) -> str:
+    """A plan without what stands below its cached tables."""
+    out, cached = [], None
+    for line in plan.split("\n"):
+        depth = len(line) - len(line.lstrip(" :+-*("))
+        if cached is not None and depth > cached:
+            continue
+        cached = depth if "InMemoryRelation" in line else None
+        out.append(line)
+    return "\n".join(out)
