@@ -8,7 +8,8 @@ from pyspark.sql import functions as F
 
 from rankmesh.functions.expr import hash_peer
 from rankmesh.operators import measures, search, text
-from rankmesh.queries.common import S_DOCS, doc_edges, doc_ranks, memo, q, query, s_hash, s_peer, s_ranks, sq
+from rankmesh.operators.chaotic import chaotic_rank
+from rankmesh.queries.common import S_CROSS, S_DOCS, doc_edges, doc_nodes, doc_ranks, memo, q, query, s_chaotic, s_hash, s_peer, s_ranks, sq
 from rankmesh.sources.tables import table
 
 _STOP = ", ".join(f"'{w}'" for w in text.STOPWORDS)
@@ -289,13 +290,16 @@ def vector_routed(spark, sf_dir):
     return found.join(visited.groupBy("qid").agg(F.count("*").alias("peers")), "qid")
 
 
-S_CRAWL = f"WITH {S_DOCS} SELECT 'full_crawl' AS plan, CAST((SELECT sum(n_chars) FROM documents) AS BIGINT) AS bytes UNION ALL SELECT 'page_crawl', CAST((SELECT sum(strlen(html)) FROM pages) AS BIGINT) UNION ALL SELECT 'link_crawl', CAST((SELECT count(*) * 32 + count(DISTINCT src) * 24 FROM edges) AS BIGINT) UNION ALL SELECT 'messages', CAST((SELECT count(*) * 10 * 24 FROM documents) AS BIGINT)"
+S_CRAWL = f"WITH RECURSIVE {S_DOCS}, {S_CROSS}, {s_chaotic([1e-3], 160)} SELECT 'full_crawl' AS plan, CAST((SELECT sum(n_chars) FROM documents) AS BIGINT) AS bytes UNION ALL SELECT 'page_crawl', CAST((SELECT sum(strlen(html)) FROM pages) AS BIGINT) UNION ALL SELECT 'link_crawl', CAST((SELECT count(*) * 32 + count(DISTINCT src) * 24 FROM edges) AS BIGINT) UNION ALL SELECT 'messages', CAST((SELECT 24 * sum(cross_out) FROM c JOIN crossing USING (doc) WHERE active) AS BIGINT)"
 
 
 @query("crawl_cost", S_CRAWL)
 def crawl_cost(spark, sf_dir):
-    docs = table(spark, sf_dir, "documents")
-    return measures.crawl_cost(docs, table(spark, sf_dir, "pages"), doc_edges(spark, sf_dir), update_messages=docs.count() * 10)
+    """Bytes of crawls beside those of the messages that ranking the documents on 500 peers at 1e-3 has sent."""
+    e = doc_edges(spark, sf_dir)
+    log = memo(spark, sf_dir, "docs-log", lambda: chaotic_rank(e, doc_nodes(spark, sf_dir), 1e-3).pass_log)
+    sent = log.agg(F.sum("cross_msgs")).first()[0] or 0
+    return measures.crawl_cost(table(spark, sf_dir, "documents"), table(spark, sf_dir, "pages"), e, update_messages=sent)
 
 
 @query("index_update_messages", f"WITH {S_COUNTS} SELECT count(DISTINCT doc) AS docs, count(*) AS messages FROM counts")

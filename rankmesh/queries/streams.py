@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 from rankmesh.operators import edits as cascades
 from rankmesh.operators import graph, sync
 from rankmesh.queries.common import S_PAGES, S_PARTS, page_edges, page_nodes, part_edges, part_nodes, q, query, s_ranks, sq
-from rankmesh.queries.ranks import _page_exact
+from rankmesh.queries.ranks import CASCADE_EPS, _page_exact, s_page_exact
 from rankmesh.sources.durable import snapshot
 from rankmesh.sources.tables import table
 from rankmesh.streaming import edits
@@ -80,10 +80,11 @@ def edits_dedup(spark, sf_dir):
     return edits.run_to_table(edits.deduplicated(twice), "dedup").groupBy("op").agg(F.count("*").alias("n"))
 
 
-@query("edits_late")
+@query("edits_late", f"""WITH {S_EDITS}, w AS (SELECT date_trunc('hour', ts) AS h, op, count(*) AS n FROM edits GROUP BY ALL)
+    SELECT CAST(epoch(h) AS BIGINT) AS window_start, op, n FROM w WHERE h + INTERVAL 1 HOUR <= (SELECT max(ts) FROM edits) - INTERVAL 1 HOUR""")
 def edits_late(spark, sf_dir):
     """Windows in append mode: only windows that the watermark has closed come out."""
-    return edits.run_to_table(edits.tumbling(_stream(spark, sf_dir)), "late")
+    return _seconds(edits.run_to_table(edits.tumbling(_stream(spark, sf_dir)), "late"), "window_start")
 
 
 @query("edits_with_ranks", f"WITH RECURSIVE {S_PARTS}, {s_ranks(20)}, {S_EDITS} SELECT edit_id, {sq('rank')} AS rank_q FROM edits LEFT JOIN (SELECT doc, rank FROM r WHERE pass = 20) k USING (doc)")
@@ -110,27 +111,21 @@ def stream_rank_pages(spark, sf_dir):
 
 
 def incremental_ranks(spark, sf_dir):
-    """Ranks after all deletes of the stream, applied batch by batch."""
+    """Ranks after all deletes of the stream, applied batch by batch, each within ``eps`` of its end."""
     held = {"ranks": _page_exact(spark, sf_dir), "edges": page_edges(spark, sf_dir), "done": -1}
 
     def apply(batch, batch_id):
         if batch_id <= held["done"]:
             return
         gone = batch.where("op = 'delete'").select("doc").distinct().join(held["ranks"], "doc", "left_semi").select("doc")
-        ranks, edges, _ = cascades.delete_documents(held["ranks"], held["edges"], gone, eps=1e-6, rescale_in_links=True)
+        ranks, edges, _ = cascades.delete_documents(held["ranks"], held["edges"], gone, eps=CASCADE_EPS, rescale_in_links=True)
         held.update(ranks=snapshot(ranks, "ranks"), edges=snapshot(edges, "edges"), done=batch_id)
 
     edits.apply_in_batches(_stream(spark, sf_dir), "parts", apply)
     return held["ranks"]
 
 
-@query("stream_incremental", "SELECT true AS ok")
+@query("stream_incremental", s_page_exact(gone=f"SELECT DISTINCT user_id::BIGINT AS doc FROM events WHERE {S_OP} = 'delete' AND user_id IS NOT NULL"))
 def stream_incremental(spark, sf_dir):
-    """Deletes that arrive as a stream, applied batch by batch, equal one recompute without the deleted documents."""
-    n = page_nodes(spark, sf_dir)
-    gone = _batch(spark, sf_dir).where("op = 'delete'").select("doc").distinct()
-    left = n.join(gone, "doc", "left_anti")
-    links = page_edges(spark, sf_dir).select("src", "dst")
-    again = sync.sync_rank(graph.clean_links(links, left), left, tol=1e-7, max_passes=200).select("doc", F.col("rank").alias("again"))
-    both = incremental_ranks(spark, sf_dir).join(again, "doc", "full")
-    return both.agg(F.bool_and(F.coalesce(F.abs(F.col("rank") - F.col("again")) < 1e-3, F.lit(False))).alias("ok"))
+    """Ranks after deletes that arrive as a stream and are applied batch by batch; the SQL computes the pages that are left anew."""
+    return incremental_ranks(spark, sf_dir).select("doc", q("rank", scale=1e4))

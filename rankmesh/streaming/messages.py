@@ -7,6 +7,8 @@ changes nothing. Links are kept as state of their source as well, sent once in t
 
 from __future__ import annotations
 
+import time
+
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -45,37 +47,40 @@ def _on_messages(eps: float, d: float, initial: float):
     return update
 
 
-def stream_rank(spark: SparkSession, edges: DataFrame, nodes: DataFrame, eps: float = 1e-3, d: float = DAMPING, initial_rank: float = 1.0, max_seconds: int = 240) -> DataFrame:
+def stream_rank(spark: SparkSession, edges: DataFrame, nodes: DataFrame, eps: float = 1e-3, d: float = DAMPING, initial_rank: float = 1.0, max_seconds: int = 1800) -> DataFrame:
     """Ranks from a self-feeding streaming query: ``ranks(doc, rank)``, the last value each document computed.
 
-    The opening messages tell each document its out-links and the common starting value of its in-links.
+    The opening messages tell each document its out-links and the common starting value of its in-links. A query that is not quiet after ``max_seconds`` is an error.
     """
     root = new_path(spark, "messages")
     inbox, results = f"{root}/inbox", f"{root}/ranks"
     links = edges.select(F.lit(0).alias("kind"), F.col("src").alias("doc"), F.col("dst").alias("other"), F.lit(0.0).alias("value"))
     lone = nodes.select(F.lit(0).alias("kind"), "doc", F.lit(-1).cast("long").alias("other"), F.lit(0.0).alias("value"))
     opening = edges.select(F.lit(1).alias("kind"), F.col("dst").alias("doc"), F.col("src").alias("other"), (F.lit(float(initial_rank)) / F.col("out_n")).alias("value"))
-    links.unionAll(lone).unionAll(opening).coalesce(1).write.parquet(inbox)
+    links.unionAll(lone).unionAll(opening).write.parquet(inbox)
     source = spark.readStream.schema(MESSAGE).option("latestFirst", "false").parquet(inbox)
     replies = source.groupBy("doc").applyInPandasWithState(_on_messages(eps, d, initial_rank), MESSAGE, "rank double, links array<long>, srcs array<long>, shares array<double>", "append", "NoTimeout")
 
+    sent = [0]  # batches that had something to say
+
     def deliver(batch: DataFrame, batch_id: int) -> None:
         batch.persist()
         batch.where("kind = 2").select("doc", F.col("value").alias("rank"), F.lit(batch_id).alias("batch")).write.mode("overwrite").parquet(f"{results}/batch={batch_id}")
         said = batch.where("kind = 1")
         if not said.isEmpty():
-            said.coalesce(1).write.mode("append").parquet(inbox)
+            said.write.mode("append").parquet(inbox)
+            sent[0] += 1
         batch.unpersist()
 
     query = replies.writeStream.outputMode("append").option("checkpointLocation", f"{root}/checkpoint").foreachBatch(deliver).start()
     try:
-        waited, idle = 0.0, 0  # the folder has settled once a drained query finds nothing new
-        while waited < max_seconds and idle < 1:
-            query.processAllAvailable()
-            before = spark.read.parquet(inbox).count()
+        ends, said = time.monotonic() + max_seconds, True
+        while said:  # the folder has settled once a drained query has said nothing new
+            before = sent[0]
             query.processAllAvailable()
-            idle = idle + 1 if spark.read.parquet(inbox).count() == before else 0
-            waited += 1
+            said = sent[0] != before
+            if said and time.monotonic() > ends:
+                raise RuntimeError(f"messages did not settle within {max_seconds} seconds")
     finally:
         query.stop()
     seen = spark.read.schema("doc long, rank double, batch int").parquet(results)
