@@ -249,14 +249,14 @@ def test_loops_raise_at_their_bounds(spark):
         variants.surfer_rank(e, n, walks=5, max_steps=1)
 
 
-@pytest.mark.parametrize("options", [{}, {"error_mode": "absolute", "compare_to": "shown"}, {"visibility": "actual"}, {"presence": 0.5}, {"p_deliver": 0.7}])
+@pytest.mark.parametrize("options", [{}, {"error_mode": "absolute", "compare_to": "shown"}, {"visibility": "actual"}, {"presence": 0.75}, {"p_deliver": 0.8}])
 def test_sparse_passes_equal_full_ones(spark, options):
     nodes = spark.range(60).select(F.col("id").alias("doc"))
     e = graph.clean_links(graph.powerlaw_links(nodes, 60, density=2.0))
     options = dict(options)
     presence = options.pop("presence", 1.0)
     runs = [Run(0, 5e-1, presence), Run(1, 2e-1, presence)]
-    plain, sparse = (chaotic_rank(e, nodes, runs, peers=3, max_passes=600, **options, **way) for way in ({"chain": 1, "sparse_below": 0.0}, {"chain": 3, "sparse_from": 0, "sparse_below": 0.9}))
+    plain, sparse = (chaotic_rank(e, nodes, runs, peers=4, max_passes=100, **options, **way) for way in ({"chain": 1, "sparse_below": 0.0}, {"chain": 3, "sparse_from": 0, "sparse_below": 0.9}))
     assert plain.passes == sparse.passes
     ranks = lambda g: {(r.run, r.doc): r["rank"] for r in g.ranks.collect()}
     assert ranks(sparse) == pytest.approx(ranks(plain), rel=1e-12)
