@@ -121,11 +121,17 @@ def index_messages(postings: DataFrame) -> DataFrame:
     return postings.agg(F.countDistinct("doc").alias("docs"), F.count("*").alias("messages"))
 
 
-def crawl_cost(documents: DataFrame, pages: DataFrame, edges: DataFrame, update_messages: int, id_bytes: int = 16, value_bytes: int = 8) -> DataFrame:
-    """Bytes of the ways to rank: fetch all bodies; fetch links and give ranks back; peers exchange messages."""
+def crawl_cost(documents: DataFrame, pages: DataFrame, edges: DataFrame, update_messages: int, edits: DataFrame | None = None, id_bytes: int = 16, value_bytes: int = 8) -> DataFrame:
+    """Bytes of the ways to rank: fetch all bodies; fetch links and give ranks back; peers exchange messages. With ``edits(op)`` also those of one notice to a
+    ranking server for each insert and delete, which saves it a second crawl of links.
+    """
     full = documents.agg(F.sum("n_chars").alias("b")).select(F.lit("full_crawl").alias("plan"), F.col("b").cast("long").alias("bytes"))
     bodies = pages.agg(F.sum(F.octet_length("html")).alias("b")).select(F.lit("page_crawl").alias("plan"), F.col("b").cast("long").alias("bytes"))
     n = edges.agg(F.count("*").alias("e"), F.countDistinct("src").alias("s"))
     links = n.select(F.lit("link_crawl").alias("plan"), (F.col("e") * 2 * id_bytes + F.col("s") * (id_bytes + value_bytes)).cast("long").alias("bytes"))
     peers = n.select(F.lit("messages").alias("plan"), F.lit(update_messages * MESSAGE_BYTES).cast("long").alias("bytes"))
-    return full.unionAll(bodies).unionAll(links).unionAll(peers)
+    plans = full.unionAll(bodies).unionAll(links).unionAll(peers)
+    if edits is not None:
+        told = edits.agg(F.count_if(F.col("op").isin("insert", "delete")).alias("n"))
+        plans = plans.unionAll(told.select(F.lit("edit_notices").alias("plan"), (F.col("n") * MESSAGE_BYTES).cast("long").alias("bytes")))
+    return plans

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from rankmesh.functions.expr import QUANT_OFFSET, quantise
 from rankmesh.operators import graph, sync
+from rankmesh.operators.chaotic import chaotic_rank
 from rankmesh.sources.durable import snapshot
 from rankmesh.sources.tables import table
 
@@ -97,6 +98,20 @@ def doc_ranks(spark: SparkSession, sf_dir: str) -> DataFrame:
     return memo(spark, sf_dir, "r-docs", make)
 
 
+#: The search corpus is ranked by threshold-driven passes on so many peers.
+CORPUS_EPS, CORPUS_PEERS = 1e-3, 50
+
+
+def corpus_ranks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Threshold-driven ranks of the documents that the searches run on, quantised like ``doc_ranks``."""
+
+    def make():
+        r = chaotic_rank(doc_edges(spark, sf_dir), doc_nodes(spark, sf_dir), CORPUS_EPS, peers=CORPUS_PEERS).ranks
+        return r.select("doc", (quantise(F.col("rank")) / F.lit(1e6)).alias("rank"))
+
+    return memo(spark, sf_dir, "r-corpus", make)
+
+
 def event_ranks(spark: SparkSession, sf_dir: str) -> DataFrame:
     def make():
         r = sync.sync_rank(event_edges(spark, sf_dir), event_nodes(spark, sf_dir), max_passes=20)

@@ -9,14 +9,15 @@ from pyspark.sql import functions as F
 from rankmesh.functions.expr import hash_peer
 from rankmesh.operators import measures, search, text
 from rankmesh.operators.chaotic import chaotic_rank
-from rankmesh.queries.common import S_CROSS, S_DOCS, doc_edges, doc_nodes, doc_ranks, memo, q, query, s_chaotic, s_hash, s_peer, s_ranks, sq
+from rankmesh.queries.common import CORPUS_EPS, S_CROSS, S_DOCS, corpus_ranks, doc_edges, doc_nodes, memo, q, query, s_chaotic, s_hash, s_peer, sq
 from rankmesh.sources.tables import table
+from rankmesh.streaming.edits import parse_edits
 
 _STOP = ", ".join(f"'{w}'" for w in text.STOPWORDS)
 S_TOKENS = """toks AS (SELECT doc_id AS doc, unnest(regexp_split_to_array(lower(text), '[^\\p{L}\\p{N}]+')) AS term FROM documents)"""
 S_COUNTS = S_TOKENS + f", counts AS MATERIALIZED (SELECT term, doc, CAST(count(*) AS INTEGER) AS tf FROM toks WHERE term <> '' AND term NOT IN ({_STOP}) GROUP BY term, doc)"
 S_VOCAB = S_COUNTS + ", vocab AS MATERIALIZED (SELECT term, df, CAST(row_number() OVER (ORDER BY df DESC, term) AS INTEGER) AS pos FROM (SELECT term, count(*) AS df FROM counts GROUP BY term ORDER BY df DESC, term LIMIT 1880))"
-S_INDEX = f"{S_DOCS}, {s_ranks(20)}, {S_VOCAB}, rk AS MATERIALIZED (SELECT doc, {sq('rank')} AS rank_q FROM r WHERE pass = 20), post AS MATERIALIZED (SELECT term, doc, tf, rank_q FROM counts SEMI JOIN vocab USING (term) JOIN rk USING (doc))"
+S_INDEX = f"{S_DOCS}, {s_chaotic([CORPUS_EPS], 160)}, {S_VOCAB}, rk AS MATERIALIZED (SELECT doc, {sq('rank')} AS rank_q FROM c JOIN stop USING (eps, pass)), post AS MATERIALIZED (SELECT term, doc, tf, rank_q FROM counts SEMI JOIN vocab USING (term) JOIN rk USING (doc))"
 S_QUERIES = """
     pool AS (SELECT pos, term FROM vocab WHERE pos <= 100),
     two AS (SELECT [a.term, b.term] AS terms FROM pool a JOIN pool b ON a.pos < b.pos), three AS (SELECT [a.term, b.term, c.term] AS terms FROM pool a JOIN pool b ON a.pos < b.pos JOIN pool c ON b.pos < c.pos),
@@ -52,7 +53,7 @@ def vocab(spark, sf_dir) -> DataFrame:
 
 
 def index(spark, sf_dir) -> DataFrame:
-    return memo(spark, sf_dir, "index", lambda: text.build_index(counts(spark, sf_dir), vocab(spark, sf_dir), doc_ranks(spark, sf_dir)))
+    return memo(spark, sf_dir, "index", lambda: text.build_index(counts(spark, sf_dir), vocab(spark, sf_dir), corpus_ranks(spark, sf_dir)))
 
 
 def workload(spark, sf_dir) -> DataFrame:
@@ -90,6 +91,12 @@ def approx_terms(spark, sf_dir):
     return text.tokens(table(spark, sf_dir, "documents")).agg(F.approx_count_distinct("term", 0.02).alias("approx"), F.countDistinct("term").alias("exact"))
 
 
+@query("rank_corpus", f"WITH RECURSIVE {S_DOCS}, {s_chaotic([CORPUS_EPS], 160)} SELECT doc, {sq('rank')} AS rank_q FROM c JOIN stop USING (eps, pass)")
+def rank_corpus(spark, sf_dir):
+    """Ranks of the search corpus: threshold-driven, on 50 peers."""
+    return rank_q(corpus_ranks(spark, sf_dir), "doc")
+
+
 @query("postings", f"WITH RECURSIVE {S_INDEX} SELECT term, doc, tf, rank_q FROM post")
 def postings(spark, sf_dir):
     return rank_q(index(spark, sf_dir), "term", "doc", "tf")
@@ -107,7 +114,7 @@ def postings_grouped(spark, sf_dir):
 @query("publish_ranks", f"WITH RECURSIVE {S_INDEX} SELECT term, CAST(sum(rank_q + CASE WHEN doc % 10 = 0 THEN 1000000 ELSE 0 END) AS BIGINT) AS mass_q FROM post GROUP BY term")
 def publish_ranks(spark, sf_dir):
     """Index after update messages of every tenth document."""
-    deltas = doc_ranks(spark, sf_dir).where("doc % 10 = 0").select("doc", (F.col("rank") + 1.0).alias("rank"))
+    deltas = corpus_ranks(spark, sf_dir).where("doc % 10 = 0").select("doc", (F.col("rank") + 1.0).alias("rank"))
     return text.publish_ranks(index(spark, sf_dir), deltas).groupBy("term").agg(F.sum(F.round(F.col("rank") * 1e6).cast("long")).alias("mass_q"))
 
 
@@ -290,16 +297,16 @@ def vector_routed(spark, sf_dir):
     return found.join(visited.groupBy("qid").agg(F.count("*").alias("peers")), "qid")
 
 
-S_CRAWL = f"WITH RECURSIVE {S_DOCS}, {S_CROSS}, {s_chaotic([1e-3], 160)} SELECT 'full_crawl' AS plan, CAST((SELECT sum(n_chars) FROM documents) AS BIGINT) AS bytes UNION ALL SELECT 'page_crawl', CAST((SELECT sum(strlen(html)) FROM pages) AS BIGINT) UNION ALL SELECT 'link_crawl', CAST((SELECT count(*) * 32 + count(DISTINCT src) * 24 FROM edges) AS BIGINT) UNION ALL SELECT 'messages', CAST((SELECT 24 * sum(cross_out) FROM c JOIN crossing USING (doc) WHERE active) AS BIGINT)"
+S_CRAWL = f"WITH RECURSIVE {S_DOCS}, {S_CROSS}, {s_chaotic([1e-3], 160)} SELECT 'full_crawl' AS plan, CAST((SELECT sum(n_chars) FROM documents) AS BIGINT) AS bytes UNION ALL SELECT 'page_crawl', CAST((SELECT sum(strlen(html)) FROM pages) AS BIGINT) UNION ALL SELECT 'link_crawl', CAST((SELECT count(*) * 32 + count(DISTINCT src) * 24 FROM edges) AS BIGINT) UNION ALL SELECT 'messages', CAST((SELECT 24 * sum(cross_out) FROM c JOIN crossing USING (doc) WHERE active) AS BIGINT) UNION ALL SELECT 'edit_notices', CAST((SELECT 24 * count(*) FROM events WHERE event_type IN ('signup', 'error')) AS BIGINT)"
 
 
 @query("crawl_cost", S_CRAWL)
 def crawl_cost(spark, sf_dir):
-    """Bytes of crawls beside those of the messages that ranking the documents on 500 peers at 1e-3 has sent."""
+    """Bytes of crawls beside those of the messages that ranking the documents on 500 peers at 1e-3 has sent, and of the notices that save a server a second crawl."""
     e = doc_edges(spark, sf_dir)
     log = memo(spark, sf_dir, "docs-log", lambda: chaotic_rank(e, doc_nodes(spark, sf_dir), 1e-3).pass_log)
     sent = log.agg(F.sum("cross_msgs")).first()[0] or 0
-    return measures.crawl_cost(table(spark, sf_dir, "documents"), table(spark, sf_dir, "pages"), e, update_messages=sent)
+    return measures.crawl_cost(table(spark, sf_dir, "documents"), table(spark, sf_dir, "pages"), e, update_messages=sent, edits=parse_edits(table(spark, sf_dir, "events")))
 
 
 @query("index_update_messages", f"WITH {S_COUNTS} SELECT count(DISTINCT doc) AS docs, count(*) AS messages FROM counts")
