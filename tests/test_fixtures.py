@@ -151,8 +151,10 @@ def test_blocks_surfers_and_replicas(spark):
     want = plain(SMALL)
     got, outer = variants.block_rank(e, n, n.withColumn("peer", F.pmod("doc", F.lit(2)).cast("int")), inner_eps=1e-6, outer_eps=1e-4)
     assert {r.doc: r["rank"] for r in got.collect()} == pytest.approx(want, rel=1e-2)
-    guess = {r.doc: r["rank"] for r in variants.surfer_rank(e, n, walks=400, max_steps=12).collect()}
+    guess = {r.doc: r["rank"] for r in variants.surfer_rank(e, n, walks=400).collect()}  # until the last walk has ended
     assert guess == pytest.approx(want, rel=0.3)
+    with pytest.raises(RuntimeError):
+        variants.surfer_rank(e, n, walks=400, max_steps=2)
     docs = spark.createDataFrame([(1, "a"), (2, "b"), (3, "a"), (4, None)], "doc_id long, text string")
     assert [tuple(r) for r in variants.copies_of(docs).collect()] == [(3, 1)]
 
