@@ -49,9 +49,9 @@ def _run(queries: DataFrame, postings: DataFrame, fraction: float | None, floor_
         had.append(hits.groupBy("qid").agg(F.count("*").alias("n")).select("qid", F.lit(k + 1).alias("step"), F.col("n").alias("had")))
         if fraction is not None:
             cut = trim(hits.select("qid", "doc", "rank"), fraction, floor_hits).select("qid", "doc", "rank")
-            if not trim_final:  # the last list of a query goes out whole
-                last = lengths.where(F.col("size") == k + 1).select("qid")
-                cut = cut.join(F.broadcast(last), "qid", "left_anti").unionAll(hits.join(F.broadcast(last), "qid", "left_semi"))
+            # a query that has ended is not trimmed again, and without ``trim_final`` its last list goes out whole
+            whole = lengths.where(F.col("size") <= (k if trim_final else k + 1)).select("qid")
+            cut = cut.join(F.broadcast(whole), "qid", "left_anti").unionAll(hits.select("qid", "doc", "rank").join(F.broadcast(whole), "qid", "left_semi"))
             hits = snapshot(cut, "hits")
         sent.append(hits.groupBy("qid").agg(F.count("*").alias("n")).select("qid", F.lit(k + 1).alias("step"), F.col("n").alias("sent")))
     if hits is None:
