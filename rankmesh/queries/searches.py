@@ -77,7 +77,8 @@ def tokens(spark, sf_dir):
 
 @query("vocabulary", f"WITH {S_VOCAB} SELECT term, df, pos FROM vocab")
 def vocabulary(spark, sf_dir):
-    return vocab(spark, sf_dir)
+    """Counted from the texts in the query's own plan, not from what the session keeps."""
+    return text.vocabulary(text.term_counts(table(spark, sf_dir, "documents")))
 
 
 @query("top_terms", f"WITH {S_VOCAB} SELECT term, df, pos FROM vocab WHERE pos <= 100")
