@@ -11,8 +11,9 @@ the choice only moves cost, never the result. Each distinct fingerprint probes t
 verified on all 64 bits.
 
 Fingerprints a few bits apart are texts that are all but equal. A given Jaccard similarity of the distinct shingles (``similar_documents``) is another
-question, so it has a search of its own: candidates share one of ``BANDS`` keys, each made of ``ROWS`` min-wise values, and every link is verified on
-the exact shingle sets inside the bucket, before it enters the forest.
+question: at 0.8 about every seventh bit differs, too many for one fingerprint of 64 bits. There each text has several independent fingerprints (words) of its distinct
+shingles, each searched by a pigeonhole plan of its own; a pair that meets in a bucket of any word is compared on 192 bits, and every link is verified on the exact
+shingle sets, before it enters the forest.
 
 Bounded work: equal fingerprints are collapsed first; a bucket of more than ``block`` members is dealt
 out as pairs of blocks; inside a block the links are reduced to a spanning forest (a search that takes
@@ -21,6 +22,7 @@ reached members out of the pool), so links never grow with the square of a group
 
 from __future__ import annotations
 
+from functools import lru_cache
 from itertools import combinations, repeat
 
 import numpy as np
@@ -302,10 +304,53 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
 # --- similarity of shingle sets -------------------------------------------------------------------------------
 
-#: A pair of similarity s misses all bands in (1 - s**ROWS)**BANDS of cases: 3 in a million at 0.8, fewer above.
-BANDS, ROWS = 24, 4
-_salt = np.random.default_rng(4).integers(0, 1 << 63, (2, BANDS * ROWS), np.uint64)
-XOR, ODD = _salt[0][:, None], _salt[1][:, None] * np.uint64(2) + np.uint64(1)
+#: Share of the pairs just at the asked similarity that may miss every bucket; pairs above it miss far less often.
+MISS = 3e-6
+#: Words that pairs of a bucket are compared on.
+COMPARED = 3
+
+
+def bit_gap(similar: float) -> float:
+    """Share of fingerprint bits that differ between two large sets of the given Jaccard similarity: the angle of their indicator vectors over pi."""
+    return float(np.arccos(2 * similar / (1 + similar)) / np.pi)
+
+
+def compared_radius(similar: float) -> int:
+    """Differing bits of ``COMPARED`` words up to which a pair is verified: 4.5 deviations above the mean of small sets, whose bits differ somewhat more often."""
+    gap, bits = min(0.5, bit_gap(similar) + 0.036), 64 * COMPARED
+    return int(bits * gap + 4.5 * np.sqrt(bits * gap * (1 - gap)))
+
+
+def word_plan(n: int, similar: float, parts: tuple[int, ...] = (4, 5, 6, 7, 8)) -> tuple[int, int]:
+    """``(words, parts of a word)`` with the least expected cost for ``n`` sets: so many words that at most ``MISS`` of the pairs meet in no part."""
+    plans = []
+    for m in parts:
+        widths = [64 // m + (k < 64 % m) for k in range(m)]
+        alone = np.prod([1 - (1 - bit_gap(similar)) ** w for w in widths])
+        words = max(COMPARED, int(np.ceil(np.log(MISS) / np.log(alone))))
+        plans.append((words * sum(ROW_COST * n + n * n / 2 ** (w + 1) for w in widths), words, m))
+    return min(plans)[1:]
+
+
+@lru_cache
+def word_salts(words: int) -> tuple[np.ndarray, np.ndarray]:
+    xor, odd = np.random.default_rng(4).integers(0, 1 << 63, (2, words), np.uint64)
+    return xor, odd * np.uint64(2) + np.uint64(1)
+
+
+def word_fingerprints(ids: np.ndarray, words: int) -> np.ndarray:
+    """Independent 64-bit SimHash fingerprints of one set of shingle hashes: the bits of word ``k`` are majorities over the ``k``-th mix of the hashes."""
+    xor, odd = word_salts(words)
+    votes = np.zeros(64 * words, np.int64)
+    for at in range(0, len(ids), 255):  # so many ones fit into a byte
+        h = (ids[at : at + 255, None] ^ xor) * odd
+        h ^= h >> np.uint64(32)
+        h *= odd
+        h ^= h >> np.uint64(29)
+        h *= np.uint64(0x9E3779B97F4A7C15)
+        h ^= h >> np.uint64(32)
+        votes += np.unpackbits(h.view(np.uint8), axis=1, bitorder="little").sum(axis=0, dtype=np.uint8)
+    return np.packbits((2 * votes > len(ids)).astype(np.uint8), bitorder="little").view("<u8")
 
 
 def shingle_ids(text: str | None, shingle: int) -> np.ndarray:
@@ -314,20 +359,6 @@ def shingle_ids(text: str | None, shingle: int) -> np.ndarray:
     return np.unique(np.concatenate(parts)) if parts else np.zeros(0, "<u8")
 
 
-def band_keys(ids: np.ndarray) -> list[int]:
-    """Keys (signed longs) of the bands of one set; none for the empty set."""
-    if not len(ids):
-        return []
-    least = np.full(BANDS * ROWS, np.iinfo(np.uint64).max, np.uint64)
-    for at in range(0, len(ids), 1024):  # bounds memory for very long texts
-        h = (ids[None, at : at + 1024] ^ XOR) * ODD
-        h ^= h >> np.uint64(32)
-        h *= ODD
-        np.minimum(least, h.min(axis=1), out=least)
-    keys = [xxhash.xxh64_intdigest(band.tobytes(), k) for k, band in enumerate(least.reshape(BANDS, ROWS))]
-    return [k - (1 << 64) * (k >> 63) for k in keys]
-
-
 def prefix_keys(ids: np.ndarray, similar: float) -> list[int]:
     """The hashes of a set that come first in one fixed order, so many that two sets of the given similarity share at least one."""
     if not len(ids):
@@ -400,13 +431,104 @@ def verify_sets(similar: float):
     return over
 
 
-def similar_links(docs: DataFrame, distinct: DataFrame, shingle: int, similar: float, block: int = 1 << 19) -> DataFrame:
-    """Verified links ``(a, b)`` between ids of ``distinct(id, n, bands)``; a bucket of more than ``block`` shingles is dealt out as pairs of blocks."""
-    rows = distinct.select("id", "n", F.explode("bands").alias("key"))
+def close_groups(fp: np.ndarray, radius: int, tile: int = 64) -> np.ndarray:
+    """Label of each row of ``fp`` (one row of words each): rows reachable over pairs within ``radius`` bits share one."""
+    n = len(fp)
+    label, a, b, hits = np.arange(n), [], [], 0
+    words = [np.ascontiguousarray(w) for w in fp.T]
+    apart = lambda x, y: sum(np.bitwise_count(w[x] ^ w[y]) for w in words)  # noqa: E731  (at most 192: fits a byte)
+    for at in range(0, n, tile):
+        near = apart(np.s_[at : at + tile, None], np.s_[None, at:]) <= radius
+        i, j = np.divmod(np.flatnonzero(near), n - at)
+        a.append(i[i < j] + at)
+        b.append(j[i < j] + at)
+        hits += len(a[-1])
+        if hits > 32 * n:  # large groups: a search that takes reached rows out of the pool
+            pool = np.arange(n)
+            while len(pool):
+                root, queue, pool = pool[0], [pool[0]], pool[1:]
+                while queue and len(pool):
+                    hit = apart(pool, queue.pop()) <= radius
+                    label[pool[hit]] = root
+                    queue.extend(pool[hit])
+                    pool = pool[~hit]
+            return label
+    a, b = (np.concatenate([np.zeros(0, np.int64), *x]) for x in (a, b))
+    while len(a):
+        least = np.minimum(label[a], label[b])
+        if (label[a] == least).all() and (label[b] == least).all():
+            break
+        np.minimum.at(label, a, least)
+        np.minimum.at(label, b, least)
+    return label
+
+
+def close_runs(radius: int):
+    """mapInArrow function over rows ``(key, id, words)`` sorted by key: ``(key, id)`` of the rows that are close to others of their bucket, a key a group."""
+
+    def groups(key: np.ndarray, ids: np.ndarray, fp: np.ndarray):
+        cut = np.concatenate([[0], np.flatnonzero(key[1:] != key[:-1]) + 1, [len(key)]])
+        keys, members = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+        for lo, hi in zip(cut[:-1], cut[1:], strict=True):
+            if hi - lo > 1:
+                label = close_groups(fp[lo:hi], radius)
+                many = np.bincount(label)[label] > 1
+                keys.append(ids[lo:hi][label[many]] * np.int64(0x5851F42D4C957F2D) ^ np.int64(key[lo]))
+                members.append(ids[lo:hi][many])
+        return pa.RecordBatch.from_arrays([pa.array(np.concatenate(keys)), pa.array(np.concatenate(members))], ["key", "id"])
+
+    def over(batches):
+        held = []
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            cols = [c.to_numpy(zero_copy_only=False) for c in batch.columns]
+            key, ids, fp = cols[0], cols[1], np.stack([c.view(np.uint64) for c in cols[2:]], axis=1)
+            first = int(np.searchsorted(key, key[-1]))
+            if held and (first or held[-1][0][-1] != key[0]):
+                whole = [np.concatenate(x) for x in zip(*held, (key[:first], ids[:first], fp[:first]), strict=True)]
+                held = []
+                yield groups(*whole)
+            elif first:
+                yield groups(key[:first], ids[:first], fp[:first])
+            held.append((key[first:], ids[first:], fp[first:]))
+        if held:
+            yield groups(*[np.concatenate(x) for x in zip(*held, strict=True)])
+
+    return over
+
+
+def word_candidates(distinct: DataFrame, n: int, parts: int, similar: float, sample: int = 512) -> DataFrame:
+    """``(key, id)``: groups of ids of ``distinct(id, words)`` that share a part of a word and are close on ``COMPARED`` words; all that may be similar meet in some group.
+
+    Each word has the plan of ``plan_search`` at the radius that one agreeing part implies: a pair within ``parts - 1`` bits in any word always meets.
+    """
+    some = sorted(tuple(r[0]) for r in distinct.select("words").where(hash_share(F.col("id"), sample, n)).collect() if r[0])  # about ``sample`` of the sets
+    if not some:
+        some = [tuple(r[0]) for r in distinct.select("words").where("size(words) > 0").limit(1).collect()]
+    signed = lambda v: F.lit(v - (1 << 64) if v >= 1 << 63 else v).cast("long")
+    probes, part = [], 0
+    for k, word in enumerate(np.array(some, dtype=np.int64).T):
+        for mask, _, flips in plan_search(word.view(np.uint64), n, parts - 1, (parts,)):
+            probes += [F.struct(F.lit(part).alias("part"), F.lit(k).alias("word"), signed(mask).alias("mask"), signed(x).alias("flip")) for x in flips]
+            part += 1
+    if not probes:
+        return distinct.where("false").select(F.lit(0).cast("long").alias("key"), "id")
+    compared = [F.col("words")[k].alias(f"w{k}") for k in range(COMPARED)]
+    rows = distinct.where("size(words) > 0").select("id", "words", F.explode(F.array(*probes)).alias("p"))
+    # buckets are named by a hash: two of one name are one bucket, which the comparison sorts out
+    key = F.xxhash64("p.part", F.expr("words[p.word]").bitwiseAND(F.col("p.mask")).bitwiseXOR(F.col("p.flip"))).bitwiseAND(F.lit(0x7FFFFFFF)).cast("int")
+    width = int(distinct.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    dealt = rows.select(key.alias("key"), "id", *compared).repartition(width, "key").sortWithinPartitions("key")
+    return dealt.mapInArrow(close_runs(compared_radius(similar)), "key long, id long")
+
+
+def similar_links(docs: DataFrame, rows: DataFrame, shingle: int, similar: float, block: int = 1 << 19) -> DataFrame:
+    """Verified links ``(a, b)`` between the ids of a bucket of ``rows(key, id, n)``; a bucket of more than ``block`` shingles is dealt out as pairs of blocks."""
     sizes = rows.groupBy("key").agg(
         F.count("*").alias("m"), F.sum("n").alias("total"), F.min("id").alias("lo"), F.max("id").alias("hi"), F.bit_xor(F.xxhash64("id")).alias("mix"), F.sum(F.xxhash64("id").cast("decimal(38,0)")).alias("sum")
     )
-    # most bands of a group have the same members: one bucket of each kind is enough
+    # many buckets of a group have the same members: one of each kind is enough
     sizes = sizes.where("m > 1").groupBy("m", "total", "lo", "hi", "mix", "sum").agg(F.min("key").alias("key")).select("key", "total")
     members = stash(
         rows.join(sizes, "key")
@@ -421,7 +543,8 @@ def similar_links(docs: DataFrame, distinct: DataFrame, shingle: int, similar: f
         for b in batches:
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([shingle_ids(t.as_py(), shingle).tobytes() for t in b.column(1)], pa.binary())], ["id", "shingles"])
 
-    asked = docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(members.select("id").distinct(), "id", "left_semi")
+    wanted = stash(members.select("id").distinct(), "wanted")  # few: as a table of its own its size is known, and texts need not be shuffled for it
+    asked = docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(wanted, "id", "left_semi")
     width = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     place = ["key", "i", "j"]
     dealt = members.join(map_texts(asked, pack, "id long, shingles binary"), "id").select(*place, "id", "shingles")
@@ -431,27 +554,32 @@ def similar_links(docs: DataFrame, distinct: DataFrame, shingle: int, similar: f
 def similar_documents(docs: DataFrame, shingle: int = 5, similar: float = 0.8, exact: bool = False) -> DataFrame:
     """``(doc_id, component_id)``: documents reachable over pairs with at least the given similarity of their distinct word shingles.
 
-    No pair below it is linked; a pair at 0.8 is missed in 3 of a million cases (see ``BANDS``). ``exact`` misses none: candidates then share one of the
-    first fifth of their shingles in a fixed order (more keys, and large buckets for common shingles). Equal sets, the empty one too, are one group. Same rules
-    for nulls, blanks, repeats and empty tables as ``near_duplicates``.
+    Candidates come from SimHash fingerprints and their pigeonhole search (``word_candidates``), links from the exact sets: no pair below is linked, and a pair just at the
+    similarity is missed in ``MISS`` of cases. ``exact`` misses none: candidates then share one of the first fifth of their shingles in a fixed order (more keys, and
+    large buckets for common shingles). Equal sets, the empty one too, are one group. Same rules for nulls, blanks, repeats and empty tables as ``near_duplicates``.
     """
-
-    keys = (lambda x: prefix_keys(x, similar)) if exact else band_keys
+    src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null")
+    total = src.count()
+    words, parts = word_plan(total, similar)
+    keys = (lambda x: prefix_keys(x, similar)) if exact else (lambda x: word_fingerprints(x, words).view(np.int64).tolist() if len(x) else [])
 
     def read(batches):
         for b in batches:
             sets = [shingle_ids(t.as_py(), shingle) for t in b.column(1)]
             yield pa.RecordBatch.from_arrays(
                 [b.column(0), pa.array([len(x) for x in sets], pa.int64()), pa.array([xxhash.xxh3_128_digest(x.tobytes()) for x in sets], pa.binary()), pa.array([keys(x) for x in sets], pa.list_(pa.int64()))],
-                ["doc_id", "n", "mark", "bands"],
+                ["doc_id", "n", "mark", "words"],
             )
 
-    src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null")
-    sets = stash(map_texts(src, read, "doc_id long, n long, mark binary, bands array<long>"), "sets")
+    sets = stash(map_texts(src, read, "doc_id long, n long, mark binary, words array<long>"), "sets")
     first = sets.groupBy("mark").agg(F.min("doc_id").alias("id"))
     known = stash(first, "distinct")
-    distinct = sets.join(known, "mark").where("doc_id = id").select("id", "n", "bands")
-    comp = components(similar_links(src, distinct, shingle, similar))
+    distinct = stash(sets.join(known, "mark").where("doc_id = id").select("id", "n", "words"), "words")
+    if exact:
+        rows = distinct.select(F.explode("words").alias("key"), "id", "n")
+    else:
+        rows = stash(word_candidates(distinct, total, parts, similar), "candidates").join(distinct.select("id", "n"), "id")
+    comp = components(similar_links(src, rows, shingle, similar))
     known = known.join(comp, known.id == comp.node, "left").select("mark", F.coalesce("component", "id").alias("component_id"))
     return sets.select("doc_id", "mark").join(known, "mark").select("doc_id", "component_id")
 

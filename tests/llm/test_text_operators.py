@@ -411,6 +411,29 @@ def test_links_at_the_similarity_are_exact(spark):
     assert {i: comp[i] for i in want} == want and 0 < sum(i != c for i, c in want.items()) < len(want)
 
 
+def test_similar_documents_meet_through_their_fingerprints(spark, monkeypatch):
+    """Pairs of texts meet in the pigeonhole search over the fingerprints, and in no other way."""
+    r, n = np.random.default_rng(3), 300
+    fp = r.integers(0, 1 << 63, (n, 6), np.uint64)
+    fp[n // 2 :] = r.integers(0, 1 << 63, (n // 2, 6), np.uint64)
+    for i in range(0, n, 6):  # the next row: seven bits off in one word, close in the others
+        fp[i + 1] = fp[i] ^ np.uint64(0b1001)
+        fp[i + 1, i // 6 % 3] = fp[i, i // 6 % 3] ^ np.bitwise_or.reduce(np.uint64(1) << r.choice(64, 7, replace=False).astype(np.uint64))
+    rows = frame(spark, [(k, fp[k].view(np.int64).tolist()) for k in range(n)] + [(n, [])], "id long, words array<long>")
+    met = {}
+    for x in simhash.word_candidates(rows, n, 8, 0.8).collect():
+        met.setdefault(x.key, set()).add(x.id)
+    assert {frozenset(g) for g in met.values()} == {frozenset((i, i + 1)) for i in range(0, n, 6)}
+    label = simhash.close_groups(np.repeat(fp[:4, :3], 100, axis=0), 60)  # large groups
+    assert (label == np.repeat([0, 0, 200, 300], 100)).all()
+
+    words = [str(x) for x in range(100)]
+    docs = frame(spark, [(1, " ".join(words)), (2, " ".join([*words[:-1], "x"])), (3, "something else")], "doc_id long, text string")
+    assert sorted(d.doc_id for d in simhash.drop_near_duplicates(docs).collect()) == [1, 3]
+    monkeypatch.setattr(simhash, "word_candidates", lambda distinct, *_: distinct.where("false").selectExpr("id as key", "id"))
+    assert sorted(d.doc_id for d in simhash.drop_near_duplicates(docs).collect()) == [1, 2, 3]
+
+
 def test_simhash_of_awkward_rows(spark):
     rows = frame(spark, AWKWARD).selectExpr("*", "1 as fp", "2 as component_id")
     got = Counter((r.doc_id, r.component_id) for r in simhash.near_duplicates(rows).collect())
